@@ -8,12 +8,15 @@ import uuid
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from eventfacets.ship import ship_package
+
 #: Words are maximal runs of characters outside this class (space, and tab to carriage return).
 WHITE = r"[\x20\x09-\x0D]+"
 WHITE_SQL = r"[\\x20\\x09-\\x0D]+"
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    ship_package(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 

@@ -4,6 +4,13 @@ from __future__ import annotations
 
 from eventfacets.llm.mixing import OP2_SQL, op2_mix_sources
 from eventfacets.llm.quality import OP1_SQL, op1_quality_rules
+from eventfacets.llm.simhash import op6_simhash_near_dedup
+from eventfacets.llm.substring import OP3_SQL, op3_substring_dedup
 
-QUERIES = {"op1_quality_rules": op1_quality_rules, "op2_mix_sources": op2_mix_sources}
-ORACLES = {"op1_quality_rules": OP1_SQL, "op2_mix_sources": OP2_SQL}
+QUERIES = {
+    "op1_quality_rules": op1_quality_rules,
+    "op2_mix_sources": op2_mix_sources,
+    "op3_substring_dedup": op3_substring_dedup,
+    "op6_simhash_near_dedup": op6_simhash_near_dedup,
+}
+ORACLES = {"op1_quality_rules": OP1_SQL, "op2_mix_sources": OP2_SQL, "op3_substring_dedup": OP3_SQL}
