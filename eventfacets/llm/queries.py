@@ -6,11 +6,15 @@ from eventfacets.llm.mixing import OP2_SQL, op2_mix_sources
 from eventfacets.llm.quality import OP1_SQL, op1_quality_rules
 from eventfacets.llm.simhash import op6_simhash_near_dedup
 from eventfacets.llm.substring import OP3_SQL, op3_substring_dedup
+from eventfacets.llm.tokencount import op4_token_counts
+from eventfacets.llm.tokenids import op10_token_ids
 
 QUERIES = {
     "op1_quality_rules": op1_quality_rules,
     "op2_mix_sources": op2_mix_sources,
     "op3_substring_dedup": op3_substring_dedup,
+    "op4_token_counts": op4_token_counts,
     "op6_simhash_near_dedup": op6_simhash_near_dedup,
+    "op10_token_ids": op10_token_ids,
 }
 ORACLES = {"op1_quality_rules": OP1_SQL, "op2_mix_sources": OP2_SQL, "op3_substring_dedup": OP3_SQL}
