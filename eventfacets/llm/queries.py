@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from eventfacets.llm.decontam import op7_benchmark_leaks
+from eventfacets.llm.html_main import op5_html_main_text
 from eventfacets.llm.mixing import OP2_SQL, op2_mix_sources
 from eventfacets.llm.quality import OP1_SQL, op1_quality_rules
 from eventfacets.llm.simhash import op6_simhash_near_dedup
@@ -14,7 +16,9 @@ QUERIES = {
     "op2_mix_sources": op2_mix_sources,
     "op3_substring_dedup": op3_substring_dedup,
     "op4_token_counts": op4_token_counts,
+    "op5_html_main_text": op5_html_main_text,
     "op6_simhash_near_dedup": op6_simhash_near_dedup,
+    "op7_benchmark_leaks": op7_benchmark_leaks,
     "op10_token_ids": op10_token_ids,
 }
 ORACLES = {"op1_quality_rules": OP1_SQL, "op2_mix_sources": OP2_SQL, "op3_substring_dedup": OP3_SQL}
