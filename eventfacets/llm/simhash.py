@@ -24,7 +24,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from eventfacets.llm.common import settle, table
+from eventfacets.llm.common import row_key, settle, table
 from eventfacets.llm.graph import components
 
 RADIUS = 2
@@ -55,12 +55,12 @@ def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
 def _fingerprints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for b in batches:
         found = [_signed(fingerprint(t)) for t in b.column("text").to_pylist()]
-        yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(found, pa.int64())], names=["doc_id", "fp"])
+        yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("row_key"), pa.array(found, pa.int64())], names=["doc_id", "row_key", "fp"])
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:
     kind = dict(docs.dtypes)["doc_id"]
-    return docs.select("doc_id", "text").mapInArrow(_fingerprints, f"doc_id {kind}, fp long")
+    return docs.select("doc_id", row_key(F.col("text")).alias("row_key"), "text").mapInArrow(_fingerprints, f"doc_id {kind}, row_key long, fp long")
 
 
 def links(distinct: DataFrame) -> DataFrame:
@@ -74,23 +74,25 @@ def links(distinct: DataFrame) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:
-    """doc_id, fp, component_id (the least doc_id of the component)."""
+    """doc_id, row_key, fp, root (a fingerprint that stands for the component), component_id (its least doc_id)."""
     each = settle(fingerprints(docs), "fingerprints")
     nodes = settle(each.groupBy("fp").agg(F.min("doc_id").alias("least")), "nodes")
     stars = components(links(nodes))
     rooted = settle(nodes.join(stars, F.col("fp") == F.col("u"), "left").select("fp", "least", F.coalesce("v", "fp").alias("root")), "rooted")
     lowest = settle(rooted.groupBy("root").agg(F.min("least").alias("component_id")), "lowest")
-    of = settle(rooted.join(lowest, "root").select(F.col("fp").alias("of_fp"), "component_id"), "components")
-    return each.join(of, F.col("fp") == F.col("of_fp")).select("doc_id", "fp", "component_id")
+    of = settle(rooted.join(lowest, "root").select(F.col("fp").alias("of_fp"), "root", "component_id"), "components")
+    return each.join(of, F.col("fp") == F.col("of_fp")).select("doc_id", "row_key", "fp", "root", "component_id")
 
 
 def first_of_each_group(docs: DataFrame) -> DataFrame:
-    """The rows of the least doc_id of each component, with all their columns; rows repeated under one id are one document, of which one stays."""
+    """One row of each component with all its columns: that of the least doc_id, of repeated rows any one."""
     names = docs.columns
-    stay = near_duplicates(docs).where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("of_id")).distinct()
-    whole = docs.select(F.struct(*(F.col(f"`{c}`") for c in names)).alias("doc_row"), F.col("doc_id").alias("my_id"))
-    kept = whole.join(stay, F.col("my_id").eqNullSafe(F.col("of_id")), "left_semi").select(*(F.col("doc_row").getField(c).alias(c) for c in names))
-    return kept.dropDuplicates(["doc_id"])
+    lead = near_duplicates(docs).where(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("root").agg(F.min(F.struct("doc_id", "row_key")).alias("x"))
+    stay = lead.select(F.col("x.doc_id").alias("of_id"), F.col("x.row_key").alias("of_key"))
+    whole = docs.select(F.struct(*(F.col(f"`{c}`") for c in names)).alias("doc_row"), F.col("doc_id").alias("my_id"), row_key(F.col("text")).alias("my_key"))
+    kept = whole.join(stay, F.col("my_id").eqNullSafe(F.col("of_id")) & (F.col("my_key") == F.col("of_key")), "left_semi")
+    once = kept.groupBy("my_id", "my_key").agg(F.first("doc_row").alias("doc_row"))
+    return once.select(*(F.col("doc_row").getField(c).alias(c) for c in names))
 
 
 def op6_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
