@@ -17,12 +17,9 @@ from eventfacets.functions.rng import uniform
 from eventfacets.plans.multiscale import scale_up, windows_geometric
 from eventfacets.ship import ship_package
 
-BY_TICK = Window.partitionBy("topic").orderBy("tick")
-
-
 def lag_design(c0: DataFrame, lags: int) -> DataFrame:
     """topic, tick, y, x1, x2, ...: rows whose lags all exist."""
-    rows = c0.select("topic", "tick", F.col("weight").alias("y"), *(F.lag("weight", i).over(BY_TICK).alias(f"x{i}") for i in range(1, lags + 1)))
+    rows = c0.select("topic", "tick", F.col("weight").alias("y"), *(F.lag("weight", i).over(Window.partitionBy("topic").orderBy("tick")).alias(f"x{i}") for i in range(1, lags + 1)))
     return rows.where(F.col(f"x{lags}").isNotNull())
 
 
@@ -37,7 +34,7 @@ def lag_design_ms(c0: DataFrame, windows: Sequence[int], lags: int, mode: str =
             shift = i if mode == "sliding" else 1 + (i - 1) * length[h]
             out.append(F.when(F.col("level") == h, F.lag("weight", shift).over(by)))
     picked = [F.coalesce(*out[(i - 1) * len(windows) : i * len(windows)]) for i in range(1, lags + 1)]
-    rows = levels.select("topic", "tick", "level", F.posexplode(F.array(*picked)).alias("at", "x"))
+    rows = levels.withColumn("lags", F.array(*picked)).select("topic", "tick", "level", F.posexplode("lags").alias("at", "x"))
     return rows.where(F.col("x").isNotNull()).select("topic", "tick", "level", (F.col("at") + 1).alias("lag"), "x")
 
 
