@@ -22,4 +22,4 @@ def query(name: str, sql: str | None = None):
     return put
 
 
-from eventfacets.registry import baselines, forecast, measures, methods  # noqa: E402, F401
+from eventfacets.registry import baselines, forecast, measures, methods, operators  # noqa: E402, F401

@@ -319,3 +319,64 @@ def _(spark, d):
     p = Planted(spark, d, N_TICKS)
     gain = p.state.groupBy("object").agg(F.count(F.lit(1)).alias("g"))
     return estimate_counts(p.cells.drop("x"), p.objects, p.actors, p.times, gain, K).select("object", "actor", "tick", *r6("xhat"))
+
+
+# -- the generative model, functions for SQL, and streams ---------------------------------------------------------------
+
+
+@query("m_prior_events")
+def _(spark, d):
+    """Events drawn from the generative model; they depend on the tables in nothing."""
+    from eventfacets.sources.prior import prior_events
+
+    return prior_events(spark, objects=50, actors=80, ticks=48, k=3, per_object=40)
+
+
+@query("m_prior_source")
+def _(spark, d):
+    from eventfacets.ship import ship_package
+    from eventfacets.sources.prior import PriorEvents
+
+    ship_package(spark)
+    spark.dataSource.register(PriorEvents)
+    return spark.read.format("prior_events").option("objects", "20").option("per_object", "15").load()
+
+
+@query("u_sql_functions", "SELECT event_id, floor(epoch(ts - TIMESTAMP '2024-01-01') / 3600)::BIGINT AS tick, ('0x' || substr(md5(concat_ws('|', '5', event_id)), 1, 12))::BIGINT / 281474976710656::DOUBLE AS u FROM events")
+def _(spark, d):
+    from eventfacets.functions.udfs import register
+
+    register(spark)
+    load(spark, d, "events").createOrReplaceTempView("events")
+    return spark.sql("SELECT event_id, facet_tick(ts, 3600) AS tick, facet_uniform(5, CAST(event_id AS STRING)) AS u FROM events")
+
+
+@query("u_windows_udtf", "SELECT h::INTEGER AS level, (2 ** h)::INTEGER AS length FROM (SELECT unnest(range(0, 8)) AS h)")
+def _(spark, d):
+    from eventfacets.functions.udfs import register
+
+    register(spark)
+    return spark.sql("SELECT * FROM windows_geometric(168, 2)")
+
+
+@query("s_fold_in")
+def _(spark, d):
+    """Objects of the test weeks folded into the actor and time matrices of the first two."""
+    from eventfacets.streaming.ingest import fold_in
+
+    p = Planted(spark, d)
+    return fold_in(p.test, p.actors, p.chat, K)
+
+
+@query("s_stream_tensor", with_(CL, then="SELECT object, actor, tick, count(*) AS x FROM clicks GROUP BY ALL"))
+def _(spark, d):
+    """The tensor from the events read as a stream, which equals the batch."""
+    from eventfacets.scratch import shared_path
+    from eventfacets.streaming import ingest
+
+    chunks, out, mark = shared_path(spark, "chunks"), shared_path(spark, "increments"), shared_path(spark, "stream")
+    load(spark, d, "events").repartitionByRange(4, "event_id").write.parquet(chunks)
+    stream = ingest.event_stream(spark, chunks, 4, "40 days").select("event_id", "ts", "object", "actor")
+    ingest.write_increments(stream, out, mark).awaitTermination()
+    rows = spark.read.parquet(out).withColumn("tick", F.floor(F.timestamp_diff("SECOND", F.lit("2024-01-01").cast("timestamp"), "ts") / 7200).cast("long"))
+    return tensor.event_tensor(rows, MODES)
