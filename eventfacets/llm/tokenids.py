@@ -4,15 +4,15 @@ Documents are dealt by ranges of doc_id and sorted, encoded with the tokenizer's
 its documents into shards of about a million ids. In each shard frequent pairs of neighbouring symbols are replaced by a
 new symbol, again and again: a round counts all pairs, picks the most frequent ones that can't overlap (no symbol is right
 in one and left in another), and replaces every occurrence. Rounds end when no pair is
-frequent enough to pay for its rule, or when a round shortened the sequence by less than 1.5%.
+frequent enough to pay for its rule, or when a round shortened the sequence by less than 2%.
 A shard stores its rules, the number of ids that each rule expands to, and the sequence that is left; sums of expansion
 lengths lead straight to the symbols that cover a document, so one document is decoded without the rest of its shard.
 
 A shard is a binary cell of a Parquet file, so writing it is atomic by task, on any store that Spark can write. Where each
 shard starts among all ids follows from the shards' totals, by prefix sums in two levels.
 
-The library encodes each piece of text only once for each worker: the splitter's pieces are the library's own
-pre-tokens, and their ids are kept in a bounded table.
+The library encodes each piece of text only once for each worker: pieces are the library's own pre-tokens, found by array
+operations over many texts at once, and their ids are kept in a bounded table.
 
 Defined cases: null or empty text has only the end id; equal doc_ids are ordered by their texts' hash; null ids come
 first; an empty table gives no rows; strings of added tokens count as the library's default has them.
@@ -26,7 +26,7 @@ import struct
 import zlib
 from collections.abc import Iterator
 from functools import lru_cache
-from itertools import chain
+from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
@@ -40,123 +40,192 @@ from eventfacets.llm.tokencount import public_path
 
 END_ID = 2
 SHARD_IDS = 1 << 20
-MOST_PIECES = 300_000
+MOST_PIECES = 800_000
 SPACE = "\u0120"  # how byte-level vocabularies write a space
 MAGIC = b"RPG1"
-#: The library's split of text into pieces; the second form is for texts below U+0250.
-PIECE = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-_LATIN_L, _LATIN_N, _LATIN_S = (r"A-Za-z\xaa\xb5\xba\xc0-\xd6\xd8-\xf6\xf8-ɏ", r"0-9\xb2\xb3\xb9\xbc-\xbe", r"\t-\r \x85\xa0")
-LATIN_PIECE = f"'s|'t|'re|'ve|'m|'ll|'d| ?[{_LATIN_L}]+| ?[{_LATIN_N}]+| ?[^{_LATIN_S}{_LATIN_L}{_LATIN_N}]+|[{_LATIN_S}]+(?![^{_LATIN_S}])|[{_LATIN_S}]+"
+_MULTIPLIER = 0x9E3779B97F4A7C15
+LETTER, DIGIT, OTHER, SPACE_CLASS, WHITE, MARK = range(6)
 
 
-class PieceIds(dict):
-    """Piece -> its ids as bytes, from the library."""
+@lru_cache(maxsize=1)
+def _classes() -> np.ndarray:
+    """The class of each code point; code point 0 also stands for the end of a text."""
+    out = np.full(0x110000, OTHER, np.uint8)
+    every = "".join(map(chr, [*range(0xD800), *range(0xE000, 0x110000)]))
+    for pattern, kind in ((r"\p{L}+", LETTER), (r"\p{N}+", DIGIT), (r"\s+", WHITE)):
+        for m in regex.finditer(pattern, every):
+            out[ord(m[0][0]) : ord(m[0][-1]) + 1] = kind
+    out[32] = SPACE_CLASS
+    return out
+
+
+def piece_starts(codes: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """Where the library's pre-tokens begin in texts laid end to end, each with a mark after it; marks are pieces of their own.
+
+    A run of letters, digits or others begins a piece, with the one space before it if there is one. A run of white space
+    begins a piece, and so does its last character if text follows. A quote that begins a piece takes s, t, m, d, re, ve or ll with it.
+    """
+    c = _classes()[codes]
+    c[ends] = MARK
+    before = np.concatenate([[np.uint8(MARK)], c[:-1]])
+    after = np.concatenate([c[1:], [np.uint8(MARK)]])
+    white, was_white = (c == SPACE_CLASS) | (c == WHITE), (before == SPACE_CLASS) | (before == WHITE)
+    starts = np.where(white, ~was_white | (after < SPACE_CLASS), (c != before) & (before != SPACE_CLASS)) | (c == MARK)
+    quotes = np.flatnonzero((codes == 39) & starts)
+    if len(quotes):
+        padded = np.concatenate([codes, np.zeros(3, codes.dtype)])
+        one, two = padded[quotes + 1], padded[quotes + 2]
+        short = np.isin(one, [ord(x) for x in "stmd"])
+        long = ((one == ord("r")) | (one == ord("v"))) & (two == ord("e")) | (one == ord("l")) & (two == ord("l"))
+        for at, n in ((quotes[short], 2), (quotes[long], 3)):
+            starts[at + 1] = False
+            starts[at[at + n < len(codes)] + n] = True
+    return starts
+
+
+class PieceTable:
+    """Ids of pieces, each encoded once by the library. Pieces are known by a 64-bit hash of their code points."""
 
     def __init__(self, path: str):
-        super().__init__()
         from tokenizers import Tokenizer
 
-        self.old: dict[str, bytes] = {}
         self.library = Tokenizer.from_file(path)
         with open(path, encoding="utf-8") as f:
             added = [t["content"] for t in json.load(f).get("added_tokens", [])]
-        self.added = re.compile("(" + "|".join(map(re.escape, sorted(added, key=len, reverse=True))) + ")") if added else None
+        self.added = re.compile("|".join(map(re.escape, added))) if added else None
         vocabulary = self.library.get_vocab()
         self.spaced = np.zeros(max(vocabulary.values()) + 1, bool)  # tokens that begin with a space, so begin a piece
         self.spaced[[i for t, i in vocabulary.items() if t[0] == SPACE]] = True
-        self.any, self.latin, self.beyond = regex.compile(PIECE), re.compile(LATIN_PIECE), re.compile("[^\x00-ɏ]")
-
-    def pieces(self, text: str) -> list[str]:
-        if self.added and self.added.search(text):
-            return [p for k, part in enumerate(self.added.split(text)) for p in ([part] if k % 2 else self._plain(part))]
-        return self._plain(text)
-
-    def _plain(self, text: str) -> list[str]:
-        return (self.any if self.beyond.search(text) else self.latin).findall(text)
-
-    def _learn(self, new: list[str]) -> None:
-        """Encodes pieces: those of a space and letters in one text, where the library finds the same pieces again."""
-        plain = [p for p in new if p[0] == " " and p[1:].isalpha()]
+        self.up = np.ones(1, np.uint64)
+        self._reset()
+
+    def _reset(self) -> None:
+        self.index: dict[int, int] = {}
+        self.flat, self.n_flat = np.array([END_ID] * 1024, np.uint32), 1
+        self.at, self.size, self.n = np.zeros(1024, np.int64), np.ones(1024, np.int64), 1  # piece 0 is the end of a text
+
+    def _put(self, keys: list[int], ids: np.ndarray, sizes: np.ndarray) -> None:
+        """Adds pieces whose ids stand end to end."""
+        self.index.update(zip(keys, range(self.n, self.n + len(keys))))
+        for name, n, more in (("flat", self.n_flat, ids), ("at", self.n, self.n_flat + np.cumsum(sizes) - sizes), ("size", self.n, sizes)):
+            have = getattr(self, name)
+            if n + len(more) > len(have):
+                have = np.concatenate([have[:n], np.zeros(n + 2 * len(more), have.dtype)])
+                setattr(self, name, have)
+            have[n : n + len(more)] = more
+        self.n += len(keys)
+        self.n_flat += len(ids)
+
+    def _learn(self, new: dict[int, str]) -> None:
+        """Pieces of a space and letters go in one text, in which the library finds the same pieces again; the rest one by one."""
+        plain = {h: p for h, p in new.items() if p[0] == " " and p[1:].isalpha()}
         if plain:
-            e = self.library.encode_batch_fast(["".join(plain)], add_special_tokens=False)[0]
-            ids = np.array(e.ids, "<u4")
-            raw, cuts = ids.tobytes(), np.append(np.flatnonzero(self.spaced[ids]), len(ids))
+            ids = np.array(self.library.encode_batch_fast(["".join(plain.values())], add_special_tokens=False)[0].ids, np.uint32)
+            cuts = np.append(np.flatnonzero(self.spaced[ids]), len(ids))
             if len(cuts) == len(plain) + 1:
-                self.update(zip(plain, (raw[4 * a : 4 * b] for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist()))))
-        rest = [p for p in new if p not in self]
-        for p, e in zip(rest, self.library.encode_batch_fast(rest, add_special_tokens=False)):
-            self[p] = struct.pack(f"<{len(e)}I", *e.ids)
+                self._put(list(plain), ids, np.diff(cuts))
+            else:
+                plain = {}
+        if rest := {h: p for h, p in new.items() if h not in plain}:
+            found = [e.ids for e in self.library.encode_batch_fast(list(rest.values()), add_special_tokens=False)]
+            self._put(list(rest), np.array([i for ids in found for i in ids], np.uint32), np.array([len(ids) for ids in found], np.int64))
 
     def encode(self, texts: list[str | None]) -> list[np.ndarray]:
-        split = [self.pieces(t or "") for t in texts]
-        if new := set(chain.from_iterable(split)) - self.keys():
-            if len(self) + len(new) > MOST_PIECES:  # what was met since the last time stays at hand
-                self.old = dict(self)
-                self.clear()
-            for p in self.old.keys() & new:
-                self[p] = self.old[p]
-            self._learn([p for p in new if p not in self])
-            new = set(chain.from_iterable(split)) - self.keys()
-            self.update((p, self.old[p]) for p in new)
-        end, of = struct.pack("<I", END_ID), self.__getitem__
-        return [np.frombuffer(b"".join([*map(of, s), end]), "<u4") for s in split]
+        """The ids of each text, with the end id."""
+        texts = [t or "" for t in texts]
+        odd = {i: np.array([*self.library.encode(t, add_special_tokens=False).ids, END_ID], np.uint32) for i, t in enumerate(texts) if self.added and self.added.search(t)}
+        texts = ["" if i in odd else t for i, t in enumerate(texts)]
+        whole = "\0".join(texts) + "\0"
+        codes = np.frombuffer(whole.encode("utf-32-le", "surrogatepass"), np.uint32)
+        ends = np.cumsum(np.fromiter(map(len, texts), np.int64, len(texts)) + 1) - 1
+        if len(self.up) <= len(codes):
+            full = np.full(2 * len(codes), _MULTIPLIER, np.uint64)
+            self.up = np.concatenate([np.ones(1, np.uint64), np.cumprod(full, dtype=np.uint64)])
+            self.down = np.concatenate([np.ones(1, np.uint64), np.cumprod(np.full_like(full, pow(_MULTIPLIER, -1, 1 << 64)), dtype=np.uint64)])
+        begin = np.flatnonzero(piece_starts(codes, ends))
+        stop = np.append(begin[1:], len(codes))
+        sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum((codes + np.uint64(1)) * self.down[: len(codes)], dtype=np.uint64)])
+        h = (sums[stop] - sums[begin]) * self.up[begin]
+        h = (h ^ (h >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9) ^ (stop - begin).astype(np.uint64)
+        last = np.searchsorted(begin, ends)  # the marks
+        if len(self.index) > MOST_PIECES:
+            self._reset()
+        keys = h.tolist()
+        which = np.fromiter(map(self.index.get, keys, repeat(-1)), np.int64, len(keys))
+        which[last] = 0
+        missing = np.flatnonzero(which < 0)
+        if len(missing):
+            self._learn({keys[i]: whole[a:b] for i, a, b in zip(missing.tolist(), begin[missing].tolist(), stop[missing].tolist())})
+            which[missing] = [self.index[keys[i]] for i in missing.tolist()]
+        size = self.size[which]
+        to = np.cumsum(size)
+        ids = self.flat[np.repeat(self.at[which] - (to - size), size) + np.arange(to[-1] if len(to) else 0)]
+        out = np.split(ids, to[last][:-1])
+        for i, found in odd.items():
+            out[i] = found
+        return out
 
 
 @lru_cache(maxsize=1)
-def piece_ids(path: str) -> PieceIds:
-    return PieceIds(path)
+def piece_ids(path: str) -> PieceTable:
+    return PieceTable(path)
 
 
 # -- the grammar -------------------------------------------------------------------------------------------------------
 
 
-def _frequent_pairs(seq: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray]:
-    """Pairs (left << 32 | right) with at least `least` places, and how many. Hash buckets first rule out most places."""
-    bucket = (seq[:-1] * np.uint32(0x9E3779B1) ^ seq[1:] * np.uint32(0x85EBCA77)) >> np.uint32(14)
-    heavy = np.bincount(bucket, minlength=1 << 18) >= least
-    at = np.flatnonzero(heavy[bucket])
-    pairs, n = np.unique(seq[at].astype(np.uint64) << np.uint64(32) | seq[at + 1], return_counts=True)
-    return pairs[n >= least], n[n >= least]
+BUCKETS = 20
 
 
-def _apart(pairs: np.ndarray, counts: np.ndarray, most: int) -> np.ndarray:
-    """The most frequent pairs, of which none can overlap another: a symbol is only left or only right."""
+def _bucket(left: np.ndarray, right: np.ndarray) -> np.ndarray:
+    return (left * np.uint32(0x9E3779B1) ^ right * np.uint32(0x85EBCA77)) >> np.uint32(32 - BUCKETS)
+
+
+def _frequent(seq: np.ndarray, bucket: np.ndarray, least: int, most: int) -> np.ndarray:
+    """Frequent pairs of neighbours that can't overlap (a symbol is only left or only right), most frequent first.
+
+    Pairs are counted by hash bucket; the pair of a bucket is the one at one of its places.
+    """
+    counts = np.bincount(bucket, minlength=1 << BUCKETS)
+    heavy = np.flatnonzero(counts >= least)
+    heavy = heavy[np.argsort(-counts[heavy], kind="stable")][: 4 * most]
+    place = np.zeros(1 << BUCKETS, np.int32)
+    place[bucket] = np.arange(len(bucket), dtype=np.int32)
+    at = place[heavy]
     side: dict[int, int] = {}
     out = []
-    for p in pairs[np.lexsort((pairs, -counts))][: 4 * most].tolist():
-        a, b = p >> 32, p & 0xFFFFFFFF
+    for k, a, b in zip(at.tolist(), seq[at].tolist(), seq[at + 1].tolist()):
         if a != b and side.get(a, 0) == 0 and side.get(b, 1) == 1:
             side[a], side[b] = 0, 1
-            out.append(p)
-        if len(out) == most:
-            break
-    return np.array(sorted(out), np.uint64)
+            out.append(k)
+            if len(out) == most:
+                break
+    return np.array(out, np.int64)
 
 
-def compress(ids: np.ndarray, least_gain: float = 0.015, most: int = 4096) -> tuple[np.ndarray, np.ndarray, int]:
+def compress(ids: np.ndarray, least_gain: float = 0.02, most: int = 4096) -> tuple[np.ndarray, np.ndarray, int]:
     """ids -> sequence, rules (n x 2), and the first symbol that stands for a rule."""
     seq, base = ids.astype(np.uint32), int(ids.max(initial=0)) + 1
-    rules: list[np.ndarray] = []
-    gain = 1.0
+    number, gain, rules = base, 1.0, []
     while gain >= least_gain and len(seq) >= 64:
-        least = max(8, len(seq) >> 15)
-        pairs = _apart(*_frequent_pairs(seq, least), most)
-        if not len(pairs):
+        bucket = _bucket(seq[:-1], seq[1:])
+        at = _frequent(seq, bucket, max(8, len(seq) >> 15), most)
+        if not len(at):
             break
-        number = base + sum(map(len, rules))
-        lefts = np.zeros(number + 1, bool)
-        lefts[(pairs >> np.uint64(32)).astype(np.int64)] = True
-        at = np.flatnonzero(lefts[seq[:-1]])
-        key = seq[at].astype(np.uint64) << np.uint64(32) | seq[at + 1]
-        which = np.searchsorted(pairs, key)
-        hit = pairs[np.minimum(which, len(pairs) - 1)] == key
+        pairs = np.stack([seq[at], seq[at + 1]], 1)
+        rule = np.full(1 << BUCKETS, -1, np.int32)
+        rule[bucket[at]] = np.arange(len(at), dtype=np.int32)
+        which = rule[bucket]
+        at = np.flatnonzero(which >= 0)
+        which = which[at]
+        hit = (seq[at] == pairs[which, 0]) & (seq[at + 1] == pairs[which, 1])
         at, which = at[hit], which[hit]
-        seq = seq.copy()
-        seq[at] = (number + which).astype(np.uint32)
         stay = np.ones(len(seq), bool)
         stay[at + 1] = False
-        seq, gain = seq[stay], 1 - stay.mean()
-        rules.append(np.stack([pairs >> np.uint64(32), pairs & np.uint64(0xFFFFFFFF)], 1).astype(np.uint32))
+        seq[at] = (number + which).astype(np.uint32)
+        seq, gain = seq[stay], len(at) / len(seq)
+        rules.append(pairs)
+        number += len(pairs)
     return seq, np.concatenate(rules) if rules else np.zeros((0, 2), np.uint32), base
 
 
@@ -203,7 +272,7 @@ class Shard:
         for k, n in enumerate(parts):
             seq[:, k] = np.frombuffer(zlib.decompress(raw[at : at + n]) if k else raw[at : at + n], np.uint8)
             at += n
-        self.seq = seq.view("<u4").ravel().astype(np.int64)
+        self.seq = seq.view("<u4").ravel()
         self.starts = np.concatenate([[0], np.cumsum(self.sizes)])
         self.flat = np.empty(int(self.lengths.sum()), np.uint32)  # expansions of all rules, end to end
         self.at = np.concatenate([[0], np.cumsum(self.lengths)])
@@ -219,23 +288,31 @@ class Shard:
                     to += b - a
 
     def _expand(self, seq: np.ndarray) -> np.ndarray:
+        """Plain symbols read themselves and rules their stretch of flat: one gather from both laid end to end."""
         rule = seq >= self.base
+        place = np.flatnonzero(rule)
+        which = seq[place] - np.uint32(self.base)
         n = np.ones(len(seq), np.int64)
-        n[rule] = self.lengths[seq[rule] - self.base]
+        n[place] = self.lengths[which]
         ends = np.cumsum(n)
-        out = np.empty(int(ends[-1]) if len(ends) else 0, np.uint32)
-        out[(ends - n)[~rule]] = seq[~rule]
-        k, begin = n[rule], (ends - n)[rule]
+        out = np.repeat(seq, n)
+        k, begin = n[place], (ends - n)[place]
         inner = np.arange(int(k.sum())) - np.repeat(np.cumsum(k) - k, k)
-        out[np.repeat(begin, k) + inner] = self.flat[np.repeat(self.at[seq[rule] - self.base], k) + inner]
+        out[np.repeat(begin, k) + inner] = self.flat[np.repeat(self.at[which], k) + inner]
         return out
 
+    def flat_ids(self) -> np.ndarray:
+        """The ids of all documents, end to end."""
+        return self._expand(self.seq)
+
     def all(self) -> list[np.ndarray]:
-        return np.split(self._expand(self.seq), self.starts[1:-1])
+        return np.split(self.flat_ids(), self.starts[1:-1])
 
     def document(self, k: int) -> np.ndarray:
         """The ids of one document, from the symbols that cover it."""
-        n = np.where(self.seq >= self.base, self.lengths[np.maximum(self.seq - self.base, 0)] if len(self.lengths) else 1, 1)
+        n = np.ones(len(self.seq), np.int64)
+        rule = self.seq >= self.base
+        n[rule] = self.lengths[self.seq[rule] - np.uint32(self.base)]
         ends = np.cumsum(n)
         a, b = np.searchsorted(ends, self.starts[k], "right"), np.searchsorted(ends, self.starts[k + 1], "left") + 1
         skip = int(self.starts[k] - (ends[a - 1] if a else 0))
@@ -298,7 +375,8 @@ def _decode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for b in batches:
         for k in range(b.num_rows):
             s = Shard(b.column("body")[k].as_py())
-            crc = [zlib.crc32(d.astype("<u4").tobytes()) for d in s.all()]
+            flat = memoryview(np.ascontiguousarray(s.flat_ids(), "<u4")).cast("B")
+            crc = [zlib.crc32(flat[4 * x : 4 * y]) for x, y in zip(s.starts[:-1].tolist(), s.starts[1:].tolist())]
             n = len(crc)
             same = lambda c: b.column(c).take(pa.array([k] * n))
             yield pa.RecordBatch.from_arrays(
