@@ -1,6 +1,7 @@
 """The main text of web pages by tag-path ratios.
 
-A page is read once into text nodes, each with the path of tags from the root to it. Text length and punctuation are
+A page is read once into text nodes, each with the path of block-level tags from the root to it (markup inside a block, such
+as links or bold type, belongs to the block's path). Text length and punctuation are
 summed by path and divided by the path's nodes; both ratios are smoothed along the page, over the paths in the order in
 which they first occur, and fused into one score, from which text inside links is taken off. Paths whose score reaches a
 share of the page's greatest are content. Paths under menus, headers, footers, sidebars, notices, adverts, forms and reader
@@ -96,7 +97,7 @@ def text_nodes(page: str) -> list[Node]:
                 out.append(Node(" ", None, block, False, False, False))
             return
         tags = [t for t, _ in stack]
-        out.append(Node(html.unescape(raw), "/".join(tags), block, "a" in tags, "article" in tags or "main" in tags, not HEADING.isdisjoint(tags)))
+        out.append(Node(html.unescape(raw), "/".join(t for t in tags if t in BLOCK), block, "a" in tags, "article" in tags or "main" in tags, not HEADING.isdisjoint(tags)))
 
     while at < size:
         m = _TOKEN.search(page, at)
