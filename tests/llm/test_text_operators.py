@@ -268,6 +268,20 @@ def test_grammar_round_trip():
     assert len(seq) < 15000 / 8 and len(rules) and rules.max() < base + len(rules)
 
 
+def test_hash_table_grows():
+    import numpy as np
+
+    from eventfacets.llm.tokenids import HashTable
+
+    rng, t, known = np.random.default_rng(1), HashTable(4), {}
+    for _ in range(20):
+        keys = np.setdiff1d(np.unique(rng.integers(1, 2**64, 40, dtype=np.uint64) >> np.uint64(int(rng.integers(0, 50)))), np.array([0, *known], np.uint64))
+        t.add(keys, np.arange(len(known), len(known) + len(keys), dtype=np.int32))
+        known.update(zip(keys.tolist(), range(len(known), len(known) + len(keys))))
+        asked = np.array([*known, 12345678901234567], np.uint64)
+        assert t.find(asked).tolist() == [*known.values(), known.get(12345678901234567, -1)]
+
+
 def test_shard_starts(spark):
     from eventfacets.llm.tokenids import shard_starts
 
