@@ -2,14 +2,17 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
+from collections.abc import Iterator
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from eventfacets.scratch import settle, shared_path
 from eventfacets.ship import ship_package
 
+__all__ = ["WHITE", "WHITE_SQL", "row_key", "settle", "shared_path", "slices", "table", "word_count"]
+
 #: Words are maximal runs of characters outside this class (space, and tab to carriage return).
 WHITE = r"[\x20\x09-\x0D]+"
 WHITE_SQL = r"[\\x20\\x09-\\x0D]+"
@@ -26,38 +29,11 @@ def word_count(text: Column) -> Column:
     return F.when(F.length(bare) == 0, F.lit(0)).otherwise(F.size(F.split(bare, WHITE))).cast("long")
 
 
-def shared_root(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or one of our own where that is unset (tests)."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
-    if root:
-        return root.rstrip("/")
-    jsc = spark.sparkContext._jsc.sc()
-    known = jsc.getCheckpointDir()
-    if known.isDefined():
-        return known.get().rstrip("/")
-    spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="facets-"))
-    return jsc.getCheckpointDir().get().rstrip("/")
-
-
-def shared_path(spark: SparkSession, label: str) -> str:
-    """A fresh folder under the shared root, removed when the driver's JVM ends."""
-    path = f"{shared_root(spark)}/facets-{label}-{uuid.uuid4().hex}"
-    jvm = spark.sparkContext._jvm
-    hadoop = jvm.org.apache.hadoop.fs.Path(path)
-    hadoop.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(hadoop)
-    return path
-
-
-def remove_path(spark: SparkSession, path: str) -> None:
-    hadoop = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
-    hadoop.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(hadoop, True)
-
-
-def settle(df: DataFrame, label: str) -> DataFrame:
-    """Writes the rows to the shared folder and reads them again: cuts lineage, and survives lost executors."""
-    path = shared_path(df.sparkSession, label)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+def slices(batches: Iterator[pa.RecordBatch], rows: int = 512) -> Iterator[pa.RecordBatch]:
+    """Batches cut into a few rows each: Arrow hands over up to 10,000 texts at once, and a task should hold few of them as objects."""
+    for b in batches:
+        for at in range(0, b.num_rows, rows):
+            yield b.slice(at, rows)
 
 
 def row_key(text: Column) -> Column:
