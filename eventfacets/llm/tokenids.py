@@ -26,7 +26,6 @@ import struct
 import zlib
 from collections.abc import Iterator
 from functools import lru_cache
-from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
@@ -34,13 +33,14 @@ import regex
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from eventfacets.llm.common import row_key, shared_path, table
 from eventfacets.llm.tokencount import public_path
 
 END_ID = 2
 SHARD_IDS = 1 << 20
-MOST_PIECES = 800_000
+MOST_PIECES, TABLE_BITS = 1_000_000, 21
 SPACE = "\u0120"  # how byte-level vocabularies write a space
 MAGIC = b"RPG1"
 _MULTIPLIER = 0x9E3779B97F4A7C15
@@ -83,6 +83,48 @@ def piece_starts(codes: np.ndarray, ends: np.ndarray) -> np.ndarray:
     return starts
 
 
+class HashTable:
+    """64-bit keys (not 0) to numbers, looked up and added to as whole arrays; open addressing."""
+
+    def __init__(self, bits: int):
+        self.mask, self.shift = (1 << bits) - 1, np.uint64(64 - bits)
+        self.keys, self.values, self.n = np.zeros(1 << bits, np.uint64), np.zeros(1 << bits, np.int32), 0
+
+    def find(self, keys: np.ndarray) -> np.ndarray:
+        """The number of each key, or -1."""
+        slot = (keys >> self.shift).astype(np.int64)
+        have = self.keys[slot]
+        out = np.where(have == keys, self.values[slot], -1)
+        left = np.flatnonzero((have != keys) & (have != 0))
+        slot = slot[left]
+        while len(left):
+            slot = (slot + 1) & self.mask
+            have, want = self.keys[slot], keys[left]
+            hit = have == want
+            out[left[hit]] = self.values[slot[hit]]
+            going = ~hit & (have != 0)
+            left, slot = left[going], slot[going]
+        return out
+
+    def add(self, keys: np.ndarray, values: np.ndarray) -> None:
+        """Keys that are not there yet, each once. The table doubles when it is more than 60% full."""
+        self.n += len(keys)
+        if 5 * self.n > 3 * len(self.keys):
+            had = self.keys != 0
+            keys, values, n = np.concatenate([self.keys[had], keys]), np.concatenate([self.values[had], values]), self.n
+            self.__init__((5 * n // 3).bit_length())
+            self.n = n
+        slot = (keys >> self.shift).astype(np.int64)
+        while len(keys):
+            free = np.flatnonzero(self.keys[slot] == 0)
+            _, first = np.unique(slot[free], return_index=True)
+            put = free[first]
+            self.keys[slot[put]], self.values[slot[put]] = keys[put], values[put]
+            stay = np.ones(len(keys), bool)
+            stay[put] = False
+            keys, values, slot = keys[stay], values[stay], (slot[stay] + 1) & self.mask
+
+
 class PieceTable:
     """Ids of pieces, each encoded once by the library. Pieces are known by a 64-bit hash of their code points."""
 
@@ -100,13 +142,13 @@ class PieceTable:
         self._reset()
 
     def _reset(self) -> None:
-        self.index: dict[int, int] = {}
+        self.index = HashTable(TABLE_BITS)
         self.flat, self.n_flat = np.array([END_ID] * 1024, np.uint32), 1
         self.at, self.size, self.n = np.zeros(1024, np.int64), np.ones(1024, np.int64), 1  # piece 0 is the end of a text
 
     def _put(self, keys: list[int], ids: np.ndarray, sizes: np.ndarray) -> None:
         """Adds pieces whose ids stand end to end."""
-        self.index.update(zip(keys, range(self.n, self.n + len(keys))))
+        self.index.add(np.array(keys, np.uint64), np.arange(self.n, self.n + len(keys), dtype=np.int32))
         for name, n, more in (("flat", self.n_flat, ids), ("at", self.n, self.n_flat + np.cumsum(sizes) - sizes), ("size", self.n, sizes)):
             have = getattr(self, name)
             if n + len(more) > len(have):
@@ -148,15 +190,17 @@ class PieceTable:
         h = (sums[stop] - sums[begin]) * self.up[begin]
         h = (h ^ (h >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9) ^ (stop - begin).astype(np.uint64)
         last = np.searchsorted(begin, ends)  # the marks
-        if len(self.index) > MOST_PIECES:
+        h[h == 0] = 1
+        if self.index.n > MOST_PIECES:
             self._reset()
-        keys = h.tolist()
-        which = np.fromiter(map(self.index.get, keys, repeat(-1)), np.int64, len(keys))
+        which = self.index.find(h)
         which[last] = 0
         missing = np.flatnonzero(which < 0)
         if len(missing):
-            self._learn({keys[i]: whole[a:b] for i, a, b in zip(missing.tolist(), begin[missing].tolist(), stop[missing].tolist())})
-            which[missing] = [self.index[keys[i]] for i in missing.tolist()]
+            new, at = np.unique(h[missing], return_index=True)
+            first = missing[at]
+            self._learn({k: whole[a:b] for k, a, b in zip(new.tolist(), begin[first].tolist(), stop[first].tolist())})
+            which[missing] = self.index.find(h[missing])
         size = self.size[which]
         to = np.cumsum(size)
         ids = self.flat[np.repeat(self.at[which] - (to - size), size) + np.arange(to[-1] if len(to) else 0)]
@@ -237,10 +281,10 @@ def expansion_lengths(rules: np.ndarray, base: int) -> np.ndarray:
 
 
 def _planes(seq: np.ndarray) -> bytes:
-    """Symbols in three byte planes (four if need be), each deflated lightly; low bytes hardly shrink, high ones do."""
+    """Symbols in three byte planes (four if need be); the file's own compression shrinks the high ones."""
     raw = seq.astype("<u4").view(np.uint8).reshape(-1, 4)
-    parts = [zlib.compress(raw[:, k].tobytes(), 1) if k else raw[:, k].tobytes() for k in range(4 if raw[:, 3].any() else 3)]
-    return struct.pack(f"<B{len(parts)}I", len(parts), *map(len, parts)) + b"".join(parts)
+    planes = 4 if raw[:, 3].any() else 3
+    return bytes([planes]) + raw[:, :planes].T.tobytes()
 
 
 def pack(docs: list[np.ndarray]) -> bytes:
@@ -266,12 +310,8 @@ class Shard:
         self.lengths = np.frombuffer(raw, "<u4", n_rules, at).astype(np.int64)
         at += 4 * n_rules
         planes = raw[at]
-        parts = struct.unpack_from(f"<{planes}I", raw, at + 1)
-        at += 1 + 4 * planes
         seq = np.zeros((n_seq, 4), np.uint8)
-        for k, n in enumerate(parts):
-            seq[:, k] = np.frombuffer(zlib.decompress(raw[at : at + n]) if k else raw[at : at + n], np.uint8)
-            at += n
+        seq[:, :planes] = np.frombuffer(raw, np.uint8, planes * n_seq, at + 1).reshape(planes, n_seq).T
         self.seq = seq.view("<u4").ravel()
         self.starts = np.concatenate([[0], np.cumsum(self.sizes)])
         self.flat = np.empty(int(self.lengths.sum()), np.uint32)  # expansions of all rules, end to end
@@ -322,6 +362,27 @@ class Shard:
 # -- files -------------------------------------------------------------------------------------------------------------
 
 
+def by_ranges(docs: DataFrame, most: int = 1024) -> DataFrame:
+    """docs in partitions that are ranges of doc_id, in order.
+
+    Spark's own range partitioning reads whole rows to find its bounds. Numeric ids have theirs from quantiles of the id column
+    alone (one number a partition), and a search tree of comparisons names the partition.
+    """
+    n = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    if not isinstance(docs.schema["doc_id"].dataType, T.IntegralType) or not 1 < n <= most:
+        return docs.repartitionByRange(F.col("doc_id"))
+    bounds = docs.agg(F.percentile_approx("doc_id", [k / n for k in range(1, n)], 100 * n)).first()[0]
+    bounds = sorted(set(bounds or []))
+
+    def number(lo: int, hi: int):
+        if lo == hi:
+            return F.lit(lo)
+        mid = (lo + hi) // 2
+        return F.when(F.col("doc_id") > bounds[mid], number(mid + 1, hi)).otherwise(number(lo, mid))
+
+    return docs.repartitionById(n, number(0, len(bounds)))
+
+
 def write_ids(docs: DataFrame, out: str, path: str | None = None) -> None:
     """Writes the shards of docs (doc_id, text) to the folder out."""
     path = path or public_path()
@@ -355,7 +416,7 @@ def write_ids(docs: DataFrame, out: str, path: str | None = None) -> None:
         if ids:
             yield shard()
 
-    ordered = docs.select("doc_id", "text").repartitionByRange(F.col("doc_id"), row_key(F.col("text"))).sortWithinPartitions(F.col("doc_id"), row_key(F.col("text")))
+    ordered = by_ranges(docs.select("doc_id", "text")).sortWithinPartitions(F.col("doc_id"), row_key(F.col("text")))
     ordered.mapInArrow(encode, f"part int, shard int, n_ids long, doc_ids array<{kind}>, body binary").write.parquet(out)
 
 

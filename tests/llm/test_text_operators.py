@@ -474,7 +474,7 @@ def test_context_lowers_quotations():
 
     lexicon = Lexicon({"idiot": 3.0}, {})
     plain, quoted, reported = (features(t, lexicon) for t in ("the man is an idiot today", 'the man is an "idiot" today', "they said idiot to him today"))
-    assert plain[3] > quoted[3] and plain[3] > reported[3] and quoted[7] == 1.0
+    assert plain[2] > quoted[2] and plain[2] > reported[2] and quoted[6] == 1.0
 
 
 @pytest.mark.parametrize("name, folds, out, column, threshold, least", [("op8_toxicity", 5, 0, "toxic", 0.5, 0.93), ("op9_quality_knn", 4, 2, "quality", 0.7, 0.97)])
