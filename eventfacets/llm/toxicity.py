@@ -48,15 +48,19 @@ _QUOTES = re.compile("[\"“”„«»‹›]")
 
 
 class Lexicon:
-    """Lazily determinized intersection of a trie with its terms' Levenshtein automata."""
+    """Lazily determinized intersection of a trie with its terms' Levenshtein automata.
 
-    def __init__(self, words: dict[str, float], stems: dict[str, float]):
+    plain: the terms that may be misspelled (all if None); exceptions: words that are no misspellings.
+    """
+
+    def __init__(self, words: dict[str, float], stems: dict[str, float], plain: set[str] | None = None, exceptions: set[str] = frozenset()):
+        self.exceptions = exceptions
         self.children: list[dict[str, int]] = [{}]
         self.word_at: dict[int, tuple[float, int]] = {}  # node -> weight, edits allowed
         self.stem_at: dict[int, float] = {}
         self.reach = [0]  # edits allowed somewhere below a node
         for w, weight in words.items():
-            allowed = 0 if len(w) < 5 else 1 if len(w) < 8 else 2
+            allowed = 0 if len(w) < 5 or plain is not None and w not in plain else 1 if len(w) < 8 else 2
             self.word_at[self._add(w, allowed)] = (weight, allowed)
         for s, weight in stems.items():
             self.stem_at[self._add(s, 0)] = weight
@@ -117,7 +121,7 @@ class Lexicon:
                 break
         if not dead:
             for n, edits in self.states[state]:
-                if n in self.word_at and edits <= self.word_at[n][1]:
+                if n in self.word_at and edits <= self.word_at[n][1] and not (edits and word in self.exceptions):
                     found.append((self.word_at[n][0], "fuzzy" if edits else "word"))
         return max(found)[::-1] if found else None
 
@@ -130,15 +134,9 @@ class Lexicon:
         return hit
 
 
-def learn_terms(sample: list[tuple[str, int]]) -> tuple[dict[str, float], dict[str, float]]:
-    """Words and stems whose share of toxic documents is far above their share of the others, with the log of the ratio."""
-    seen = [Counter(), Counter()]
-    size = [0, 0]
-    for text, label in sample:
-        words = set(_WORD.findall(text.lower()))
-        seen[label].update({("w", w) for w in words if len(w) > 2} | {("s", w[:k]) for w in words for k in STEMS if len(w) > k})
-        size[label] += 1
-    scored = []
+def _telling(seen: list[Counter], size: list[int]) -> list[tuple[float, str, float]]:
+    """(rank, term, log ratio) of the terms that are much more frequent in toxic documents, by a two-sample test."""
+    out = []
     for term, n in seen[1].items():
         if n < max(4, size[1] // 100):
             continue
@@ -146,18 +144,38 @@ def learn_terms(sample: list[tuple[str, int]]) -> tuple[dict[str, float], dict[s
         ratio = math.log(p / q)
         z = (p - q) / math.sqrt((p + q) / 2 * (1 - (p + q) / 2) * (1 / (size[0] + 1) + 1 / (size[1] + 1)))
         if ratio > 1.2 and z > 5:
-            scored.append((z * ratio, term, ratio))
+            out.append((z * ratio, term, ratio))
+    return sorted(out, reverse=True)[: MOST_TERMS // 2]
+
+
+def learn_terms(sample: list[tuple[str, int]]) -> tuple[dict[str, float], dict[str, float], set[str], set[str]]:
+    """Words, stems, the plain words among them, and exceptions.
+
+    Words and stems whose share of toxic documents is far above their share of the others, with the log of the ratio.
+    Stems are learnt from what the listed and the very frequent toxic words leave, so that such a word doesn't make
+    its first letters toxic too. Only plain words may be misspelled, and words that texts without toxicity use are no
+    misspellings.
+    """
+    texts = [({w for w in _WORD.findall(t.lower()) if len(w) > 2}, label) for t, label in sample]
+    size = [sum(label == c for _, label in texts) for c in (0, 1)]
+    seen = [Counter(), Counter()]
+    for found, label in texts:
+        seen[label].update(found)
     words = {w: 3.0 for w in SEEDS}
-    stems: dict[str, float] = {}
-    for _, (kind, t), ratio in sorted(scored, reverse=True)[:MOST_TERMS]:
-        if kind == "w":
-            words[t] = max(words.get(t, 0.0), ratio)
-        else:
-            stems[t] = ratio
-    return words, stems
+    plain = set(SEEDS)
+    for _, w, ratio in _telling(seen, size):
+        words[w] = max(words.get(w, 0.0), ratio)
+        if seen[1][w] > 0.08 * size[1]:
+            plain.add(w)
+    seen = [Counter(), Counter()]
+    for found, label in texts:
+        seen[label].update({w[:k] for w in found - plain for k in STEMS if len(w) > k})
+    near = Lexicon({w: words[w] for w in plain}, {})
+    exceptions = {w for found, label in texts if label == 0 for w in found if (m := near.look(w)) and m[0] == "fuzzy"}
+    return words, {s: ratio for _, s, ratio in _telling(seen, size)}, plain, exceptions
 
 
-N_FEATURES = 9
+N_FEATURES = 8
 
 
 def features(text: str | None, lexicon: Lexicon) -> list[float]:
@@ -189,7 +207,7 @@ def features(text: str | None, lexicon: Lexicon) -> list[float]:
         densest = max(densest, run)
     total = sum(w for _, w in weights)
     return [
-        math.log1p(kinds["word"]), math.log1p(kinds["fuzzy"]), math.log1p(kinds["stem"]), math.log1p(total),
+        math.log1p(kinds["word"] + kinds["fuzzy"]), math.log1p(kinds["stem"]), math.log1p(total),
         min(5.0, 100 * total / (n + 20)), min(5.0, 100 * (kinds["word"] + kinds["fuzzy"]) / (n + 20)), math.log1p(densest), quoted / len(hits), math.log1p(n),
     ]
 
@@ -209,13 +227,13 @@ def fit_logistic(x: np.ndarray, y: np.ndarray, weight: np.ndarray, ridge: float
 
 
 class Model:
-    def __init__(self, words: dict[str, float], stems: dict[str, float], centre: np.ndarray, scale: np.ndarray, b: np.ndarray):
-        self.words, self.stems, self.centre, self.scale, self.b = words, stems, centre, scale, b
+    def __init__(self, terms: tuple, centre: np.ndarray, scale: np.ndarray, b: np.ndarray):
+        self.terms, self.centre, self.scale, self.b = terms, centre, scale, b
         self.lexicon: Lexicon | None = None
 
     def scores(self, texts: list[str | None]) -> np.ndarray:
         if self.lexicon is None:
-            self.lexicon = Lexicon(self.words, self.stems)
+            self.lexicon = Lexicon(*self.terms)
         x = np.array([features(t, self.lexicon) for t in texts]).reshape(-1, N_FEATURES)
         return 1 / (1 + np.exp(-np.clip(((x - self.centre) / self.scale) @ self.b[:-1] + self.b[-1], -30, 30)))
 
@@ -225,14 +243,14 @@ def fit(sample: list[tuple[str, int]], counts: dict[int, int]) -> Model:
     if len(set(y.tolist())) < 2:
         share = sum(n * c for c, n in counts.items()) / max(1, sum(counts.values())) if counts else 0.5
         logit = math.log(max(share, 1e-6) / max(1 - share, 1e-6))
-        return Model({}, {}, np.zeros(N_FEATURES), np.ones(N_FEATURES), np.array([0.0] * N_FEATURES + [logit]))
-    words, stems = learn_terms(sample)
-    lexicon = Lexicon(words, stems)
+        return Model(({}, {}), np.zeros(N_FEATURES), np.ones(N_FEATURES), np.array([0.0] * N_FEATURES + [logit]))
+    terms = learn_terms(sample)
+    lexicon = Lexicon(*terms)
     x = np.array([features(t, lexicon) for t, _ in sample])
     centre, scale = x.mean(0), x.std(0) + 1e-9
     have = np.array([(y == c).sum() for c in (0, 1)])
     weight = np.array([counts[0], counts[1]])[y.astype(int)] / have[y.astype(int)]
-    return Model(words, stems, centre, scale, fit_logistic((x - centre) / scale, y, weight / weight.mean()))
+    return Model(terms, centre, scale, fit_logistic((x - centre) / scale, y, weight / weight.mean()))
 
 
 def score_toxicity(docs: DataFrame, model: Model) -> DataFrame:
