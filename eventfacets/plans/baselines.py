@@ -132,6 +132,37 @@ def forecast_state_space(cells: DataFrame, key: str, n: int, horizon: int, dim:
     return load.crossJoin(F.broadcast(future)).select(key, "tick", F.greatest(F.expm1(y) if log else y, F.lit(0.0)).alias("xhat"))
 
 
+def refine_em(y: np.ndarray, dim: int, passes: int, start: tuple[np.ndarray, np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """loadings (p x dim), transition and last state of a linear dynamical system for a sample of dense series y (p x n).
+
+    Expectation: Kalman filter and smoother; maximisation in closed form, with spherical noise. For samples of series only.
+    """
+    states, a = start
+    n = y.shape[1]
+    c = y @ states.T @ np.linalg.pinv(states @ states.T)
+    q, r, mu, v0 = np.eye(dim), max(1e-3, float(((y - c @ states) ** 2).mean())), states[:, 0], np.eye(dim)
+    for _ in range(passes):
+        m, p, mp, pp = np.zeros((n, dim)), np.zeros((n, dim, dim)), np.zeros((n, dim)), np.zeros((n, dim, dim))
+        for t in range(n):
+            mp[t], pp[t] = (mu, v0) if t == 0 else (a @ m[t - 1], a @ p[t - 1] @ a.T + q)
+            gain = np.linalg.inv(np.linalg.inv(pp[t]) + c.T @ c / r) @ c.T / r  # of dim x dim matrices, whatever p is
+            m[t] = mp[t] + gain @ (y[:, t] - c @ mp[t])
+            p[t] = pp[t] - gain @ c @ pp[t]
+        ms, ps, cross = m.copy(), p.copy(), np.zeros((n, dim, dim))
+        for t in range(n - 2, -1, -1):
+            j = p[t] @ a.T @ np.linalg.inv(pp[t + 1])
+            ms[t] = m[t] + j @ (ms[t + 1] - mp[t + 1])
+            ps[t] = p[t] + j @ (ps[t + 1] - pp[t + 1]) @ j.T
+            cross[t + 1] = ps[t + 1] @ j.T + np.outer(ms[t + 1], ms[t])
+        second = ps + np.einsum("ti,tj->tij", ms, ms)
+        c = y @ ms @ np.linalg.inv(second.sum(0))
+        a = cross[1:].sum(0) @ np.linalg.inv(second[:-1].sum(0))
+        q = (second[1:].sum(0) - a @ cross[1:].sum(0).T) / (n - 1) + 1e-9 * np.eye(dim)
+        r = max(1e-6, float(((y**2).sum() - (y * (c @ ms.T)).sum()) / y.size))
+        mu, v0, m = ms[0], ps[0] + 1e-9 * np.eye(dim), ms
+    return c, a, m[-1]
+
+
 # -- drifting topics ---------------------------------------------------------------------------------------------------
 
 

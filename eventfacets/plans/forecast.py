@@ -131,6 +131,42 @@ class Forecaster:
         return c0.groupBy("topic").applyInPandas(one, "topic int, tick long, weight double")
 
 
+def forecast_naive_levels(series: dict[int, DataFrame], horizon: int, lags: int = 5, ridge: float = 0.1) -> DataFrame:
+    """topic, tick, weight from levels that have an inference each: series by window length, on that level's own ticks, topics
+    already named alike. A level's regressors are its last whole windows; those of the finest level roll with the forecast."""
+    if horizon < 1 or 1 not in series:
+        raise ValueError("the horizon is at least one tick, and the level of single ticks is needed")
+    ship_package(series[1].sparkSession)
+    lengths = sorted(series)
+    rows = None
+    for w in lengths:
+        one = series[w].select("topic", "tick", F.lit(w).alias("length"), "weight")
+        rows = one if rows is None else rows.unionByName(one)
+
+    def one(part: pd.DataFrame) -> pd.DataFrame:
+        y = {}
+        for w in lengths:
+            own = part[part["length"] == w].set_index("tick")["weight"]
+            y[w] = own.reindex(range(int(own.index.max()) + 1), fill_value=0.0).to_numpy(float)
+            y[w] = y[w] / (y[w].mean() or 1.0)
+        n, level = len(y[1]), part[part["length"] == 1]["weight"].mean()
+
+        def features(y1: np.ndarray, t: int) -> np.ndarray:
+            out = [y1[t - i] if t >= i else 0.0 for i in range(1, lags + 1)]
+            for w in lengths[1:]:
+                last = min(t // w, len(y[w])) - 1
+                out += [y[w][last - i] if last >= i else 0.0 for i in range(lags)]
+            return np.array(out)
+
+        b = ridge_fit(np.array([features(y[1], t) for t in range(lags, n)]), y[1][lags:], ridge)
+        y1 = np.concatenate([y[1], np.zeros(horizon)])
+        for t in range(n, n + horizon):
+            y1[t] = min(max(features(y1, t) @ b[:-1] + b[-1], 0.0), 3 * y[1].max())
+        return pd.DataFrame({"topic": part["topic"].iloc[0], "tick": n + np.arange(horizon), "weight": y1[n:] * level})
+
+    return rows.groupBy("topic").applyInPandas(one, "topic int, tick long, weight double")
+
+
 def single_scale(coefficients: int = 40) -> Forecaster:
     return Forecaster(windows=(1,), lags=coefficients)
 

@@ -270,21 +270,33 @@ class FacetModel:
         return FacetModel(spark.read.parquet(path), cfg)
 
 
-def fit_facets(events: DataFrame, cfg: FacetConfig, sweeps: int = 20, kind: str = "synchronous", every: int = 1, restarts: int = 1, partitions: int = 8) -> FacetModel:
+def choose_layout(sizes: dict[str, int], k: int) -> str:
+    """How a fit lays out its count tables: one-big (all but the largest mode are small enough to send), two-big (a second
+    one is joined by key), or grid (three or more are too large, so blocks of two modes take turns)."""
+    big = sum(n * k * 8 > BROADCAST_BYTES for n in sizes.values())
+    return "one-big" if big <= 1 else "two-big" if big == 2 else "grid"
+
+
+def fit_facets(events: DataFrame, cfg: FacetConfig, sweeps: int = 20, kind: str = "synchronous", every: int = 1, restarts: int = 1, partitions: int = 8, plateau: float | None = None) -> FacetModel:
     """Sweeps from a start that depends only on event ids; state is written out after every few sweeps.
 
-    Of several restarts the one of the greatest in-sample likelihood is kept.
+    Of several restarts the one of the greatest in-sample likelihood is kept. With a plateau, the likelihood is traced at each
+    writing, and a chain stops when it gained less than that share of itself.
     """
     cfg = with_sizes(events, cfg)
     best: FacetModel | None = None
     for start in range(restarts):
         own = FacetConfig(**{**cfg.__dict__, "seed": cfg.seed + 1000 * start})
-        state = settle(init_topics(events.select("event_id", *cfg.modes), own), "state")
+        state, trace = settle(init_topics(events.select("event_id", *cfg.modes), own), "state"), []
         for it in range(1, sweeps + 1):
             state = sweep_synchronous(state, own, it) if kind == "synchronous" else sweep_partitioned(state, own, it, partitions)
             if it % every == 0 or it == sweeps:
                 state = settle(state, "state")
-        model = FacetModel(state, own, [log_likelihood(state, own).first()["loglik"]])
+                if plateau is not None:
+                    trace.append(log_likelihood(state, own).first()["loglik"])
+                    if len(trace) > 1 and trace[-1] - trace[-2] < plateau * abs(trace[-2]):
+                        break
+        model = FacetModel(state, own, trace or [log_likelihood(state, own).first()["loglik"]])
         if best is None or model.trace[-1] > best.trace[-1]:
             best = model
     return best
@@ -297,3 +309,53 @@ def fit_levels_naive(events: DataFrame, cfg: FacetConfig, windows: Sequence[int]
         coarse = events.withColumn("tick", F.floor(F.col("tick") / length).cast("long"))
         out[length] = fit_facets(coarse, FacetConfig(**{**cfg.__dict__, "n_ticks": -(-cfg.n_ticks // length)}), sweeps)
     return out
+
+
+def estimate_averaged(model: FacetModel, mode: str, samples: int, thin: int = 2) -> DataFrame:
+    """id, topic, weight: the mean estimate over further samples of a burned-in chain, so that topics keep their names."""
+    state, out = model.state, None
+    for s in range(samples):
+        for t in range(thin):
+            state = sweep_synchronous(state, model.cfg, 10_000 + s * thin + t)
+        state = settle(state, "sample")
+        one = estimate(state, mode, model.cfg).select("id", "topic", "weight")
+        out = one if out is None else out.unionByName(one)
+    return out.groupBy("id", "topic").agg((F.sum("weight") / samples).alias("weight"))
+
+
+def match_topics(a: DataFrame, b: DataFrame, k: int) -> dict[int, int]:
+    """b's topic -> a's topic, the assignment of the greatest summed cosine between the columns of two long matrices.
+
+    Only k * k sums reach the driver. All assignments are tried up to six topics; beyond, pairs are taken from the best down.
+    """
+    from itertools import permutations
+
+    norm = lambda d: d.groupBy("topic").agg(F.sqrt(F.sum(F.col("weight") * F.col("weight"))).alias("norm"))
+    both = a.select("id", F.col("topic").alias("ta"), F.col("weight").alias("wa")).join(b.select("id", F.col("topic").alias("tb"), F.col("weight").alias("wb")), "id")
+    dots = both.groupBy("ta", "tb").agg(F.sum(F.col("wa") * F.col("wb")).alias("dot"))
+    na, nb = ({r.topic: r.norm for r in norm(d).collect()} for d in (a, b))
+    cosine = {(r.ta, r.tb): r.dot / (na[r.ta] * nb[r.tb]) for r in dots.collect()}
+    if k <= 6:
+        best = max(permutations(range(k)), key=lambda p: sum(cosine.get((p[t], t), 0.0) for t in range(k)))
+        return {t: best[t] for t in range(k)}
+    out: dict[int, int] = {}
+    for (ta, tb), _ in sorted(cosine.items(), key=lambda x: -x[1]):
+        if tb not in out and ta not in out.values():
+            out[tb] = ta
+    return out
+
+
+def compare_levels(shared: FacetModel, naive: dict[int, FacetModel]) -> DataFrame:
+    """length, topic, distance: half the summed absolute difference between a level's time shares summed from the shared
+    inference and those of an inference of its own, topics matched by their objects."""
+    k, n, spark = shared.cfg.k, shared.cfg.n_ticks, shared.state.sparkSession
+    own = shared.times().select("topic", F.col("id").alias("tick"), "weight")
+    out = None
+    for length, model in naive.items():
+        names = match_topics(shared.objects(), model.objects(), k)
+        renamed = model.times().select(F.element_at(F.create_map(*(F.lit(x) for t, a in names.items() for x in (t, a))), F.col("topic")).alias("topic"), F.col("id").alias("tick"), F.col("weight").alias("other"))
+        summed = own.groupBy("topic", F.expr(f"tick div {length}").alias("tick")).agg(F.sum("weight").alias("weight"))
+        d = summed.join(renamed, ["topic", "tick"], "full").select("topic", F.abs(F.coalesce("weight", F.lit(0.0)) - F.coalesce("other", F.lit(0.0))).alias("d"))
+        rows = d.groupBy("topic").agg((F.sum("d") / 2).alias("distance")).select(F.lit(length).cast("long").alias("length"), "topic", "distance")
+        out = rows if out is None else out.unionByName(rows)
+    return out

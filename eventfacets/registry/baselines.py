@@ -43,6 +43,18 @@ SELECT {keys}, count(*) AS m, sum(x1) AS s1, sum(x2) AS s2, sum(y) AS sy, sum(x1
   sum(x1 * y) - sum(x1) * sum(y) / count(*) AS c1y, sum(x2 * y) - sum(x2) * sum(y) / count(*) AS c2y FROM lg WHERE x2 IS NOT NULL GROUP BY {keys}))"""
 
 
+@query("b_ar2_pair", with_(PL, "tr AS (SELECT object, actor, floor(tick / 4)::BIGINT AS tick, count(*) AS x FROM planted WHERE object < 6 AND tick < 168 GROUP BY ALL)",
+    ar_sql("object, actor", 2, "tr").replace("range(168)", "range(42)"), then=_AR2.format(keys="object, actor").replace("b1 * s1 - b2 * s2) / m, 6) AS a", "coalesce(b1, 0) * s1 - coalesce(b2, 0) * s2) / m, 6) AS a").replace("(c1y * c22", "(c1y * c22") + " WHERE c11 * c22 - c12 * c12 > 1e-6"))
+def _(spark, d):
+    """On eight-hour ticks, for pairs whose two lags are not collinear (those have no unique solution)."""
+    cells = tensor.event_tensor(planted(spark, d).where("object < 6 AND tick < 168").withColumn("tick", F.expr("tick div 4")), ["object", "actor", "tick"])
+    s = bl.sparse_lag_sums(cells, ("object", "actor"), 2, 42)
+    det = "(q1 - s1 * s1 / m) * (q2 - s2 * s2 / m) - (c2_1 - s1 * s2 / m) * (c2_1 - s1 * s2 / m)"
+    keep = s.where(f"{det} > 1e-6").select("object", "actor")
+    fit = bl.fit_sparse_ar(cells, ("object", "actor"), 2, 42).join(keep, ["object", "actor"], "left_semi")
+    return fit.select("object", "actor", F.round("a", 6).alias("a"), *(F.round(F.get("b", F.lit(i)), 6).alias(f"b{i + 1}") for i in range(2)))
+
+
 @query("b_ar2_user", with_(PL, TR, ar_sql("actor", 2, "tr"), then=_AR2.format(keys="actor")))
 def _(spark, d):
     fit = bl.fit_sparse_ar(_train(spark, d, ["actor"]), ("actor",), 2, N_TRAIN)
@@ -179,3 +191,12 @@ def _(spark, d):
 @query("b_capabilities")
 def _(spark, d):
     return bl.capabilities(spark)
+
+
+@query("b_levels_compared")
+def _(spark, d):
+    """Time shares of two window lengths from one inference against an inference for each."""
+    events = planted(spark, d).select("event_id", "object", "actor", "tick")
+    cfg = gibbs.FacetConfig(k=K, n_ticks=N_TICKS)
+    shared = gibbs.fit_facets(events, cfg, sweeps=6, every=3)
+    return gibbs.compare_levels(shared, gibbs.fit_levels_naive(events, cfg, [12, 84], sweeps=6))

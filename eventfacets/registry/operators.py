@@ -235,8 +235,12 @@ def _(spark, d):
     return load(spark, d, "events").groupBy(F.window("ts", "24 hours", "6 hours")).agg(F.count(F.lit(1)).alias("n")).select(F.date_format("window.start", "yyyy-MM-dd HH").alias("start"), "n")
 
 
-@query("s_session", """WITH g AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 8 HOURS THEN 0 ELSE 1 END AS fresh FROM events),
-s AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM g) SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS n FROM s GROUP BY user_id, k""")
+_SESSION = """WITH g AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 8 HOURS THEN 0 ELSE 1 END AS fresh FROM events),
+s AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM g) SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS n FROM s GROUP BY user_id, k"""
+
+
+@query("o_session", _SESSION)
+@query("s_session", _SESSION)
 def _(spark, d):
     rows = load(spark, d, "events").groupBy("user_id", F.session_window("ts", "8 hours")).agg(F.count(F.lit(1)).alias("n"), F.min("ts").alias("first"))
     return rows.select("user_id", F.date_format("first", "yyyy-MM-dd HH:mm:ss").alias("start"), "n")

@@ -210,6 +210,33 @@ def test_haar_round_trip(spark):
     assert [back[t] for t in range(8)] == pytest.approx([4, 6, 10, 12, 8, 6, 5, 5])
 
 
+def test_kalman_refinement_follows_a_rotation():
+    rng, t = np.random.default_rng(3), np.arange(60)
+    clean = np.array([np.cos(0.3 * t), np.sin(0.3 * t)])
+    load = rng.standard_normal((8, 2))
+    y = load @ clean + 0.05 * rng.standard_normal((8, 60))
+    turn = np.array([[0.9, -0.1], [0.1, 0.9]])
+    c, a, x = baselines.refine_em(y, 2, 30, (clean + 0.3 * rng.standard_normal(clean.shape), turn))
+    want = load @ np.array([np.cos(0.3 * 60), np.sin(0.3 * 60)])
+    assert np.abs(c @ a @ x - want).max() < 0.3
+
+
+def test_levels_match_and_average(spark, sf_dir):
+    events = planted(spark, sf_dir).select("event_id", *MODES)
+    model = gibbs.fit_facets(events, gibbs.FacetConfig(), sweeps=4, every=2, plateau=0.5)
+    assert len(model.trace) == 2 and model.trace[1] > model.trace[0]
+    swapped = model.objects().withColumn("topic", (F.col("topic") + 1) % 3)
+    assert gibbs.match_topics(model.objects(), swapped, 3) == {0: 2, 1: 0, 2: 1}
+    d = gibbs.compare_levels(model, {1: model})
+    assert d.agg(F.max("distance")).first()[0] < 0.06  # only ticks that a topic lacks differ from itself by priors
+    avg = gibbs.estimate_averaged(model, "object", 2, 1)
+    assert all(abs(r[1] - 1) < 1e-9 for r in avg.groupBy("id").agg(F.sum("weight")).collect())
+    levels = {w: multiscale.tumble(multiscale.dense_grid(model.times().select("topic", F.col("id").alias("tick"), "weight"), spark, 3, 360), w) for w in (1, 12)}
+    got = forecast.forecast_naive_levels(levels, 24)
+    assert got.count() == 72 and got.where("weight < 0").count() == 0
+    assert gibbs.choose_layout({"object": 10, "actor": 10**9, "tick": 100}, 30) == "one-big" and gibbs.choose_layout({"object": 10**8, "actor": 10**9}, 30) == "two-big"
+
+
 def test_cp_als_improves(spark, sf_dir):
     cells = Planted(spark, sf_dir).cells
     norm = lambda f: f["object"].agg(F.sum(F.col("weight") * F.col("weight"))).first()[0]
