@@ -6,7 +6,7 @@ summed by path and divided by the path's nodes; both ratios are smoothed along t
 which they first occur, and fused into one score, from which text inside links is taken off. Paths whose score reaches a
 share of the page's greatest are content. Paths under menus, headers, footers, sidebars, notices, adverts, forms and reader
 comments have no part in it, whether their tag, role, class or id says so; if the page has an article or main element
-that holds text, paths outside it have none either, and headings inside it are content like its paragraphs.
+that holds text, paths outside it have none either, and inside it every path is content that isn't links alone.
 
 Blocks are the block-level elements. Character references are decoded; white space inside a block becomes one space.
 
@@ -180,7 +180,7 @@ def main_text(page: str | None) -> str:
             if n.block == last:
                 blocks[-1] += " "
             continue
-        if scores[n.path] >= least or n.main and n.heading:
+        if (scores[n.path] > 0 if n.main else scores[n.path] >= least) or n.main and n.heading:
             if n.block != last:
                 blocks.append("")
                 last = n.block

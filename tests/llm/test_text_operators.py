@@ -309,6 +309,8 @@ def test_html_main_text(spark):
     assert main_text(PAGE) == "The title & more\nFirst paragraph, with a link, bold and more text. It goes on.\nSecond one: café A<b>, and a longer sentence to read."
     no_article = "<body><ul><li><a>Home</a></li><li><a>News</a></li></ul><div><p>A long text, which has commas, and stops. More of it.</p><p>And a second paragraph, of some length, too.</p></div><div><a>one</a> <a>two</a></div></body>"
     assert main_text(no_article) == "A long text, which has commas, and stops. More of it.\nAnd a second paragraph, of some length, too."
+    listed = "<article><h1>T</h1><p>A long paragraph, with commas, and more than enough text to count.</p><ul><li>a</li><li>b c</li></ul><table><tr><td>1</td><td>2</td></tr></table><blockquote>So.</blockquote><ul class=x><li><a>only link</a></li></ul></article>"
+    assert main_text(listed).split("\n") == ["T", "A long paragraph, with commas, and more than enough text to count.", "a", "b c", "1", "2", "So.", "only link"]
     for odd in (None, "", "<", "<p", "<!--", "<a href='", "<script>", "&", "</p></div>", "<article>"):
         assert isinstance(main_text(odd), str)
     assert main_text("<article><p>cut off he") == "cut off he"
