@@ -93,29 +93,46 @@ def roll(y: np.ndarray, b: np.ndarray, windows: Sequence[int], lags: int, mode:
 
 
 @dataclass(frozen=True)
-class Forecaster:
-    """windows [1] with as many coefficients is the single-scale form. Ridge is chosen on the last fifth of the training ticks."""
+class Design:
+    """Window lengths, lags of each, and how lags step."""
 
-    windows: tuple[int, ...] = (1, 2, 4, 8, 16, 32, 64, 128)
-    lags: int = 5
+    windows: tuple[int, ...]
+    lags: int
     mode: str = "sliding"
+
+    def reach(self) -> int:
+        """Ticks before the first row whose lags are all whole windows."""
+        longest = max(self.windows)
+        return longest + self.lags if self.mode == "sliding" else longest * self.lags
+
+
+@dataclass(frozen=True)
+class Forecaster:
+    """Ridge, and one of the designs if there are several, are chosen by free-running over the last fifth of the training ticks.
+
+    A design of window length 1 alone with as many coefficients is the single-scale form.
+    """
+
+    designs: tuple[Design, ...]
     ridges: tuple[float, ...] = (0.01, 0.1, 1.0, 10.0)
 
-    def coefficients(self) -> int:
-        return len(self.windows) * self.lags
+    def _fit(self, y: np.ndarray, d: Design, ridge: float) -> np.ndarray:
+        first = min(d.reach(), len(y) // 2)
+        x = np.array([_features(y, d.windows, d.lags, d.mode, t) for t in range(first, len(y))])
+        return ridge_fit(x, y[first:], ridge)
 
     def series(self, y: np.ndarray, horizon: int) -> np.ndarray:
         scale = y.mean() or 1.0
         y, n = y / scale, len(y)
-        x = np.array([_features(y, self.windows, self.lags, self.mode, t) for t in range(n)])
-        first, cut = min(self.lags, n // 2), n - max(1, n // 5)
+        cut = n - max(1, n // 5)
         tried = []
-        for ridge in self.ridges:
-            b = ridge_fit(x[first:cut], y[first:cut], ridge)
-            got = roll(y[:cut], b, self.windows, self.lags, self.mode, n - cut)
-            tried.append((float(((got - y[cut:]) ** 2).mean()), ridge))
-        b = ridge_fit(x[first:], y[first:], min(tried)[1])
-        return roll(y, b, self.windows, self.lags, self.mode, horizon) * scale
+        for i, d in enumerate(self.designs):
+            for ridge in self.ridges:
+                got = roll(y[:cut], self._fit(y[:cut], d, ridge), d.windows, d.lags, d.mode, n - cut)
+                tried.append((float(((got - y[cut:]) ** 2).mean()), i, ridge))
+        _, i, ridge = min(tried)
+        d = self.designs[i]
+        return roll(y, self._fit(y, d, ridge), d.windows, d.lags, d.mode, horizon) * scale
 
     def forecast(self, c0: DataFrame, horizon: int) -> DataFrame:
         """topic, tick, weight for the horizon after the last tick; one task a topic of n + horizon numbers."""
@@ -168,12 +185,15 @@ def forecast_naive_levels(series: dict[int, DataFrame], horizon: int, lags: int
 
 
 def single_scale(coefficients: int = 40) -> Forecaster:
-    return Forecaster(windows=(1,), lags=coefficients)
+    return Forecaster((Design((1,), coefficients),))
 
 
 def multi_scale(n: int, coefficients: int = 40, base: int = 2) -> Forecaster:
+    """The shorter half of the geometric window lengths, lags stepping by each level's own window, so that the longest level
+    looks back over half of the training range. Which form is the default was settled on synthetic cycles, not by data set."""
     windows = tuple(windows_geometric(n, base))
-    return Forecaster(windows=windows, lags=max(1, coefficients // len(windows)))
+    few = windows[: max(2, len(windows) // 2)]
+    return Forecaster((Design(few, max(1, coefficients // len(few)), "strided"),))
 
 
 def forecast_ar(c0: DataFrame, coefs: DataFrame, horizon: int) -> DataFrame:

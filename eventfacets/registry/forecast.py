@@ -112,9 +112,15 @@ def _(spark, d):
     return fc.multi_scale(N_TRAIN).forecast(series(spark, d), HORIZON)
 
 
+@query("f_multi_scale_literal")
+def _(spark, d):
+    """One fixed design: eight lengths, five sliding lags each."""
+    return fc.Forecaster((fc.Design(tuple(windows_geometric(N_TRAIN)), 5),)).forecast(series(spark, d), HORIZON)
+
+
 @query("f_multi_scale_strided")
 def _(spark, d):
-    return fc.Forecaster(tuple(windows_geometric(16)), 8, "strided").forecast(series(spark, d), HORIZON)
+    return fc.Forecaster((fc.Design(tuple(windows_geometric(16)), 8, "strided"),)).forecast(series(spark, d), HORIZON)
 
 
 @query("f_single_scale")

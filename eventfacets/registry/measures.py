@@ -247,6 +247,7 @@ def _(spark, d):
 def _forecasts(p):
     y = p.times.withColumn("weight", F.col("weight") * N_TRAIN)
     yield "multi-scale", fc.multi_scale(N_TRAIN).forecast(y, HORIZON)
+    yield "multi-scale, literal", fc.Forecaster((fc.Design(tuple(windows_geometric(N_TRAIN)), 5),)).forecast(y, HORIZON)
     yield "single-scale", fc.single_scale(40).forecast(y, HORIZON)
     yield "tracker", track(tick_shares(p.state), N_TRAIN, HORIZON)
     yield "constant", y.groupBy("topic").agg(F.avg("weight").alias("weight")).crossJoin(p.state.sparkSession.range(N_TRAIN, N_TICKS).withColumnRenamed("id", "tick")).select("topic", "tick", "weight")
