@@ -136,6 +136,15 @@ def test_mix(docs, empty):
             assert times[r.doc_id, text[0]] == r.taken // r.size
 
 
+def test_mix_of_many_sources(docs, monkeypatch):
+    """The joins by salted keys, for more sources than are broadcast, decide alike."""
+    from eventfacets.llm import mixing
+
+    few = [tuple(r) for r in mixing.mix(docs).collect()]
+    monkeypatch.setattr(mixing, "BROADCAST_SOURCES", -1)
+    same([tuple(r) for r in mixing.mix(docs).collect()], few)
+
+
 def test_nested_thresholds(spark):
     """A larger budget takes all that a smaller one takes."""
     from eventfacets.llm import mixing
@@ -254,6 +263,14 @@ def test_token_id_files(docs, empty):
     assert token_ids(empty).count() == 0
 
 
+def test_token_ids_of_text_ids(spark):
+    from eventfacets.llm.tokenids import token_ids
+
+    df = spark.createDataFrame([(f"d{i:03d}", "a b c " * i) for i in range(40)], "doc_id string, text string").repartition(3)
+    got = sorted(token_ids(df).collect(), key=lambda r: r.start)
+    assert [r.doc_id for r in got] == [f"d{i:03d}" for i in range(40)] and got[0].n_tokens == 1
+
+
 def test_grammar_round_trip():
     import numpy as np
 
