@@ -31,7 +31,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from eventfacets.llm.common import row_key, settle, table
+from eventfacets.llm.common import row_key, settle, slices, table
 
 WINDOW, SHINGLE = 35, 8
 ROWS, BLOCK = 2, 1 << 16
@@ -108,7 +108,7 @@ def sketch(docs: DataFrame, bits: int) -> bytes:
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen = np.zeros((ROWS, cells), np.uint8)
-        for b in batches:
+        for b in slices(batches):
             for t in b.column(0).to_pylist():
                 if found := anchors(t):
                     _, place, grams = found
@@ -141,9 +141,9 @@ def sketch(docs: DataFrame, bits: int) -> bytes:
 
 
 def sketch_bits(docs: DataFrame) -> int:
-    """Cells a row as a power of two: about eight for each anchor place, of which there is one in some 87 characters."""
+    """Cells a row as a power of two: six to eleven for each anchor place, of which there is one in some 87 characters."""
     chars = docs.agg(F.sum(F.length("text"))).first()[0] or 0
-    return int(min(MOST_CELLS, max(LEAST_CELLS, chars // 11))).bit_length() - 1 + (chars // 11 > LEAST_CELLS and chars // 11 < MOST_CELLS)
+    return min(MOST_CELLS, max(LEAST_CELLS, chars // 8)).bit_length() - 1
 
 
 RUN = "start int, n int, g long, r long, wins array<long>"
@@ -155,7 +155,7 @@ def runs(docs: DataFrame, bits: int, repeated: bytes) -> DataFrame:
 
     def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         many = np.frombuffer(sent.value, np.uint8).reshape(ROWS, -1)
-        for b in batches:
+        for b in slices(batches):
             out: list[tuple] = []
             for i, t in enumerate(b.column("text").to_pylist()):
                 if not (found := anchors(t)):
@@ -208,7 +208,7 @@ def _covered(n: int, starts: list[int], masks: list[int]) -> np.ndarray:
 
 
 def _strip(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for b in batches:
+    for b in slices(batches):
         total, removed, kept = [], [], []
         for t, marks in zip(b.column("text").to_pylist(), b.column("marks").to_pylist()):
             words = (t or "").encode().split()
