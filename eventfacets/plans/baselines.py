@@ -67,6 +67,28 @@ def fit_sparse_ar(cells: DataFrame, keys: tuple[str, ...], lags: int, n: int, le
     return sums.mapInArrow(solve, ", ".join(f"{k} {kinds[k]}" for k in keys) + ", a double, b array<double>")
 
 
+def fit_dense_ar(cells: DataFrame, pairs: DataFrame, keys: tuple[str, ...], lags: int, n: int, ridge: float = 1e-3) -> DataFrame:
+    """keys, a, b: the same fit with every series written out, empty ones included: pairs times ticks times lags squared."""
+    ship_package(cells.sparkSession)
+    past = cells.where(F.col("tick") < n).groupBy(*keys).agg(F.collect_list(F.struct("tick", "x")).alias("past"))
+    kinds = dict(cells.dtypes)
+
+    def solve(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for at in range(0, whole.num_rows, 256):
+                batch = whole.slice(at, 256)
+                y = np.zeros((batch.num_rows, n))
+                for r, cs in enumerate(batch.column("past").to_pylist()):
+                    for c in cs or ():
+                        y[r, c["tick"]] = c["x"]
+                x = np.stack([y[:, lags - i : n - i] for i in range(1, lags + 1)] + [np.ones((batch.num_rows, n - lags))], 2)
+                gram = np.einsum("nti,ntj->nij", x, x) + ridge * np.diag([1.0] * lags + [1e-9])
+                b = np.linalg.solve(gram, np.einsum("nti,nt->ni", x, y[:, lags:])[..., None])[..., 0]
+                yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in keys), pa.array(b[:, -1]), pa.array(b[:, :-1].tolist(), pa.list_(pa.float64()))], names=[*keys, "a", "b"])
+
+    return pairs.join(past, list(keys), "left").mapInArrow(solve, ", ".join(f"{k} {kinds[k]}" for k in keys) + ", a double, b array<double>")
+
+
 def forecast_sparse_ar(cells: DataFrame, coefs: DataFrame, keys: tuple[str, ...], n: int, horizon: int) -> DataFrame:
     """keys, tick, xhat: free-running, from each series' last ticks."""
     ship_package(cells.sparkSession)

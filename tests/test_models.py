@@ -202,6 +202,9 @@ def test_sparse_lag_sums_equal_dense(spark):
             v = np.array(v, float)
             b = forecast.ridge_fit(np.array([v[t - lags : t][::-1] for t in range(lags, 11)]), v[lags:], 1e-6)
             assert [got[k][0], *got[k][1]] == pytest.approx([b[-1], *b[:-1]], abs=1e-4)
+        dense = {r.actor: (r.a, r.b) for r in baselines.fit_dense_ar(cells, cells.select("actor").distinct(), ("actor",), lags, 11, 1e-6).collect()}
+        for k in series:
+            assert [dense[k][0], *dense[k][1]] == pytest.approx([got[k][0], *got[k][1]], abs=1e-4)
 
 
 def test_haar_round_trip(spark):
