@@ -61,19 +61,26 @@ def fit_ar2(c0: DataFrame) -> DataFrame:
 # -- many lags and levels: one task a topic ----------------------------------------------------------------------------
 
 
+def _offsets(windows: Sequence[int], lags: int, mode: str) -> tuple[np.ndarray, np.ndarray]:
+    """Of each regressor: how far before the target its window ends, and the window's length."""
+    pairs = [(i if mode == "sliding" else 1 + (i - 1) * w, w) for w in windows for i in range(1, lags + 1)]
+    return np.array([p[0] for p in pairs]), np.array([p[1] for p in pairs])
+
+
+def _rows(sums: np.ndarray, offsets: tuple[np.ndarray, np.ndarray], at: np.ndarray) -> np.ndarray:
+    """Regressors of the positions `at` from prefix sums: means over the part of each window that exists, 0 where none does."""
+    end = at[:, None] - offsets[0] + 1
+    begin = np.maximum(end - offsets[1], 0)
+    return np.where(end > 0, (sums[np.maximum(end, 0)] - sums[begin]) / np.maximum(end - begin, 1), 0.0)
+
+
+def _prefix(y: np.ndarray) -> np.ndarray:
+    return np.concatenate([[0.0], np.cumsum(y)])
+
+
 def _features(y: np.ndarray, windows: Sequence[int], lags: int, mode: str, at: int) -> np.ndarray:
     """The regressors of position `at` (which need not exist yet) from the ticks before it."""
-    sums = np.concatenate([[0.0], np.cumsum(y[:at])])
-    out = []
-    for w in windows:
-        for i in range(1, lags + 1):
-            end = at - (i if mode == "sliding" else 1 + (i - 1) * w)  # the window's last tick
-            if end < 0:
-                out.append(0.0)
-                continue
-            begin = max(end + 1 - w, 0)
-            out.append((sums[end + 1] - sums[begin]) / (end + 1 - begin))
-    return np.array(out)
+    return _rows(_prefix(y[:at]), _offsets(windows, lags, mode), np.array([at]))[0]
 
 
 def ridge_fit(x: np.ndarray, y: np.ndarray, ridge: float) -> np.ndarray:
@@ -85,11 +92,12 @@ def ridge_fit(x: np.ndarray, y: np.ndarray, ridge: float) -> np.ndarray:
 
 def roll(y: np.ndarray, b: np.ndarray, windows: Sequence[int], lags: int, mode: str, horizon: int) -> np.ndarray:
     """Free-running forecast: each step sees the ones before; clipped to 0 and three times the training maximum."""
-    cap, n = 3 * max(y.max(initial=0.0), 1e-12), len(y)
-    y = np.concatenate([y, np.zeros(horizon)])
+    cap, n, offsets = 3 * max(y.max(initial=0.0), 1e-12), len(y), _offsets(windows, lags, mode)
+    sums, out = np.concatenate([_prefix(y), np.zeros(horizon)]), np.zeros(horizon)
     for t in range(n, n + horizon):
-        y[t] = min(max(_features(y, windows, lags, mode, t) @ b[:-1] + b[-1], 0.0), cap)
-    return y[n:]
+        out[t - n] = min(max(_rows(sums, offsets, np.array([t]))[0] @ b[:-1] + b[-1], 0.0), cap)
+        sums[t + 1] = sums[t] + out[t - n]
+    return out
 
 
 @dataclass(frozen=True)
@@ -118,8 +126,7 @@ class Forecaster:
 
     def _fit(self, y: np.ndarray, d: Design, ridge: float) -> np.ndarray:
         first = min(d.reach(), len(y) // 2)
-        x = np.array([_features(y, d.windows, d.lags, d.mode, t) for t in range(first, len(y))])
-        return ridge_fit(x, y[first:], ridge)
+        return ridge_fit(_rows(_prefix(y), _offsets(d.windows, d.lags, d.mode), np.arange(first, len(y))), y[first:], ridge)
 
     def series(self, y: np.ndarray, horizon: int) -> np.ndarray:
         scale = y.mean() or 1.0
