@@ -42,7 +42,10 @@ def sparse_lag_sums(cells: DataFrame, keys: tuple[str, ...], lags: int, n: int)
 
 
 def fit_sparse_ar(cells: DataFrame, keys: tuple[str, ...], lags: int, n: int, least: int = 1, ridge: float = 0.0) -> DataFrame:
-    """keys, a, b (array): least squares of each series on its lags; series of fewer than `least` cells predict their mean."""
+    """keys, a, b (array): least squares of each series on its lags; series of fewer than `least` cells predict their mean.
+
+    Collinear lags, which have no unique solution, get the one of the least norm.
+    """
     sums = sparse_lag_sums(cells, keys, lags, n).join(cells.groupBy(*keys).agg(F.count(F.lit(1)).alias("support")), list(keys))
     ship_package(cells.sparkSession)
     names = [c for c in sums.columns if c not in keys]
@@ -53,12 +56,12 @@ def fit_sparse_ar(cells: DataFrame, keys: tuple[str, ...], lags: int, n: int, le
             size, m = batch.num_rows, v["m"]
             gram, rhs = np.zeros((size, lags, lags)), np.zeros((size, lags))
             for i in range(1, lags + 1):
-                rhs[:, i - 1] = v[f"c{i}_0"] - v[f"s{i}"] * v["s0"] / m
+                rhs[:, i - 1] = v[f"c{i}_0"] * m - v[f"s{i}"] * v["s0"]  # times m: whole numbers, so that collinear lags are exactly so
                 for j in range(1, i + 1):
                     raw = v[f"q{i}"] if i == j else v[f"c{i}_{j}"]
-                    gram[:, i - 1, j - 1] = gram[:, j - 1, i - 1] = raw - v[f"s{i}"] * v[f"s{j}"] / m
-            gram += ridge * np.eye(lags)
-            b = np.einsum("nij,nj->ni", np.linalg.pinv(gram), rhs)
+                    gram[:, i - 1, j - 1] = gram[:, j - 1, i - 1] = raw * m - v[f"s{i}"] * v[f"s{j}"]
+            gram += ridge * m[:, None, None] * np.eye(lags)
+            b = np.einsum("nij,nj->ni", np.linalg.pinv(gram, rcond=1e-12), rhs)
             b[v["support"] < least] = 0
             a = (v["s0"] - (b * np.stack([v[f"s{i}"] for i in range(1, lags + 1)], 1)).sum(1)) / m
             yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in keys), pa.array(a), pa.array(b.tolist(), pa.list_(pa.float64()))], names=[*keys, "a", "b"])
@@ -67,6 +70,41 @@ def fit_sparse_ar(cells: DataFrame, keys: tuple[str, ...], lags: int, n: int, le
     return sums.mapInArrow(solve, ", ".join(f"{k} {kinds[k]}" for k in keys) + ", a double, b array<double>")
 
 
+def fit_long_ar(cells: DataFrame, keys: tuple[str, ...], lags: int, n: int, ridge: float = 1e-3) -> DataFrame:
+    """keys, a, b: the fit of `fit_sparse_ar` for many lags, of every series that occurs, however few its cells.
+
+    A series' cells meet in one task. Its Gram matrix follows from one row of lagged products, as the next entry of a diagonal
+    gains one product and loses another: ticks times lags a series, not ticks times lags squared.
+    """
+    if not 0 < lags < n:
+        raise ValueError(f"{lags} lags of {n} ticks")
+    ship_package(cells.sparkSession)
+    past = cells.where(F.col("tick") < n).groupBy(*keys).agg(F.collect_list(F.struct("tick", "x")).alias("past"))
+    kinds, m = dict(cells.dtypes), n - lags
+
+    def solve(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for at in range(0, whole.num_rows, 512):
+                batch = whole.slice(at, 512)
+                y = np.zeros((batch.num_rows, n))
+                for r, cs in enumerate(batch.column("past").to_pylist()):
+                    for c in cs:
+                        y[r, c["tick"]] = c["x"]
+                raw = np.zeros((batch.num_rows, lags + 1, lags + 1))
+                raw[:, 0] = raw[:, :, 0] = np.stack([(y[:, lags:] * y[:, lags - j : n - j]).sum(1) for j in range(lags + 1)], 1)
+                enters, leaves = y[:, :lags][:, ::-1], y[:, m:][:, ::-1]
+                for i in range(lags):
+                    raw[:, i + 1, 1:] = raw[:, i, :-1] + enters[:, i, None] * enters - leaves[:, i, None] * leaves
+                upto = np.pad(y.cumsum(1), ((0, 0), (1, 0)))
+                s = np.stack([upto[:, n - i] - upto[:, lags - i] for i in range(lags + 1)], 1)
+                gram = raw * m - s[:, :, None] * s[:, None]
+                b = np.linalg.solve(gram[:, 1:, 1:] + ridge * m * np.eye(lags), gram[:, 1:, :1])[..., 0]
+                a = (s[:, 0] - (b * s[:, 1:]).sum(1)) / m
+                yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in keys), pa.array(a), pa.array(b.tolist(), pa.list_(pa.float64()))], names=[*keys, "a", "b"])
+
+    return past.mapInArrow(solve, ", ".join(f"{k} {kinds[k]}" for k in keys) + ", a double, b array<double>")
+
+
 def fit_dense_ar(cells: DataFrame, pairs: DataFrame, keys: tuple[str, ...], lags: int, n: int, ridge: float = 1e-3) -> DataFrame:
     """keys, a, b: the same fit with every series written out, empty ones included: pairs times ticks times lags squared."""
     ship_package(cells.sparkSession)
@@ -90,7 +128,7 @@ def fit_dense_ar(cells: DataFrame, pairs: DataFrame, keys: tuple[str, ...], lags
 
 
 def forecast_sparse_ar(cells: DataFrame, coefs: DataFrame, keys: tuple[str, ...], n: int, horizon: int) -> DataFrame:
-    """keys, tick, xhat: free-running, from each series' last ticks."""
+    """keys, tick, xhat: free-running, from each series' last ticks; clipped to 0 and three times the training maximum, as topic forecasts are."""
     ship_package(cells.sparkSession)
     lags = cells.where(F.col("tick") < n).groupBy(*keys).agg(F.collect_list(F.struct("tick", "x")).alias("past"))
     rows = coefs.join(lags, list(keys))
@@ -100,13 +138,14 @@ def forecast_sparse_ar(cells: DataFrame, coefs: DataFrame, keys: tuple[str, ...]
         for batch in batches:
             a, b = np.array(batch.column("a").to_pylist()), np.array(batch.column("b").to_pylist())
             w = b.shape[1]
-            y = np.zeros((batch.num_rows, w + horizon))
+            y, cap = np.zeros((batch.num_rows, w + horizon)), np.zeros(batch.num_rows)
             for r, past in enumerate(batch.column("past").to_pylist()):
                 for p in past:
+                    cap[r] = max(cap[r], 3 * p["x"])
                     if p["tick"] >= n - w:
                         y[r, p["tick"] - (n - w)] = p["x"]
             for t in range(w, w + horizon):
-                y[:, t] = np.clip(a + (y[:, t - w : t][:, ::-1] * b).sum(1), 0, 1e6)
+                y[:, t] = np.clip(a + (y[:, t - w : t][:, ::-1] * b).sum(1), 0, cap)
             at = pa.array(np.repeat(np.arange(batch.num_rows), horizon))
             yield pa.RecordBatch.from_arrays([*(batch.column(k).take(at) for k in keys), pa.array(np.tile(np.arange(n, n + horizon), batch.num_rows)), pa.array(y[:, w:].ravel())], names=[*keys, "tick", "xhat"])
 

@@ -32,7 +32,7 @@ SELECT {keys}, count(*) AS m, sum(x1) AS s1, sum(y) AS sy, sum(x1 * x1) AS s11,
 
 @query("b_ar1_pair", with_(PL, TR, ar_sql("object, actor", 1, "(SELECT * FROM tr WHERE object < 12)"), then=_AR1.format(keys="object, actor")))
 def _(spark, d):
-    """Objects below 12 keep the oracle's dense grid small; the method reads only cells that occur."""
+    """Objects below 12 only, to keep the oracle's dense grid small; b_ar1_pair_all has every pair."""
     cells = _train(spark, d, ["object", "actor"]).where("object < 12")
     return bl.fit_sparse_ar(cells, ("object", "actor"), 1, N_TRAIN).select("object", "actor", F.round("a", 6).alias("a"), F.round(F.get("b", F.lit(0)), 6).alias("b1"))
 
@@ -46,7 +46,7 @@ SELECT {keys}, count(*) AS m, sum(x1) AS s1, sum(x2) AS s2, sum(y) AS sy, sum(x1
 @query("b_ar2_pair", with_(PL, "tr AS (SELECT object, actor, floor(tick / 4)::BIGINT AS tick, count(*) AS x FROM planted WHERE object < 6 AND tick < 168 GROUP BY ALL)",
     ar_sql("object, actor", 2, "tr").replace("range(168)", "range(42)"), then=_AR2.format(keys="object, actor").replace("b1 * s1 - b2 * s2) / m, 6) AS a", "coalesce(b1, 0) * s1 - coalesce(b2, 0) * s2) / m, 6) AS a").replace("(c1y * c22", "(c1y * c22") + " WHERE c11 * c22 - c12 * c12 > 1e-6"))
 def _(spark, d):
-    """On eight-hour ticks, for pairs whose two lags are not collinear (those have no unique solution)."""
+    """Objects below 6 on eight-hour ticks, for pairs whose two lags are not collinear, as in the oracle; b_ar2_pair_all has every pair and tick."""
     cells = tensor.event_tensor(planted(spark, d).where("object < 6 AND tick < 168").withColumn("tick", F.expr("tick div 4")), ["object", "actor", "tick"])
     s = bl.sparse_lag_sums(cells, ("object", "actor"), 2, 42)
     det = "(q1 - s1 * s1 / m) * (q2 - s2 * s2 / m) - (c2_1 - s1 * s2 / m) * (c2_1 - s1 * s2 / m)"
@@ -55,6 +55,19 @@ def _(spark, d):
     return fit.select("object", "actor", F.round("a", 6).alias("a"), *(F.round(F.get("b", F.lit(i)), 6).alias(f"b{i + 1}") for i in range(2)))
 
 
+@query("b_ar1_pair_all")
+def _(spark, d):
+    fit = bl.fit_sparse_ar(_train(spark, d, ["object", "actor"]), ("object", "actor"), 1, N_TRAIN)
+    return fit.select("object", "actor", F.round("a", 6).alias("a"), F.round(F.get("b", F.lit(0)), 6).alias("b1"))
+
+
+@query("b_ar2_pair_all")
+def _(spark, d):
+    """Every pair that occurs in training, at every tick; collinear lags get the solution of the least norm."""
+    fit = bl.fit_sparse_ar(_train(spark, d, ["object", "actor"]), ("object", "actor"), 2, N_TRAIN)
+    return fit.select("object", "actor", F.round("a", 6).alias("a"), *(F.round(F.get("b", F.lit(i)), 6).alias(f"b{i + 1}") for i in range(2)))
+
+
 @query("b_ar2_user", with_(PL, TR, ar_sql("actor", 2, "tr"), then=_AR2.format(keys="actor")))
 def _(spark, d):
     fit = bl.fit_sparse_ar(_train(spark, d, ["actor"]), ("actor",), 2, N_TRAIN)
@@ -71,7 +84,7 @@ def _(spark, d):
 def _(spark, d):
     """Forty coefficients for every pair that occurs in training, then totals by actor of the free-running forecasts."""
     cells = _train(spark, d, ["object", "actor"])
-    coefs = bl.fit_sparse_ar(cells, ("object", "actor"), 8, N_TRAIN, 4, 1e-3)
+    coefs = bl.fit_long_ar(cells, ("object", "actor"), 40, N_TRAIN)
     return bl.forecast_sparse_ar(cells, coefs, ("object", "actor"), N_TRAIN, HORIZON).groupBy("actor").agg(F.sum("xhat").alias("xhat"))
 
 

@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 
 from eventfacets.plans import forecast as fc
 from eventfacets.plans import gibbs, measures, tensor, views
-from eventfacets.plans.baselines import control_mean, control_seasonal, fit_sparse_ar, forecast_sparse_ar, forecast_state_space, tick_shares, track
+from eventfacets.plans.baselines import control_mean, control_seasonal, fit_long_ar, fit_sparse_ar, forecast_sparse_ar, forecast_state_space, tick_shares, track
 from eventfacets.plans.multiscale import windows_geometric
 from eventfacets.registry import query
 from eventfacets.registry.common import CELLS_SQL, HORIZON, PERIOD, PL, Planted, gibbs_sql, model_sql, r6, sized, with_
@@ -288,7 +288,8 @@ def _(spark, d):
     grid = known.crossJoin(F.broadcast(spark.range(N_TRAIN, N_TICKS).withColumnRenamed("id", "tick")))
     estimates = [(name, fc.estimate_marginal("actor", p.objects, p.actors, fc.rescale_horizon(chat), p.gain)) for name, chat in _forecasts(p)]
     estimates += [
-        ("autoregression", forecast_sparse_ar(train, fit_sparse_ar(train, ("actor",), 12, N_TRAIN, 8, 1e-3), ("actor",), N_TRAIN, HORIZON)),
+        ("autoregression", forecast_sparse_ar(train, fit_long_ar(train, ("actor",), 40, N_TRAIN), ("actor",), N_TRAIN, HORIZON)),
+        ("autoregression, 12 lags", forecast_sparse_ar(train, fit_sparse_ar(train, ("actor",), 12, N_TRAIN, 8, 1e-3), ("actor",), N_TRAIN, HORIZON)),
         ("state space", forecast_state_space(users, "actor", N_TRAIN, HORIZON, 5)),
         ("mean by actor", grid.join(control_mean(users, ("actor",), N_TRAIN), "actor")),
         ("last week by actor", control_seasonal(users, ("actor",), N_TRAIN, HORIZON, PERIOD)),

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from eventfacets.functions.columns import pick
 from eventfacets.plans import baselines, forecast, gibbs, measures, multiscale, tensor, views
+from eventfacets.registry import QUERIES
 from eventfacets.registry.common import Planted
 from eventfacets.sources.events import planted
 
@@ -207,6 +208,30 @@ def test_sparse_lag_sums_equal_dense(spark):
             assert [dense[k][0], *dense[k][1]] == pytest.approx([got[k][0], *got[k][1]], abs=1e-4)
 
 
+def test_long_ar_equals_dense_for_every_pair(spark, sf_dir):
+    """Forty coefficients of every series, those of one cell included."""
+    rng = np.random.default_rng(4)
+    series = {0: rng.poisson(2.0, 90), 1: rng.poisson(0.1, 90), 2: np.eye(90, dtype=int)[60], 3: np.eye(90, dtype=int)[2]}
+    cells = spark.createDataFrame([(k, t, int(x)) for k, v in series.items() for t, x in enumerate(v) if x], "actor long, tick long, x long")
+    got = {r.actor: (r.a, r.b) for r in baselines.fit_long_ar(cells, ("actor",), 40, 90).collect()}
+    assert set(got) == set(series)
+    for k, v in series.items():
+        v = np.array(v, float)
+        b = forecast.ridge_fit(np.array([v[t - 40 : t][::-1] for t in range(40, 90)]), v[40:], 1e-3)
+        assert len(got[k][1]) == 40 and [got[k][0], *got[k][1]] == pytest.approx([b[-1], *b[:-1]], abs=1e-4)
+
+
+def test_pairwise_queries_skip_no_pair(spark, sf_dir):
+    train = planted(spark, sf_dir).where("tick < 168")
+    pairs = train.select("object", "actor").distinct().count()
+    for name in ("b_ar1_pair_all", "b_ar2_pair_all"):
+        assert QUERIES[name](spark, sf_dir).count() == pairs
+    # A constant series: its lags say nothing, exactly.
+    flat = spark.createDataFrame([(0, t, 3) for t in range(9)], "actor long, tick long, x long")
+    row = baselines.fit_sparse_ar(flat, ("actor",), 2, 9).first()
+    assert (row.a, row.b) == (pytest.approx(3.0), [0.0, 0.0])
+
+
 def test_haar_round_trip(spark):
     s = spark.createDataFrame([(0, t, float(x)) for t, x in enumerate([4, 6, 10, 12, 8, 6, 5, 5])], "id long, tick long, weight double")
     back = {r.pos: r.smooth for r in baselines.haar_inverse(baselines.haar(s, 1)).collect()}
@@ -281,3 +306,10 @@ def test_dictionary_is_dense_and_ordered(spark):
 def test_pick_takes_the_least_topic(spark):
     rows = spark.createDataFrame([(u,) for u in (0.0, 0.24, 0.25, 0.5, 0.999)], "u double").select(pick([F.lit(1.0), F.lit(0.0), F.lit(3.0)], F.col("u")).alias("r"))
     assert [r.r for r in rows.collect()] == [0, 0, 2, 2, 2]
+
+
+def test_pairwise_forecast_stays_in_the_range_of_the_series(spark):
+    """A coefficient above one would grow without end."""
+    cells = spark.createDataFrame([(0, t, t + 1) for t in range(6)], "actor long, tick long, x long")
+    coefs = spark.createDataFrame([(0, 0.0, [2.0])], "actor long, a double, b array<double>")
+    assert [r.xhat for r in baselines.forecast_sparse_ar(cells, coefs, ("actor",), 6, 3).orderBy("tick").collect()] == [12.0, 18.0, 18.0]
