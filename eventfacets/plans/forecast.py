@@ -282,7 +282,9 @@ def top_forecasts(objects: DataFrame, actors: DataFrame, chat: DataFrame, gain:
 
     A cell is a sum over topics, so one of the m best is, in some topic, among the best by object and by actor only in the
     sense of a bound: for each object, actors are ranked by the same topic's order. Candidates are pairs of the best
-    objects and actors of each topic; more are taken until the bound of what is left out is below the m-th estimate.
+    objects and actors of each topic; more are taken until the bound of what is left out is below the m-th estimate. Where
+    long lists don't reach that, all cells are estimated whose object with any actor, and whose actor with any object, could
+    reach the m-th estimate so far; no other cell can be among the best.
     """
     c = chat.where(F.col("tick") == tick)
     size = m
@@ -298,8 +300,13 @@ def top_forecasts(objects: DataFrame, actors: DataFrame, chat: DataFrame, gain:
         edge = lambda d, name: d.groupBy("topic").agg(F.max("w").alias(f"{name}_top"), F.coalesce(F.max(F.when(F.col("rank") == size + 1, F.col("w"))), F.lit(0.0)).alias(f"{name}_next"))
         left = edge(og, "o").join(edge(ac, "a"), "topic").join(c, "topic").agg(F.sum(F.greatest(F.expr("o_top * a_next"), F.expr("o_next * a_top")) * F.col("weight"))).first()[0] or 0.0
         least = best.agg(F.min("xhat"), F.count(F.lit(1))).first()
-        if left == 0 or (least[1] == m and least[0] >= left) or size >= 64 * m:
+        if left == 0 or (least[1] == m and least[0] >= left):
             return best
+        if size >= 64 * m:
+            floor = least[0] * (1 - 1e-9) if least[1] == m else 0.0
+            could = lambda d, other: d.join(F.broadcast(other.groupBy("topic").agg(F.max("w").alias("top"))), "topic").join(F.broadcast(c), "topic").groupBy("id").agg(F.sum(F.col("w") * F.col("top") * F.col("weight")).alias("most")).where(F.col("most") >= floor)
+            pairs = could(og, ac).select(F.col("id").alias("object")).crossJoin(could(ac, og).select(F.col("id").alias("actor"))).withColumn("tick", F.lit(tick).cast("long"))
+            return estimate_counts(pairs, objects, actors, chat, gain, k).orderBy(F.col("xhat").desc(), "object", "actor").limit(m)
         size *= 4
 
 

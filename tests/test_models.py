@@ -232,6 +232,16 @@ def test_pairwise_queries_skip_no_pair(spark, sf_dir):
     assert (row.a, row.b) == (pytest.approx(3.0), [0.0, 0.0])
 
 
+def test_top_cell_outside_every_topics_first_lists(spark):
+    """A hundred objects and actors lead each topic; the best cell is of an object and an actor that lead none."""
+    of = lambda lead: [(i, i // 100, lead) for i in range(200)] + [(i, 1 - i // 100, 0.0) for i in range(200)] + [(200, 0, 0.9), (200, 1, 0.9)]
+    rows = spark.createDataFrame(of(1.0), "id long, topic int, weight double")
+    chat = spark.createDataFrame([(0, 5, 1.0), (1, 5, 1.0)], "topic int, tick long, weight double")
+    gain = spark.range(201).select(F.col("id").alias("object"), F.lit(1.0).alias("g"))
+    got = forecast.top_forecasts(rows, rows, chat, gain, 5, 1, 2).collect()
+    assert [(r.object, r.actor, round(r.xhat, 6)) for r in got] == [(200, 200, 1.62)]
+
+
 def test_haar_round_trip(spark):
     s = spark.createDataFrame([(0, t, float(x)) for t, x in enumerate([4, 6, 10, 12, 8, 6, 5, 5])], "id long, tick long, weight double")
     back = {r.pos: r.smooth for r in baselines.haar_inverse(baselines.haar(s, 1)).collect()}
