@@ -14,10 +14,14 @@ scoring of an item ends as soon as what remains can't lift it to the threshold.
 A retrieved item counts as leaked if its question (all but the last sentence) shares 0.8 of its 5-word shingles with the
 passage, and its answer (the last sentence) 0.8 of its words.
 
+Items of fewer than five words are searched exactly in the same pass: a text leaks one if it has its words in a row. Items in
+scripts that write no spaces are searched as a row of characters too, with all but letters and digits left out, since
+their words are whole clauses.
+
 The items are a stated query set of bounded size, which every task gets: at most MOST_ITEMS, in groups of GROUP items,
 one pass over the documents for each group. No document is shuffled.
 
-Defined cases: null or empty texts leak nothing; items of fewer than five words are not searched; repeated items are each
+Defined cases: null or empty texts leak nothing; items without letters and digits have nothing to leak; repeated items are each
 reported; repeated rows are each judged; null ids are kept; an empty benchmark leaves every document.
 """
 
@@ -26,7 +30,7 @@ from __future__ import annotations
 import math
 import re
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Iterator, Sequence
 from functools import reduce
 
 import numpy as np
@@ -42,6 +46,9 @@ THRESHOLD, QUESTION_SHARE, ANSWER_SHARE = 0.6, 0.8, 0.8
 SHINGLE, LEAST_WORDS, SEGMENT = 5, 5, 64
 GROUP, MOST_ITEMS = 2_000, 200_000
 _WORD = re.compile(r"\w+")
+#: Thai, Lao, Tibetan, Myanmar, Khmer, kana and Han.
+_UNSPACED = re.compile("[\u0e00-\u0fff\u1000-\u109f\u1780-\u17ff\u3040-\u30ff\u31f0-\u31ff\u3400-\u4dbf\u4e00-\u9fff\uf900-\ufaff\uff66-\uff9d\U00020000-\U0003ffff]")
+ANCHOR = 8
 _SENTENCE = re.compile(r"(?<=[.!?])\s+|\n")
 
 
@@ -69,13 +76,44 @@ def question_and_answer(text: str) -> tuple[list[str], list[str]]:
     return words[:cut], words[cut:]
 
 
+class Exact:
+    """Items by number, found where their words, or in unspaced scripts their characters, stand in a row."""
+
+    def __init__(self, items: list[tuple[int, str]]):
+        self.by_word: dict[str, list[tuple[int, list[str]]]] = {}
+        self.by_start: dict[str, list[tuple[int, str]]] = {}
+        for k, text in items:
+            words = words_of(text)
+            if _UNSPACED.search("".join(words)):
+                run = "".join(words)
+                self.by_start.setdefault(run[:ANCHOR], []).append((k, run))
+            else:
+                self.by_word.setdefault(words[0], []).append((k, words))
+        self.sizes = sorted({len(a) for a in self.by_start})
+
+    def found(self, text: str | None) -> set[int]:
+        if not text or not (self.by_word or self.by_start):
+            return set()
+        words, out = words_of(text), set()
+        if self.by_word:
+            for i, w in enumerate(words):
+                out.update(k for k, item in self.by_word.get(w, ()) if words[i : i + len(item)] == item)
+        if self.by_start and _UNSPACED.search(run := "".join(words)):
+            for i in range(len(run)):
+                for size in self.sizes:
+                    out.update(k for k, item in self.by_start.get(run[i : i + size], ()) if k not in out and run.startswith(item, i))
+        return out
+
+
 class Index:
-    """Postings of a group of items, with statistics over all items."""
+    """Postings of a group of items, with statistics over all items of five words and more; shorter ones are searched exactly."""
 
-    def __init__(self, items: list[tuple[object, str]], df: Counter, n: int, mean: float):
+    def __init__(self, items: list[tuple[object, str]], df: Counter, n: int, mean: float, short: Sequence[tuple[object, str]] = ()):
         counts = [(i, t, Counter(words_of(t))) for i, t in items]
         counts.sort(key=lambda x: max(x[2], key=lambda w: (df[w], w)))  # alike items, such as of one language, share blocks
         self.ids, self.parts = [i for i, _, _ in counts], [question_and_answer(t) for _, t, _ in counts]
+        self.exact = Exact([(k, t) for k, (_, t, _) in enumerate(counts) if _UNSPACED.search(t)] + [(len(counts) + k, t) for k, (_, t) in enumerate(short)])
+        self.ids += [i for i, _ in short]
         self.term = {w: k for k, w in enumerate(sorted({w for _, _, c in counts for w in c}))}
         self.postings: list[list[tuple[int, float]]] = [[] for _ in self.term]
         for k, (_, _, c) in enumerate(counts):
@@ -135,7 +173,7 @@ class Index:
 
     def leaks(self, text: str | None, threshold: float = THRESHOLD) -> list[tuple[object, float, float, float]]:
         """item id, score, question and answer overlap of each item that the text leaks (its best passage)."""
-        best: dict[int, tuple[float, float, float]] = {}
+        best: dict[int, tuple[float, float, float]] = {k: (1.0, 1.0, 1.0) for k in self.exact.found(text)}
         for k, score, passage in self.search(text, threshold):
             (question, answer), said = self.parts[k], Counter(passage)
             q = shingle_share(question, passage)
@@ -147,16 +185,19 @@ class Index:
 
 def indexes(benchmark: DataFrame) -> list[Index]:
     """One index for each group of items. The number of items is checked before they are fetched."""
-    items = benchmark.where(F.size(F.split(F.coalesce("text", F.lit("")), r"\W+")) >= LEAST_WORDS).select("item_id", "text")
+    items = benchmark.where("text IS NOT NULL").select("item_id", "text")
     if (n := items.count()) > MOST_ITEMS:
         raise ValueError(f"{n} items; at most {MOST_ITEMS} are searched")
-    rows = [(r.item_id, r.text) for r in items.orderBy("item_id", "text").toLocalIterator() if len(words_of(r.text)) >= LEAST_WORDS]
-    df, total = Counter(), 0
+    rows = [(r.item_id, r.text) for r in items.orderBy("item_id", "text").toLocalIterator() if words_of(r.text)]
+    df, total, n = Counter(), 0, 0
     for _, t in rows:
         words = words_of(t)
-        df.update(set(words))
-        total += len(words)
-    return [Index(rows[a : a + GROUP], df, len(rows), total / len(rows)) for a in range(0, len(rows), GROUP)]
+        if len(words) >= LEAST_WORDS:
+            df.update(set(words))
+            total, n = total + len(words), n + 1
+    long = lambda row: len(words_of(row[1])) >= LEAST_WORDS
+    groups = [rows[a : a + GROUP] for a in range(0, len(rows), GROUP)]
+    return [Index([r for r in g if long(r)], df, n, total / max(n, 1), [r for r in g if not long(r)]) for g in groups]
 
 
 def find_leaks(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD) -> DataFrame:

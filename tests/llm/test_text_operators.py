@@ -432,6 +432,20 @@ def test_decontamination(spark, docs, empty):
     assert decontam.find_leaks(empty, bench).count() == 0
 
 
+def test_items_in_all_scripts_and_short_ones_are_searched(spark):
+    from eventfacets.llm import decontam
+
+    cyrillic = "Сколько будет семь раз по восемь яблок. Ответ пятьдесят шесть."
+    items = [(0, cyrillic), (1, "水的沸点是多少度？一百度。"), (2, "Name the capital"), (3, "ποια είναι"), (4, "?!"), (5, "今日は。晴れ。です。ね。はい。そう。"), (6, " ".join(f"w{i}" for i in range(9)))]
+    rows_ = [(0, f"до этого {cyrillic} и после"), (1, "他问水的沸点是多少度，一百度吧"), (2, "please name the capital, now"), (3, "name a capital; the capital name"), (4, "Και ΠΟΙΑ ΕΊΝΑΙ αυτή"), (5, "?! nothing"), (6, "また今日は晴れですねはいそうか"), (7, "水的沸点"), (8, None)]
+    df, bench = spark.createDataFrame(rows_, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")
+    want = {(0, 0), (1, 1), (2, 2), (4, 3), (6, 5)}
+    assert {(r.doc_id, r.item_id) for r in decontam.find_leaks(df, bench).collect()} == want
+    assert {r.doc_id for r in decontam.clean_documents(df, bench).collect()} == {3, 5, 7, 8}
+    short = bench.where("item_id = 2")  # no longer item beside it
+    assert [r.doc_id for r in decontam.find_leaks(df, short).collect()] == [2]
+
+
 def test_block_max_search_equals_full_scan():
     """The pruned search returns all items at or above the threshold, with BM25's scores."""
     from eventfacets.llm import decontam
