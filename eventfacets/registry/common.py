@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from eventfacets.functions.rng import uniform_sql
 from eventfacets.plans.forecast import rescale_horizon, seasonal_profile
-from eventfacets.plans.gibbs import FacetConfig, estimate
+from eventfacets.plans.gibbs import FacetConfig, estimate, fit_facets, match_topics
 from eventfacets.plans.multiscale import dense_grid
 from eventfacets.plans.tensor import event_tensor
 from eventfacets.sources.events import K, N_TICKS, N_TRAIN, planted, planted_sql
@@ -102,7 +102,7 @@ class Planted:
     def __init__(self, spark: SparkSession, sf_dir: str, n: int = N_TRAIN):
         self.all = planted(spark, sf_dir)
         self.cfg = FacetConfig(**{**sized(self.all).__dict__, "n_ticks": n})
-        self.state = self.all.where(F.col("tick") < n) if n < N_TICKS else self.all
+        self.state = self.labelled(self.all.where(F.col("tick") < n) if n < N_TICKS else self.all)
         self.objects, self.actors = estimate(self.state, "object", self.cfg), estimate(self.state, "actor", self.cfg)
         times = estimate(self.state, "tick", self.cfg).select("topic", F.col("id").alias("tick"), "weight")
         totals = {r["z"]: r["count"] for r in self.state.groupBy("z").count().collect()}
@@ -111,6 +111,9 @@ class Planted:
         self.times = grid.withColumn("weight", F.when(F.col("weight") < 0, fill).otherwise(F.col("weight")))
         self.gain = self.state.groupBy("object").agg((HORIZON * (F.count(F.lit(1)) / float(n))).alias("g"))
 
+    def labelled(self, events: DataFrame) -> DataFrame:
+        return events
+
     @property
     def chat(self) -> DataFrame:
         return rescale_horizon(seasonal_profile(self.times, PERIOD, N_TRAIN, HORIZON))
@@ -124,3 +127,16 @@ class Planted:
         """Test cells of known objects and actors."""
         known = lambda m, d: d.select(F.col("id").alias(m)).distinct()
         return self.cells.where(F.col("tick") >= N_TRAIN).join(known("object", self.objects), "object", "left_semi").join(known("actor", self.actors), "actor", "left_semi")
+
+
+class Inferred(Planted):
+    """The same model and forecast from labels that the sampler finds in the training events; of several restarts the best likelihood is kept.
+
+    True labels only give the found topics their names, by matching objects, so that measures by topic can be compared.
+    """
+
+    def labelled(self, events: DataFrame) -> DataFrame:
+        model = fit_facets(events.select("event_id", "object", "actor", "tick"), self.cfg, sweeps=20, restarts=3)
+        names = match_topics(estimate(events, "object", self.cfg), model.objects(), K)
+        named = F.element_at(F.create_map(*(F.lit(v) for pair in names.items() for v in pair)), F.col("z"))
+        return model.state.withColumn("z", named.cast("int"))

@@ -9,7 +9,7 @@ from eventfacets.plans import gibbs, measures, tensor, views
 from eventfacets.plans.baselines import control_mean, control_seasonal, fit_long_ar, fit_sparse_ar, forecast_sparse_ar, forecast_state_space, tick_shares, track
 from eventfacets.plans.multiscale import windows_geometric
 from eventfacets.registry import query
-from eventfacets.registry.common import CELLS_SQL, HORIZON, PERIOD, PL, Planted, gibbs_sql, model_sql, r6, sized, with_
+from eventfacets.registry.common import CELLS_SQL, HORIZON, PERIOD, PL, Inferred, Planted, gibbs_sql, model_sql, r6, sized, with_
 from eventfacets.registry.forecast import EST_SQL, FULL, MASS
 from eventfacets.registry.methods import EV3, outlier_sql
 from eventfacets.sources.events import K, N_TICKS, N_TRAIN, VIEWING_SQL, clicks, clicks_sql, planted, viewing
@@ -241,7 +241,8 @@ def _(spark, d):
     return rows.where((F.col("tick") >= N_TRAIN + 72) & (F.col("tick") < N_TRAIN + 84)).groupBy(*MODES).agg(F.count(F.lit(1)).alias("x"))
 
 
-# Comparisons of fitted methods; what comes out is reported, whoever wins.
+# Comparisons of fitted methods; what comes out is reported, whoever wins. Topic methods infer their labels from the training
+# events, as the other methods must; the forms named "known" start from the true labels and are controls.
 
 
 def _forecasts(p):
@@ -254,10 +255,8 @@ def _forecasts(p):
     yield "seasonal", fc.seasonal_profile(y, PERIOD, N_TRAIN, HORIZON)
 
 
-@query("w_major_forecast")
-def _(spark, d):
+def _major_forecast(p):
     """RMSE of the two major topics' activity over the test weeks, and whether a forecast went flat."""
-    p = Planted(spark, d)
     major = views.major_topics(p.state, 2).select("topic")
     out = None
     for name, chat in _forecasts(p):
@@ -267,9 +266,7 @@ def _(spark, d):
     return out
 
 
-@query("w_perplexity_compare")
-def _(spark, d):
-    p = Planted(spark, d)
+def _perplexity_compare(p):
     out = None
     for name, chat in _forecasts(p):
         chat = fc.rescale_horizon(chat.withColumn("weight", F.greatest("weight", F.lit(1e-6))))
@@ -278,10 +275,9 @@ def _(spark, d):
     return out
 
 
-@query("w_rmse_compare")
-def _(spark, d):
+def _rmse_compare(p):
     """RMSE over actor by tick of the test weeks: topic forecasts, autoregression and state space by actor, and controls."""
-    p = Planted(spark, d)
+    spark = p.state.sparkSession
     known = p.actors.select(F.col("id").alias("actor")).distinct()
     users = tensor.marginal(p.cells, ["actor", "tick"]).join(known, "actor", "left_semi")
     train, test = tensor.split(users, N_TRAIN)
@@ -300,3 +296,29 @@ def _(spark, d):
         rows = rows.agg(F.sqrt(F.avg((F.col("h") - F.col("x")) * (F.col("h") - F.col("x")))).alias("rmse")).select(F.lit(name).alias("method"), *r6("rmse"))
         out = rows if out is None else out.unionByName(rows)
     return out
+
+
+def _rmse_individual(p):
+    """RMSE over object by actor by tick of the test weeks, every cell of known objects and actors: topic forecasts, autoregression and state space by pair, and nothing at all."""
+    keys, test = ["object", "actor"], p.test
+    train = p.cells.where(F.col("tick") < N_TRAIN)
+    cells = p.objects.select("id").distinct().count() * p.actors.select("id").distinct().count() * HORIZON
+    out = None
+    for name, chat in _forecasts(p):
+        chat = fc.rescale_horizon(chat)
+        est = fc.estimate_counts(test.drop("x"), p.objects, p.actors, chat, p.gain, K)
+        rows = measures.rmse_individual(test, est, p.objects, p.actors, chat, p.gain, K).agg(F.sqrt(F.sum("sse") / cells).alias("rmse")).select(F.lit(name).alias("method"), *r6("rmse"))
+        out = rows if out is None else out.unionByName(rows)
+    paired = train.select(F.struct(*keys).alias("pair"), "tick", "x")
+    space = forecast_state_space(paired, "pair", N_TRAIN, HORIZON, 5).select("pair.object", "pair.actor", "tick", "xhat")
+    pairs = [("autoregression", forecast_sparse_ar(train, fit_long_ar(train, keys, 40, N_TRAIN), keys, N_TRAIN, HORIZON)), ("state space", space), ("nothing", space.limit(0))]
+    for name, est in pairs:  # pairs that never occurred in training forecast 0
+        off = F.coalesce("xhat", F.lit(0.0)) - F.coalesce("x", F.lit(0))
+        rows = est.join(test, [*keys, "tick"], "full").agg(F.sqrt(F.sum(off * off) / cells).alias("rmse")).select(F.lit(name).alias("method"), *r6("rmse"))
+        out = out.unionByName(rows)
+    return out
+
+
+for _name, _compare in (("w_major_forecast", _major_forecast), ("w_perplexity_compare", _perplexity_compare), ("w_rmse_compare", _rmse_compare), ("w_rmse_individual", _rmse_individual)):
+    query(_name)(lambda spark, d, compare=_compare: compare(Inferred(spark, d)))
+    query(f"{_name}_known")(lambda spark, d, compare=_compare: compare(Planted(spark, d)))

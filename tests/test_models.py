@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from eventfacets.functions.columns import pick
 from eventfacets.plans import baselines, forecast, gibbs, measures, multiscale, tensor, views
 from eventfacets.registry import QUERIES
-from eventfacets.registry.common import Planted
+from eventfacets.registry.common import Inferred, Planted
 from eventfacets.sources.events import planted
 
 MODES = ["object", "actor", "tick"]
@@ -242,6 +242,30 @@ def test_top_cell_outside_every_topics_first_lists(spark):
     assert [(r.object, r.actor, round(r.xhat, 6)) for r in got] == [(200, 200, 1.62)]
 
 
+def test_comparisons_infer_their_topics(spark, sf_dir, monkeypatch):
+    """Labels come from the sampler, on training events alone; known labels are a control of another name."""
+    from eventfacets.registry import measures as registered
+
+    p = Inferred(spark, sf_dir)
+    both = p.state.join(p.all.select("event_id", F.col("z").alias("truth")), "event_id")
+    assert both.count() == p.all.where("tick < 168").count() and both.where("z != truth").count() > 0
+    assert p.state.agg(F.max("tick")).first()[0] < 168
+    used = []
+    for kind in ("Inferred", "Planted"):
+        monkeypatch.setattr(registered, kind, lambda *_, kind=kind: used.append(kind) or Planted(spark, sf_dir))
+    for name in ("w_rmse_compare", "w_perplexity_compare", "w_major_forecast", "w_rmse_individual"):
+        QUERIES[name](spark, sf_dir), QUERIES[f"{name}_known"](spark, sf_dir)
+    assert used == ["Inferred", "Planted"] * 4
+
+
+def test_individual_errors_equal_the_dense_sum(spark, sf_dir):
+    p = Planted(spark, sf_dir)
+    got = {r.method: r.rmse for r in QUERIES["w_rmse_individual_known"](spark, sf_dir).collect()}
+    x = p.test.agg(F.sum(F.col("x") * F.col("x"))).first()[0]
+    size = p.state.select("object").distinct().count() * p.state.select("actor").distinct().count() * 192
+    assert got["nothing"] == pytest.approx(math.sqrt(x / size), abs=1e-6) and {"multi-scale", "tracker", "autoregression", "state space"} < set(got)
+
+
 def test_haar_round_trip(spark):
     s = spark.createDataFrame([(0, t, float(x)) for t, x in enumerate([4, 6, 10, 12, 8, 6, 5, 5])], "id long, tick long, weight double")
     back = {r.pos: r.smooth for r in baselines.haar_inverse(baselines.haar(s, 1)).collect()}
