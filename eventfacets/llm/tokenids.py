@@ -2,9 +2,9 @@
 
 Documents are dealt by ranges of doc_id and sorted, encoded with the tokenizer's library, and given an end id. A task cuts
 its documents into shards of about a million ids. In each shard frequent pairs of neighbouring symbols are replaced by a
-new symbol, again and again: a round counts all pairs, picks the most frequent ones that can't overlap (no symbol is right
-in one and left in another), and replaces every occurrence. Rounds end when no pair is
-frequent enough to pay for its rule, or when a round shortened the sequence by less than 2%.
+new symbol, again and again: a round counts pairs, picks the most frequent ones that can't overlap (no symbol is right
+in one and left in another; a pair of equal symbols is replaced from the left of each run), and replaces every occurrence.
+Rounds end when no pair occurs often enough to pay for its rule.
 A shard stores its rules, the number of ids that each rule expands to, and the sequence that is left; sums of expansion
 lengths lead straight to the symbols that cover a document, so one document is decoded without the rest of its shard.
 
@@ -12,15 +12,19 @@ A shard is a binary cell of a Parquet file, so writing it is atomic by task, on
 shard starts among all ids follows from the shards' totals, by prefix sums in two levels.
 
 The library encodes each piece of text only once for each worker: pieces are the library's own pre-tokens, found by array
-operations over many texts at once, and their ids are kept in a bounded table.
+operations over many texts at once, the library's model encodes them, and their ids are kept in a bounded table. A task holds one shard's ids and the arrays
+for PART characters, however long its texts or large its partition.
 
-Defined cases: null or empty text has only the end id; equal doc_ids are ordered by their texts' hash; null ids come
-first; an empty table gives no rows; strings of added tokens count as the library's default has them.
+Defined cases: null or empty text has only the end id; equal doc_ids are ordered by their texts' hash, repeated rows repeat;
+null ids come first; an empty table gives no rows; strings of added tokens count as the library's default has them; very
+long texts are encoded in parts that end where a piece ends, and a shard then holds one document or more of any length;
+columns other than doc_id and text are ignored, whatever their names.
 """
 
 from __future__ import annotations
 
 import json
+import os
 import re
 import struct
 import zlib
@@ -29,6 +33,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import regex
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -36,12 +41,13 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from eventfacets.llm.common import row_key, shared_path, table
-from eventfacets.llm.tokencount import public_path
+from eventfacets.llm.tokencount import byte_letters, public_path
 
 END_ID = 2
 SHARD_IDS = 1 << 20
-MOST_PIECES, TABLE_BITS = 1_000_000, 21
-SPACE = "\u0120"  # how byte-level vocabularies write a space
+#: Characters encoded at a time, and pieces that a worker remembers (some 50 bytes each).
+PART, MOST_PIECES, TABLE_BITS = 1 << 18, 1 << 19, 20
+_CUT = re.compile(r"\S \S")
 MAGIC = b"RPG1"
 _MULTIPLIER = 0x9E3779B97F4A7C15
 LETTER, DIGIT, OTHER, SPACE_CLASS, WHITE, MARK = range(6)
@@ -126,64 +132,98 @@ class HashTable:
 
 
 class PieceTable:
-    """Ids of pieces, each encoded once by the library. Pieces are known by a 64-bit hash of their code points."""
+    """Ids of pieces, each encoded once by the library. Pieces are known by a 64-bit hash of their code points.
+
+    Texts go through in parts of PART characters. At MOST_PIECES the table keeps only pieces that were met again since the last
+    time, so that neither long texts nor a large vocabulary make it grow.
+    """
 
     def __init__(self, path: str):
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # a task has one core
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
         with open(path, encoding="utf-8") as f:
             added = [t["content"] for t in json.load(f).get("added_tokens", [])]
         self.added = re.compile("|".join(map(re.escape, added))) if added else None
-        vocabulary = self.library.get_vocab()
-        self.spaced = np.zeros(max(vocabulary.values()) + 1, bool)  # tokens that begin with a space, so begin a piece
-        self.spaced[[i for t, i in vocabulary.items() if t[0] == SPACE]] = True
-        self.up = np.ones(1, np.uint64)
-        self._reset()
-
-    def _reset(self) -> None:
+        self.model, self.letters = self.library.model, dict(enumerate(byte_letters()))
+        self.up = self.down = np.ones(1, np.uint64)
         self.index = HashTable(TABLE_BITS)
         self.flat, self.n_flat = np.array([END_ID] * 1024, np.uint32), 1
-        self.at, self.size, self.n = np.zeros(1024, np.int64), np.ones(1024, np.int64), 1  # piece 0 is the end of a text
+        self.at, self.size, self.n = np.zeros(1024, np.int32), np.ones(1024, np.int32), 1  # piece 0 is the end of a text
+        self.key, self.again = np.zeros(1024, np.uint64), np.ones(1024, bool)
+
+    def _keep_known(self) -> None:
+        """Drops the pieces that were not met again; of a table that is full of such as were, all."""
+        keep = np.flatnonzero(self.again[: self.n])
+        if 2 * len(keep) > MOST_PIECES:
+            keep = keep[:1]
+        size, n = self.size[keep], len(keep)
+        to = np.cumsum(size, dtype=np.int64)
+        self.flat = self.flat[np.repeat(self.at[keep] - (to - size), size) + np.arange(to[-1])]
+        self.at, self.size, self.key, self.again = (to - size).astype(np.int32), size, self.key[keep], np.zeros(n, bool)
+        self.again[0] = True
+        self.n_flat, self.n, self.index = int(to[-1]), n, HashTable(TABLE_BITS)
+        self.index.add(self.key[1:], np.arange(1, n, dtype=np.int32))
 
     def _put(self, keys: list[int], ids: np.ndarray, sizes: np.ndarray) -> None:
         """Adds pieces whose ids stand end to end."""
-        self.index.add(np.array(keys, np.uint64), np.arange(self.n, self.n + len(keys), dtype=np.int32))
-        for name, n, more in (("flat", self.n_flat, ids), ("at", self.n, self.n_flat + np.cumsum(sizes) - sizes), ("size", self.n, sizes)):
+        keys = np.array(keys, np.uint64)
+        self.index.add(keys, np.arange(self.n, self.n + len(keys), dtype=np.int32))
+        at = self.n_flat + np.cumsum(sizes) - sizes
+        for name, n, more in (("flat", self.n_flat, ids), ("at", self.n, at), ("size", self.n, sizes), ("key", self.n, keys), ("again", self.n, np.zeros(len(keys), bool))):
             have = getattr(self, name)
             if n + len(more) > len(have):
-                have = np.concatenate([have[:n], np.zeros(n + 2 * len(more), have.dtype)])
+                have = np.concatenate([have[:n], np.zeros(n // 2 + 2 * len(more), have.dtype)])
                 setattr(self, name, have)
             have[n : n + len(more)] = more
         self.n += len(keys)
         self.n_flat += len(ids)
 
     def _learn(self, new: dict[int, str]) -> None:
-        """Pieces of a space and letters go in one text, in which the library finds the same pieces again; the rest one by one."""
-        plain = {h: p for h, p in new.items() if p[0] == " " and p[1:].isalpha()}
-        if plain:
-            ids = np.array(self.library.encode_batch_fast(["".join(plain.values())], add_special_tokens=False)[0].ids, np.uint32)
-            cuts = np.append(np.flatnonzero(self.spaced[ids]), len(ids))
-            if len(cuts) == len(plain) + 1:
-                self._put(list(plain), ids, np.diff(cuts))
-            else:
-                plain = {}
-        if rest := {h: p for h, p in new.items() if h not in plain}:
-            found = [e.ids for e in self.library.encode_batch_fast(list(rest.values()), add_special_tokens=False)]
-            self._put(list(rest), np.array([i for ids in found for i in ids], np.uint32), np.array([len(ids) for ids in found], np.int64))
+        """Pieces go straight to the library's model, in the letters that stand for their bytes."""
+        tokens = [self.model.tokenize(p.encode("utf-8", "surrogatepass").decode("latin-1").translate(self.letters)) for p in new.values()]
+        sizes = np.fromiter(map(len, tokens), np.int32, len(tokens))
+        self._put(list(new), np.fromiter((t.id for found in tokens for t in found), np.uint32, int(sizes.sum())), sizes)
 
     def encode(self, texts: list[str | None]) -> list[np.ndarray]:
         """The ids of each text, with the end id."""
-        texts = [t or "" for t in texts]
-        odd = {i: np.array([*self.library.encode(t, add_special_tokens=False).ids, END_ID], np.uint32) for i, t in enumerate(texts) if self.added and self.added.search(t)}
-        texts = ["" if i in odd else t for i, t in enumerate(texts)]
+        out: list[list[np.ndarray]] = [[] for _ in texts]
+        some: list[tuple[int, str]] = []
+        size = 0
+
+        def flush() -> None:
+            nonlocal size
+            for (i, _), ids in zip(some, self._encode([t for _, t in some])):
+                out[i].append(ids)
+            some.clear()
+            size = 0
+
+        for i, t in enumerate(texts):
+            if t and self.added and self.added.search(t):
+                out[i].append(np.array(self.library.encode_batch_fast([t], add_special_tokens=False)[0].ids, np.uint32))
+                t = ""
+            for part in parts(t or ""):
+                if size + len(part) > PART:
+                    flush()
+                some.append((i, part))
+                size += len(part) + 1
+        flush()
+        end = np.array([END_ID], np.uint32)
+        return [np.concatenate([*found, end]) for found in out]
+
+    def _encode(self, texts: list[str]) -> list[np.ndarray]:
+        """The ids of each text."""
+        if not texts:
+            return []
         whole = "\0".join(texts) + "\0"
         codes = np.frombuffer(whole.encode("utf-32-le", "surrogatepass"), np.uint32)
         ends = np.cumsum(np.fromiter(map(len, texts), np.int64, len(texts)) + 1) - 1
         if len(self.up) <= len(codes):
-            full = np.full(2 * len(codes), _MULTIPLIER, np.uint64)
+            full = np.full(max(PART + 4096, len(codes)), _MULTIPLIER, np.uint64)
             self.up = np.concatenate([np.ones(1, np.uint64), np.cumprod(full, dtype=np.uint64)])
-            self.down = np.concatenate([np.ones(1, np.uint64), np.cumprod(np.full_like(full, pow(_MULTIPLIER, -1, 1 << 64)), dtype=np.uint64)])
+            full[:] = pow(_MULTIPLIER, -1, 1 << 64)
+            self.down = np.concatenate([np.ones(1, np.uint64), np.cumprod(full, dtype=np.uint64)])
         begin = np.flatnonzero(piece_starts(codes, ends))
         stop = np.append(begin[1:], len(codes))
         sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum((codes + np.uint64(1)) * self.down[: len(codes)], dtype=np.uint64)])
@@ -191,23 +231,40 @@ class PieceTable:
         h = (h ^ (h >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9) ^ (stop - begin).astype(np.uint64)
         last = np.searchsorted(begin, ends)  # the marks
         h[h == 0] = 1
-        if self.index.n > MOST_PIECES:
-            self._reset()
+        if self.n > MOST_PIECES:
+            self._keep_known()
         which = self.index.find(h)
         which[last] = 0
         missing = np.flatnonzero(which < 0)
+        self.again[which[which > 0]] = True
         if len(missing):
             new, at = np.unique(h[missing], return_index=True)
             first = missing[at]
             self._learn({k: whole[a:b] for k, a, b in zip(new.tolist(), begin[first].tolist(), stop[first].tolist())})
             which[missing] = self.index.find(h[missing])
         size = self.size[which]
-        to = np.cumsum(size)
-        ids = self.flat[np.repeat(self.at[which] - (to - size), size) + np.arange(to[-1] if len(to) else 0)]
-        out = np.split(ids, to[last][:-1])
-        for i, found in odd.items():
-            out[i] = found
-        return out
+        size[last] = 0
+        to = np.cumsum(size, dtype=np.int64)
+        ids = self.flat[np.repeat(self.at[which] - (to - size), size) + np.arange(to[-1])]
+        return np.split(ids, to[last][:-1])
+
+
+def parts(text: str) -> Iterator[str]:
+    """A text in parts of at most PART characters, cut before a space between two characters that are not white, where a piece
+    always begins; a stretch without such a place stays whole."""
+    at = 0
+    while len(text) - at > PART:
+        cut = -1
+        for m in _CUT.finditer(text, at + PART // 2, at + PART):
+            cut = m.start() + 1
+            break
+        if cut < 0 and (m := _CUT.search(text, at + PART)):
+            cut = m.start() + 1
+        if cut < 0:
+            break
+        yield text[at:cut]
+        at = cut
+    yield text[at:]
 
 
 @lru_cache(maxsize=1)
@@ -218,58 +275,101 @@ def piece_ids(path: str) -> PieceTable:
 # -- the grammar -------------------------------------------------------------------------------------------------------
 
 
-BUCKETS = 20
+#: Pairs are counted by so many bits of a hash; up to SORTED places are sorted and counted exactly.
+BUCKETS, SORTED = 20, 1 << 18
+#: A pair is worth a rule from so many occurrences on: a rule costs 12 bytes, and each occurrence saves a symbol of 3.
+LEAST = 8
+MOST_RULES = 4096
 
 
-def _bucket(left: np.ndarray, right: np.ndarray) -> np.ndarray:
-    return (left * np.uint32(0x9E3779B1) ^ right * np.uint32(0x85EBCA77)) >> np.uint32(32 - BUCKETS)
+def _bucket(left: np.ndarray, right: np.ndarray, turn: int, bits: int) -> np.ndarray:
+    """Another hash in each round, so that no pair is hidden by the same other one twice."""
+    odd = np.uint32((0x9E3779B1 + 0x7F4A7C16 * turn) & 0xFFFFFFFF | 1)
+    return (left * odd ^ right * np.uint32(0x85EBCA77)) * np.uint32(0xC2B2AE3D) >> np.uint32(32 - bits)
 
 
-def _frequent(seq: np.ndarray, bucket: np.ndarray, least: int, most: int) -> np.ndarray:
-    """Frequent pairs of neighbours that can't overlap (a symbol is only left or only right), most frequent first.
+def _overlapped(at: np.ndarray, equal: np.ndarray) -> np.ndarray:
+    """Of the indices `equal` of places `at` with equal neighbours, those second, fourth and so on in their run, where a pair overlaps the one before."""
+    run = at[equal]
+    first = np.concatenate([[True], np.diff(run) != 1])
+    return equal[(run - np.maximum.accumulate(np.where(first, run, 0))) % 2 == 1]
 
-    Pairs are counted by hash bucket; the pair of a bucket is the one at one of its places.
-    """
-    counts = np.bincount(bucket, minlength=1 << BUCKETS)
-    heavy = np.flatnonzero(counts >= least)
-    heavy = heavy[np.argsort(-counts[heavy], kind="stable")][: 4 * most]
-    place = np.zeros(1 << BUCKETS, np.int32)
-    place[bucket] = np.arange(len(bucket), dtype=np.int32)
-    at = place[heavy]
+
+def _chosen(left: list[int], right: list[int], bucket: list[int], most: int) -> list[int]:
+    """Of pairs, the most frequent first, those that can be replaced together: no symbol is left in one and right in another,
+    a pair of equal symbols has its symbol to itself, and a bucket has one pair."""
     side: dict[int, int] = {}
+    taken: set[int] = set()
     out = []
-    for k, a, b in zip(at.tolist(), seq[at].tolist(), seq[at + 1].tolist()):
-        if a != b and side.get(a, 0) == 0 and side.get(b, 1) == 1:
-            side[a], side[b] = 0, 1
-            out.append(k)
-            if len(out) == most:
-                break
-    return np.array(out, np.int64)
+    for k, (a, b, h) in enumerate(zip(left, right, bucket)):
+        if h in taken or (a in side if a == b else side.get(a, 0) != 0 or side.get(b, 1) != 1):
+            continue
+        side[a], side[b] = (2, 2) if a == b else (0, 1)
+        taken.add(h)
+        out.append(k)
+        if len(out) == most:
+            break
+    return out
 
 
-def compress(ids: np.ndarray, least_gain: float = 0.02, most: int = 4096) -> tuple[np.ndarray, np.ndarray, int]:
-    """ids -> sequence, rules (n x 2), and the first symbol that stands for a rule."""
+def compress(ids: np.ndarray, least: int = LEAST, most: int = MOST_RULES) -> tuple[np.ndarray, np.ndarray, int]:
+    """ids -> sequence, rules (n x 2), and the first symbol that stands for a rule.
+
+    live marks the places whose pair may be frequent: a pair only ever loses occurrences unless it has a new symbol, so a place
+    is looked at again only while its pair is frequent or beside a replacement.
+    """
     seq, base = ids.astype(np.uint32), int(ids.max(initial=0)) + 1
-    number, gain, rules = base, 1.0, []
-    while gain >= least_gain and len(seq) >= 64:
-        bucket = _bucket(seq[:-1], seq[1:])
-        at = _frequent(seq, bucket, max(8, len(seq) >> 15), most)
-        if not len(at):
+    number, rules, turn = base, [], 0
+    live = np.ones(max(len(seq) - 1, 0), bool)
+    while True:
+        at = np.flatnonzero(live)
+        left, right = seq[at], seq[at + 1]
+        bits = max(10, min(BUCKETS, len(at).bit_length()))
+        bucket = _bucket(left, right, turn, bits)
+        counts = np.bincount(bucket, minlength=1 << bits)
+        equal = np.flatnonzero(left == right)
+        over = _overlapped(at, equal) if len(equal) else equal
+        np.subtract.at(counts, bucket[over], 1)
+        heavy = (counts >= least)[bucket]
+        live[:] = False
+        live[at[heavy]] = True
+        heavy[over] = False
+        pick = np.flatnonzero(heavy)
+        at, left, right, bucket = at[pick], left[pick], right[pick], bucket[pick]
+        if exact := len(at) <= SORTED:
+            pairs, n = np.unique(left.astype(np.uint64) << np.uint64(32) | right, return_counts=True)
+            pairs, n = pairs[n >= least], n[n >= least]
+            a, b = (pairs >> np.uint64(32)).astype(np.uint32), pairs.astype(np.uint32)
+        else:  # the pair of a bucket is the one at one of its places
+            place = np.full(1 << bits, -1, np.int32)
+            place[bucket] = np.arange(len(at), dtype=np.int32)
+            place, n = place[place >= 0], counts[place >= 0]
+            a, b = left[place], right[place]
+        if not len(n):
             break
-        pairs = np.stack([seq[at], seq[at + 1]], 1)
-        rule = np.full(1 << BUCKETS, -1, np.int32)
-        rule[bucket[at]] = np.arange(len(at), dtype=np.int32)
+        order = np.argsort(-n, kind="stable")[: 4 * most]
+        a, b = a[order], b[order]
+        h = _bucket(a, b, turn, bits)
+        order = _chosen(a.tolist(), b.tolist(), h.tolist(), most)
+        a, b, h = a[order], b[order], h[order]
+        rule = np.full(1 << bits, -1, np.int32)
+        rule[h] = np.arange(len(h), dtype=np.int32)
         which = rule[bucket]
-        at = np.flatnonzero(which >= 0)
-        which = which[at]
-        hit = (seq[at] == pairs[which, 0]) & (seq[at + 1] == pairs[which, 1])
-        at, which = at[hit], which[hit]
+        hit = np.flatnonzero(which >= 0)
+        which = which[hit]
+        same = (left[hit] == a[which]) & (right[hit] == b[which])
+        hit, which, pairs = at[hit[same]], which[same], np.stack([a, b], 1)
+        if not exact and not (worth := np.bincount(which, minlength=len(pairs)) >= least).all():
+            same = worth[which]
+            hit, which, pairs = hit[same], (np.cumsum(worth) - 1)[which[same]], pairs[worth]
+        seq[hit] = which.astype(np.uint32) + np.uint32(number)
+        live[hit] = live[np.maximum(hit - 1, 0)] = True
         stay = np.ones(len(seq), bool)
-        stay[at + 1] = False
-        seq[at] = (number + which).astype(np.uint32)
-        seq, gain = seq[stay], len(at) / len(seq)
+        stay[hit + 1] = False
+        live = np.append(live, False)[stay][:-1]
+        seq = seq[stay]
         rules.append(pairs)
-        number += len(pairs)
+        number, turn = number + len(pairs), turn + 1
     return seq, np.concatenate(rules) if rules else np.zeros((0, 2), np.uint32), base
 
 
@@ -366,13 +466,16 @@ def by_ranges(docs: DataFrame, most: int = 1024) -> DataFrame:
     """docs in partitions that are ranges of doc_id, in order.
 
     Spark's own range partitioning reads whole rows to find its bounds. Numeric ids have theirs from quantiles of the id column
-    alone (one number a partition), and a search tree of comparisons names the partition.
+    alone (one number a partition), and a search tree of comparisons names the partition. Ids of other kinds, and more than
+    `most` partitions, go Spark's way; so does an id that fills a range alone, whose rows are then split by their texts' hash.
     """
     n = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    by_spark = docs.repartitionByRange(F.col("doc_id"), row_key(F.col("text")))
     if not isinstance(docs.schema["doc_id"].dataType, T.IntegralType) or not 1 < n <= most:
-        return docs.repartitionByRange(F.col("doc_id"))
-    bounds = docs.agg(F.percentile_approx("doc_id", [k / n for k in range(1, n)], 100 * n)).first()[0]
-    bounds = sorted(set(bounds or []))
+        return by_spark
+    bounds = docs.agg(F.percentile_approx("doc_id", [k / n for k in range(1, n)], 100 * n)).first()[0] or []
+    if len(set(bounds)) < len(bounds):
+        return by_spark
 
     def number(lo: int, hi: int):
         if lo == hi:
@@ -383,6 +486,16 @@ def by_ranges(docs: DataFrame, most: int = 1024) -> DataFrame:
     return docs.repartitionById(n, number(0, len(bounds)))
 
 
+def by_size(batch: pa.RecordBatch, column: str, most: int) -> Iterator[pa.RecordBatch]:
+    """A batch in slices of about so many bytes of a column, of one row at least."""
+    sizes = pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+    upto, at = np.cumsum(sizes + 1), 0
+    while at < len(sizes):
+        to = max(at + 1, int(np.searchsorted(upto, (upto[at - 1] if at else 0) + most)))
+        yield batch.slice(at, to - at)
+        at = to
+
+
 def write_ids(docs: DataFrame, out: str, path: str | None = None) -> None:
     """Writes the shards of docs (doc_id, text) to the folder out."""
     path = path or public_path()
@@ -392,24 +505,18 @@ def write_ids(docs: DataFrame, out: str, path: str | None = None) -> None:
         part, number, ids, docs_ids, size = TaskContext.get().partitionId(), 0, [], [], 0
 
         def shard() -> pa.RecordBatch:
+            of = pa.concat_arrays(docs_ids)
             return pa.RecordBatch.from_arrays(
-                [pa.array([part], pa.int32()), pa.array([number], pa.int32()), pa.array([size], pa.int64()), pa.array([pa.concat_arrays(docs_ids).to_pylist()], pa.list_(docs_ids[0].type)), pa.array([pack(ids)], pa.binary())],
+                [pa.array([part], pa.int32()), pa.array([number], pa.int32()), pa.array([size], pa.int64()), pa.ListArray.from_arrays(pa.array([0, len(of)], pa.int32()), of), pa.array([pack(ids)], pa.binary())],
                 names=["part", "shard", "n_ids", "doc_ids", "body"],
             )
 
         for b in batches:
-            texts = b.column("text").to_pylist()
-            at = 0
-            while at < len(texts):  # a few texts at a time
-                to, chars = at, 0
-                while to < len(texts) and chars < 1 << 20:
-                    chars += len(texts[to] or "")
-                    to += 1
-                found = piece_ids(path).encode(texts[at:to])
+            for part_of in by_size(b, "text", PART):  # a few texts at a time
+                found = piece_ids(path).encode(part_of.column("text").to_pylist())
                 ids += found
-                docs_ids.append(b.column("doc_id").slice(at, to - at))
+                docs_ids.append(part_of.column("doc_id"))
                 size += sum(map(len, found))
-                at = to
                 if size >= SHARD_IDS:
                     yield shard()
                     number, ids, docs_ids, size = number + 1, [], [], 0

@@ -271,6 +271,52 @@ def test_token_ids_of_text_ids(spark):
     assert [r.doc_id for r in got] == [f"d{i:03d}" for i in range(40)] and got[0].n_tokens == 1
 
 
+def test_token_ids_of_one_hot_id_and_of_many_partitions(spark, monkeypatch):
+    from eventfacets.llm import tokenids
+
+    df = spark.createDataFrame([(i if i < 20 else 7, f"text {i} " * (i % 5), i) for i in range(60)], "doc_id long, text string, start long").repartition(3)
+    want = sorted(len(library_ids([f"text {i} " * (i % 5)])[0]) + 1 for i in range(60))
+    plain = tokenids.by_ranges
+    for most in (1024, 1):
+        monkeypatch.setattr(tokenids, "by_ranges", lambda d, most=most: plain(d, most))
+        got = sorted(tokenids.token_ids(df).collect(), key=lambda r: r.start)
+        assert [r.doc_id for r in got] == sorted([*range(20), *[7] * 40]) and sorted(r.n_tokens for r in got) == want
+        assert [r.start for r in got] == [sum(x.n_tokens for x in got[:k]) for k in range(60)]
+
+
+def test_long_texts_go_in_parts(monkeypatch):
+    from eventfacets.llm import tokenids
+
+    rng = random.Random(4)
+    texts = [" ".join(rng.choice(["the", "cat's", "x1", "\n\n", "  ", "é!", "日本"]) for _ in range(n)) for n in (5, 400, 900)] + ["a" * 300, " " * 300, None]
+    monkeypatch.setattr(tokenids, "PART", 64)
+    monkeypatch.setattr(tokenids, "MOST_PIECES", 16)  # the table is cut back again and again
+    assert all("".join(tokenids.parts(t)) == t for t in texts if t)
+    assert max(len(p) for p in tokenids.parts(texts[2])) < 200
+    table = tokenids.PieceTable(tokenids.public_path())
+    for _ in range(2):
+        assert [x.tolist() for x in table.encode(texts)] == [[*x, 2] for x in library_ids(texts)]
+
+
+def test_grammar_goes_on_until_no_pair_is_frequent(monkeypatch):
+    import numpy as np
+
+    from eventfacets.llm import tokenids
+
+    rng = np.random.default_rng(3)
+    ids = np.concatenate([rng.zipf(1.3, 30000) % 500, np.full(1001, 7), np.tile([1, 2, 2, 3], 500)]).astype(np.uint32)
+    for most_sorted in (1 << 18, 64):  # exact counts, and counts by bucket
+        monkeypatch.setattr(tokenids, "SORTED", most_sorted)
+        seq, rules, base = tokenids.compress(ids)
+        left = collections.Counter()
+        k = 0
+        while k + 1 < len(seq):  # occurrences that don't overlap
+            pair = (int(seq[k]), int(seq[k + 1]))
+            left[pair] += 1
+            k += 2 if k + 2 < len(seq) and seq[k] == seq[k + 1] == seq[k + 2] else 1
+        assert max(left.values()) < tokenids.LEAST and len(seq) < len(ids) - 2500
+
+
 def test_grammar_round_trip():
     import numpy as np
 
