@@ -15,8 +15,10 @@ from pyspark.sql import functions as F
 
 from eventfacets.functions.rng import uniform
 from eventfacets.plans.multiscale import scale_up, windows_geometric
+from eventfacets.scratch import settle
 from eventfacets.ship import ship_package
 
+
 def lag_design(c0: DataFrame, lags: int) -> DataFrame:
     """topic, tick, y, x1, x2, ...: rows whose lags all exist."""
     rows = c0.select("topic", "tick", F.col("weight").alias("y"), *(F.lag("weight", i).over(Window.partitionBy("topic").orderBy("tick")).alias(f"x{i}") for i in range(1, lags + 1)))
@@ -313,10 +315,22 @@ def top_forecasts(objects: DataFrame, actors: DataFrame, chat: DataFrame, gain:
 # -- event sets --------------------------------------------------------------------------------------------------------
 
 
-def integer_cdf(counts: DataFrame, by: str, value: str, n: str) -> DataFrame:
-    """by, value, lo, hi: slots of integers from 0, in the order of value."""
-    upto = F.sum(n).over(Window.partitionBy(by).orderBy(value))
-    return counts.where(F.col(n) > 0).withColumn("hi", upto).select(by, value, (F.col("hi") - F.col(n)).alias("lo"), "hi")
+def integer_cdf(counts: DataFrame, by: str, value: str, n: str, blocks: int = 0) -> DataFrame:
+    """by, value, lo, hi: slots of integers from 0, in the order of value.
+
+    With blocks, for many values: values are cut into ranges, summed by range, and each range is numbered from where the ranges
+    before it end, so that no task has all values of a key.
+    """
+    counts = counts.where(F.col(n) > 0).select(by, value, n)
+    before = F.lit(0)
+    part = [by]
+    if blocks:
+        counts = settle(counts.repartitionByRange(blocks, value).withColumn("block", F.spark_partition_id()), "slots")
+        earlier = F.sum(n).over(Window.partitionBy(by).orderBy("block").rowsBetween(Window.unboundedPreceding, -1))
+        offsets = counts.groupBy(by, "block").agg(F.sum(n).alias(n)).select(by, "block", F.coalesce(earlier, F.lit(0)).alias("before"))
+        counts, before, part = counts.join(offsets, [by, "block"]), F.col("before"), [by, "block"]
+    upto = F.sum(n).over(Window.partitionBy(*part).orderBy(value)) + before
+    return counts.withColumn("hi", upto).select(by, value, (F.col("hi") - F.col(n)).alias("lo"), "hi")
 
 
 def draw_from(rows: DataFrame, cdf: DataFrame, by: str, value: str, u: Column, width: int = 256) -> DataFrame:
@@ -327,20 +341,22 @@ def draw_from(rows: DataFrame, cdf: DataFrame, by: str, value: str, u: Column, w
     return drawn.join(buckets, [by, "bucket"]).where("x >= lo AND x < hi").drop("slots", "x", "bucket", "lo", "hi")
 
 
-def generate_events(state: DataFrame, n_train: int, horizon: int, period: int, seed: int, replicate: int = 0) -> DataFrame:
-    """object, entry, z, actor, tick: events of the horizon drawn from counts of labelled training events.
+#: Forecast weights, which sum to one by topic, become whole numbers in these units, so that draws are exact on any engine.
+TICK_UNITS = 1_000_000
+
+
+def generate_events(state: DataFrame, chat: DataFrame, n_train: int, horizon: int, seed: int, replicate: int = 0) -> DataFrame:
+    """object, entry, z, actor, tick: events of the horizon drawn from the counts of labelled training events and a forecast.
 
     Each object has round(horizon * its mean events a tick) entries; topic by the object's counts, actor by the topic's
-    counts, tick by the topic's counts at the same place of the period. Draws are keyed by object and entry.
+    counts, tick by the topic's forecast activity. Draws are keyed by object and entry.
     """
     budget = state.groupBy("object").agg(F.floor(F.count(F.lit(1)) * horizon / n_train + 0.5).cast("long").alias("m")).where("m > 0")
     entries = budget.select("object", F.explode(F.sequence(F.lit(1).cast("long"), F.col("m"))).alias("entry"))
     u = lambda salt: uniform(seed, F.lit(replicate), F.col("object"), F.col("entry"), salt)
     topics = integer_cdf(state.groupBy("object", "z").agg(F.count(F.lit(1)).alias("n")), "object", "z", "n")
-    actors = integer_cdf(state.groupBy("z", "actor").agg(F.count(F.lit(1)).alias("n")), "z", "actor", "n")
-    ahead = state.sparkSession.range(n_train, n_train + horizon).withColumnRenamed("id", "ahead")
-    slot = state.groupBy("z", (F.col("tick") % period).alias("slot")).agg(F.count(F.lit(1)).alias("n"))
-    ticks = integer_cdf(ahead.join(slot, F.col("ahead") % period == F.col("slot")).select("z", F.col("ahead").alias("tick"), "n"), "z", "tick", "n")
+    actors = integer_cdf(state.groupBy("z", "actor").agg(F.count(F.lit(1)).alias("n")), "z", "actor", "n", 64)
+    ticks = integer_cdf(chat.select(F.col("topic").alias("z"), "tick", F.round(F.col("weight") * TICK_UNITS).cast("long").alias("n")), "z", "tick", "n")
     out = draw_from(entries, topics, "object", "z", u("topic"))
     out = draw_from(out, actors, "z", "actor", u("actor"))
-    return draw_from(out, ticks, "z", "tick", u("tick")).select("object", "entry", "z", "actor", "tick")
+    return draw_from(out, ticks, "z", "tick", u("tick"), 1 + TICK_UNITS // 1000).select("object", "entry", "z", "actor", "tick")

@@ -18,9 +18,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from eventfacets.functions.columns import pick
 from eventfacets.functions.rng import uniform
-from eventfacets.scratch import settle
+from eventfacets.scratch import drop, settle
 from eventfacets.ship import ship_package
 
 #: A count table is broadcast up to so many bytes; beyond it is joined by its key.
@@ -82,24 +81,58 @@ def counts_long(state: DataFrame, mode: str) -> DataFrame:
 
 
 def _weights(cfg: FacetConfig, exclude: bool = True) -> list[Column]:
-    """Unnormalised weights of each topic over columns n_<mode> and n_total."""
+    """Unnormalised weights of each topic over columns n_<mode> and n_total. As text, since building k times modes columns one by one takes longer than a small sweep."""
     out = []
     for r in range(cfg.k):
-        own = (F.col("z") == r).cast("long") if exclude else F.lit(0)
-        w = F.get("n_object", F.lit(r)) - own + cfg.alpha
-        total = F.get("n_total", F.lit(r)) - own
+        own = f" - CAST(z = {r} AS BIGINT)" if exclude else ""
+        w = f"(n_object[{r}]{own} + {cfg.alpha!r}D)"
         for m in cfg.modes[1:]:
-            w = w * ((F.get(f"n_{m}", F.lit(r)) - own + cfg.prior(m)) / (total + cfg.prior(m) * cfg.size(m)))
-        out.append(w)
+            w += f" * ((n_{m}[{r}]{own} + {cfg.prior(m)!r}D) / (n_total[{r}]{own} + {cfg.prior(m) * cfg.size(m)!r}D))"
+        out.append(F.expr(w))
     return out
 
 
-def with_counts(state: DataFrame, cfg: FacetConfig) -> DataFrame:
+def _drawn(rows: DataFrame, names: list[str], weights: list[Column], u: Column) -> DataFrame:
+    """rows with z drawn anew: weights and the draw are columns first, then running sums, so that nothing is computed twice."""
+    k = len(weights)
+    rows = rows.select(*names, u.alias("u"), *(w.alias(f"w{r}") for r, w in enumerate(weights)))
+    rows = rows.select(*names, "u", *(F.expr(" + ".join(f"w{q}" for q in range(r + 1))).alias(f"s{r}") for r in range(k)))
+    cases = " ".join(f"WHEN u * s{k - 1} < s{r} THEN {r}" for r in range(k - 1))
+    z = F.expr(f"CAST(CASE {cases} ELSE {k - 1} END AS INT)" if cases else "0")
+    return rows.select(*(z.alias("z") if c == "z" else F.col(c) for c in names))
+
+
+def spread(df: DataFrame, key: str) -> DataFrame:
+    """df in at least as many partitions as there are cores, as a small table would be swept by one."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(cores, key) if df.rdd.getNumPartitions() < cores else df
+
+
+def count_tables(state: DataFrame, cfg: FacetConfig) -> DataFrame:
+    """The count arrays of the values of every mode, and the totals, as grouping sets: one scan and one shuffle of partial sums.
+
+    Written out, as each mode's table is then a filter of these few rows, whose size the planner knows.
+    """
+    sets = [[F.col(m)] for m in cfg.modes] + [[]]
+    return settle(state.groupingSets(sets, *cfg.modes).agg(F.grouping_id().cast("int").alias("kept"), _by_topic(cfg.k).alias("n")), "counts")
+
+
+def _table(tables: DataFrame, cfg: FacetConfig, mode: str | None) -> DataFrame:
+    """mode, n_<mode> (or one row n_total) of count tables."""
+    every = (1 << len(cfg.modes)) - 1
+    if mode is None:
+        return tables.where(F.col("kept") == every).select(F.col("n").alias("n_total"))
+    own = every - (1 << (len(cfg.modes) - 1 - cfg.modes.index(mode)))
+    return tables.where(F.col("kept") == own).select(mode, F.col("n").alias(f"n_{mode}"))
+
+
+def with_counts(state: DataFrame, cfg: FacetConfig, tables: DataFrame | None = None) -> DataFrame:
     """Each event with the count arrays of its values. Totals are one row; the join of each mode is left to the planner."""
+    tables = count_tables(state, cfg) if tables is None else tables
     out = state
     for m in cfg.modes:
-        out = out.join(topic_counts(state, m, cfg.k).withColumnRenamed("n", f"n_{m}"), m)
-    return out.crossJoin(F.broadcast(topic_counts(state, None, cfg.k).withColumnRenamed("n", "n_total")))
+        out = out.join(_table(tables, cfg, m), m)
+    return out.crossJoin(F.broadcast(_table(tables, cfg, None)))
 
 
 def topic_conditional(state: DataFrame, cfg: FacetConfig) -> DataFrame:
@@ -109,10 +142,18 @@ def topic_conditional(state: DataFrame, cfg: FacetConfig) -> DataFrame:
     return rows.select("event_id", *((F.col(f"w{r}") / total).alias(f"p{r}") for r in range(cfg.k)))
 
 
-def sweep_synchronous(state: DataFrame, cfg: FacetConfig, it: int) -> DataFrame:
-    rows = with_counts(state, cfg).select(*state.columns, *(w.alias(f"w{r}") for r, w in enumerate(_weights(cfg))))
-    z = pick([F.col(f"w{r}") for r in range(cfg.k)], uniform(cfg.seed, F.col("event_id"), f"sweep{it}"))
-    return rows.select(*(z.alias("z") if c == "z" else F.col(c) for c in state.columns))
+def sweep_synchronous(state: DataFrame, cfg: FacetConfig, it: int, tables: DataFrame | None = None) -> DataFrame:
+    """The state with every label redrawn from the counts before. A chain of sweeps settles each of them, as `sweeps` does."""
+    u = uniform(cfg.seed, F.col("event_id"), f"sweep{it}")
+    return _drawn(with_counts(state, cfg, tables), state.columns, _weights(cfg), u)
+
+
+def sweeps(state: DataFrame, cfg: FacetConfig, first: int, last: int) -> DataFrame:
+    """Synchronous sweeps first..last of a settled state: each reads the state twice, writes it once, and deletes what it replaces."""
+    for it in range(first, last + 1):
+        tables = count_tables(state, cfg)
+        state = settle(sweep_synchronous(state, cfg, it, tables), "state", [state, tables])
+    return state
 
 
 def sweep_partitioned(state: DataFrame, cfg: FacetConfig, it: int, partitions: int) -> DataFrame:
@@ -123,13 +164,14 @@ def sweep_partitioned(state: DataFrame, cfg: FacetConfig, it: int, partitions: i
     """
     spark = state.sparkSession
     ship_package(spark)
-    tables = {}
+    counts, tables = count_tables(state, cfg), {}
     for m in cfg.modes[1:]:
-        t = topic_counts(state, m, cfg.k)
+        t = _table(counts, cfg, m)
         if (rows := t.count()) * cfg.k * 8 > BROADCAST_BYTES:
             raise ValueError(f"counts of {m} have {rows} rows, too many to send; sweep synchronously")
         tables[m] = {r[0]: r[1] for r in t.toLocalIterator()}
-    totals = topic_counts(state, None, cfg.k).first()[0]
+    totals = _table(counts, cfg, None).first()[0]
+    drop(counts)
     sent = spark.sparkContext.broadcast((tables, totals))
     names, modes = state.columns, cfg.modes
 
@@ -228,9 +270,9 @@ def membership(state: DataFrame, mode: str, cfg: FacetConfig) -> DataFrame:
     return counts.select("id", F.posexplode("n").alias("topic", "n"), every.alias("n_id")).select("id", "topic", ((F.col("n") + cfg.alpha) / (F.col("n_id") + cfg.alpha * cfg.k)).alias("weight"))
 
 
-def log_likelihood(state: DataFrame, cfg: FacetConfig) -> DataFrame:
+def log_likelihood(state: DataFrame, cfg: FacetConfig, tables: DataFrame | None = None) -> DataFrame:
     """n_events and loglik: the sum over events of the log of the mixture's probability of actor and tick given the object."""
-    rows = with_counts(state, cfg)
+    rows = with_counts(state, cfg, tables)
     n_object = F.aggregate("n_object", F.lit(0).cast("long"), lambda a, b: a + b)
     mixture = sum(_weights(cfg, exclude=False)[1:], _weights(cfg, exclude=False)[0]) / (n_object + cfg.alpha * cfg.k)
     return rows.agg(F.count(F.lit(1)).alias("n_events"), F.sum(F.log(mixture)).alias("loglik"))
@@ -277,31 +319,50 @@ def choose_layout(sizes: dict[str, int], k: int) -> str:
     return "one-big" if big <= 1 else "two-big" if big == 2 else "grid"
 
 
-def fit_facets(events: DataFrame, cfg: FacetConfig, sweeps: int = 20, kind: str = "synchronous", every: int = 1, restarts: int = 1, partitions: int = 8, plateau: float | None = None) -> FacetModel:
-    """Sweeps from a start that depends only on event ids; state is written out after every few sweeps.
+def fit_facets(events: DataFrame, cfg: FacetConfig, sweeps: int = 20, kind: str = "synchronous", restarts: int = 1, partitions: int = 8, plateau: float | None = None) -> FacetModel:
+    """Sweeps from a start that depends only on event ids. Each sweep's state is written out, and the one before deleted.
 
-    Of several restarts the one of the greatest in-sample likelihood is kept. With a plateau, the likelihood is traced at each
-    writing, and a chain stops when it gained less than that share of itself.
+    Of several restarts the one of the greatest in-sample likelihood is kept. With a plateau, the likelihood is traced after each
+    sweep, and a chain stops when it gained less than that share of itself.
     """
     cfg = with_sizes(events, cfg)
     best: FacetModel | None = None
     for start in range(restarts):
         own = FacetConfig(**{**cfg.__dict__, "seed": cfg.seed + 1000 * start})
-        state, trace = settle(init_topics(events.select("event_id", *cfg.modes), own), "state"), []
+        state, trace = settle(spread(init_topics(events.select("event_id", *cfg.modes), own), "event_id"), "state"), []
         for it in range(1, sweeps + 1):
-            state = sweep_synchronous(state, own, it) if kind == "synchronous" else sweep_partitioned(state, own, it, partitions)
-            if it % every == 0 or it == sweeps:
-                state = settle(state, "state")
-                if plateau is not None:
-                    trace.append(log_likelihood(state, own).first()["loglik"])
-                    if len(trace) > 1 and trace[-1] - trace[-2] < plateau * abs(trace[-2]):
-                        break
-        model = FacetModel(state, own, trace or [log_likelihood(state, own).first()["loglik"]])
+            if kind == "synchronous":
+                tables = count_tables(state, own)
+                state = settle(sweep_synchronous(state, own, it, tables), "state", [state, tables])
+            else:
+                state = settle(sweep_partitioned(state, own, it, partitions), "state", [state])
+            if plateau is not None:
+                trace.append(_likelihood(state, own))
+                if len(trace) > 1 and trace[-1] - trace[-2] < plateau * abs(trace[-2]):
+                    break
+        model = FacetModel(state, own, trace or ([_likelihood(state, own)] if restarts > 1 else []))
         if best is None or model.trace[-1] > best.trace[-1]:
-            best = model
+            best, model = model, best
+        if model is not None:
+            drop(model.state)
     return best
 
 
+def _likelihood(state: DataFrame, cfg: FacetConfig) -> float:
+    tables = count_tables(state, cfg)
+    out = log_likelihood(state, cfg, tables).first()["loglik"]
+    drop(tables)
+    return out
+
+
+def fit_cells(cells: DataFrame, cfg: FacetConfig, sweeps: int) -> DataFrame:
+    """cells with zc after sweeps that draw each cell's labels at once; each sweep's state is written out."""
+    state = settle(init_cells(cells, cfg), "cells")
+    for it in range(sweeps):
+        state = settle(sweep_cells(state, cfg, it), "cells", [state])
+    return state
+
+
 def fit_levels_naive(events: DataFrame, cfg: FacetConfig, windows: Sequence[int], sweeps: int = 10) -> dict[int, FacetModel]:
     """A fresh inference for each window length over coarser ticks; the contrast to sharing one inference."""
     out = {}
@@ -313,13 +374,12 @@ def fit_levels_naive(events: DataFrame, cfg: FacetConfig, windows: Sequence[int]
 
 def estimate_averaged(model: FacetModel, mode: str, samples: int, thin: int = 2) -> DataFrame:
     """id, topic, weight: the mean estimate over further samples of a burned-in chain, so that topics keep their names."""
-    state, out = model.state, None
+    state, out = settle(model.state, "state"), None  # a copy, as the chain goes on from it
     for s in range(samples):
-        for t in range(thin):
-            state = sweep_synchronous(state, model.cfg, 10_000 + s * thin + t)
-        state = settle(state, "sample")
-        one = estimate(state, mode, model.cfg).select("id", "topic", "weight")
+        state = sweeps(state, model.cfg, 10_000 + s * thin, 10_000 + s * thin + thin - 1)
+        one = settle(estimate(state, mode, model.cfg).select("id", "topic", "weight"), "sample")
         out = one if out is None else out.unionByName(one)
+    drop(state)
     return out.groupBy("id", "topic").agg((F.sum("weight") / samples).alias("weight"))
 
 

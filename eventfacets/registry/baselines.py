@@ -7,14 +7,15 @@ from pyspark.sql import functions as F
 from eventfacets.plans import baselines as bl
 from eventfacets.plans import gibbs, tensor
 from eventfacets.registry import query
-from eventfacets.registry.common import HORIZON, PERIOD, PL, Planted, gibbs_sql, model_sql, r6, with_
-from eventfacets.sources.events import K, N_TICKS, N_TRAIN, planted
+from eventfacets.registry.common import HORIZON, PERIOD, PL, Planted, gibbs_sql, model_sql, planted_table, r6, with_
+from eventfacets.scratch import settle
+from eventfacets.sources.events import K, N_TICKS, N_TRAIN
 
 TR = f"tr AS (SELECT object, actor, tick, count(*) AS x FROM planted WHERE tick < {N_TRAIN} GROUP BY ALL)"
 
 
 def _train(spark, d, keys):
-    return tensor.event_tensor(planted(spark, d).where(F.col("tick") < N_TRAIN), [*keys, "tick"])
+    return tensor.event_tensor(planted_table(spark, d).where(F.col("tick") < N_TRAIN), [*keys, "tick"])
 
 
 def ar_sql(keys: str, lags: int, source: str) -> str:
@@ -47,7 +48,7 @@ SELECT {keys}, count(*) AS m, sum(x1) AS s1, sum(x2) AS s2, sum(y) AS sy, sum(x1
     ar_sql("object, actor", 2, "tr").replace("range(168)", "range(42)"), then=_AR2.format(keys="object, actor").replace("b1 * s1 - b2 * s2) / m, 6) AS a", "coalesce(b1, 0) * s1 - coalesce(b2, 0) * s2) / m, 6) AS a").replace("(c1y * c22", "(c1y * c22") + " WHERE c11 * c22 - c12 * c12 > 1e-6"))
 def _(spark, d):
     """Objects below 6 on eight-hour ticks, for pairs whose two lags are not collinear, as in the oracle; b_ar2_pair_all has every pair and tick."""
-    cells = tensor.event_tensor(planted(spark, d).where("object < 6 AND tick < 168").withColumn("tick", F.expr("tick div 4")), ["object", "actor", "tick"])
+    cells = tensor.event_tensor(planted_table(spark, d).where("object < 6 AND tick < 168").withColumn("tick", F.expr("tick div 4")), ["object", "actor", "tick"])
     s = bl.sparse_lag_sums(cells, ("object", "actor"), 2, 42)
     det = "(q1 - s1 * s1 / m) * (q2 - s2 * s2 / m) - (c2_1 - s1 * s2 / m) * (c2_1 - s1 * s2 / m)"
     keep = s.where(f"{det} > 1e-6").select("object", "actor")
@@ -103,25 +104,25 @@ def _(spark, d):
     return bl.forecast_state_space(_train(spark, d, ["actor"]), "actor", N_TRAIN, HORIZON, 5, log=False)
 
 
-@query("b_tracker_ewma", "WITH RECURSIVE " + with_(PL, f"sh AS (SELECT z AS topic, tick, count(*) / sum(count(*)) OVER (PARTITION BY tick) AS w FROM planted WHERE tick < {N_TRAIN} GROUP BY z, tick)",
+@query("b_tracker_ewma", with_(PL, f"sh AS (SELECT z AS topic, tick, count(*) / sum(count(*)) OVER (PARTITION BY tick) AS w FROM planted WHERE tick < {N_TRAIN} GROUP BY z, tick)",
     "seq AS (SELECT topic, w, row_number() OVER (PARTITION BY topic ORDER BY tick) AS k, count(*) OVER (PARTITION BY topic) AS n FROM sh)",
     "ew AS (SELECT topic, k, n, w::DOUBLE AS level FROM seq WHERE k = 1 UNION ALL SELECT s.topic, s.k, s.n, e.level + 0.2::DOUBLE * (s.w - e.level) FROM ew e JOIN seq s ON s.topic = e.topic AND s.k = e.k + 1)",
-    then=f"SELECT topic, t.tick::BIGINT AS tick, round(level, 6) AS weight FROM ew CROSS JOIN (SELECT unnest(range({N_TRAIN}, {N_TICKS})) AS tick) t WHERE k = n")[5:])
+    then=f"SELECT topic, t.tick::BIGINT AS tick, round(level, 6) AS weight FROM ew CROSS JOIN (SELECT unnest(range({N_TRAIN}, {N_TICKS})) AS tick) t WHERE k = n"))
 def _(spark, d):
-    p = planted(spark, d).where(F.col("tick") < N_TRAIN)
+    p = planted_table(spark, d).where(F.col("tick") < N_TRAIN)
     return bl.track(bl.tick_shares(p), N_TRAIN, HORIZON, gain=0.2).withColumn("weight", F.round("weight", 6))
 
 
 @query("b_tracker_kalman")
 def _(spark, d):
-    return bl.track(bl.tick_shares(planted(spark, d).where(F.col("tick") < N_TRAIN)), N_TRAIN, HORIZON)
+    return bl.track(bl.tick_shares(planted_table(spark, d).where(F.col("tick") < N_TRAIN)), N_TRAIN, HORIZON)
 
 
 @query("b_lda_sweep1", with_(PL, gibbs_sql("SELECT event_id, object, actor FROM planted", ("object", "actor"), 1), then="SELECT event_id, z FROM s1"))
 def _(spark, d):
-    events = planted(spark, d).select("event_id", "object", "actor")
+    events = planted_table(spark, d).select("event_id", "object", "actor")
     cfg = gibbs.with_sizes(events, gibbs.FacetConfig(k=K, time_mode=None))
-    return gibbs.sweep_synchronous(gibbs.init_topics(events, cfg), cfg, 1).select("event_id", "z")
+    return gibbs.sweep_synchronous(settle(gibbs.init_topics(events, cfg), "state"), cfg, 1).select("event_id", "z")
 
 
 @query("b_lda_mllib")
@@ -141,7 +142,7 @@ HAAR_SRC = "hs AS (SELECT actor AS id, tick, count(*) AS weight FROM planted GRO
 
 
 def _series(spark, d):
-    return planted(spark, d).groupBy(F.col("actor").alias("id"), "tick").agg(F.count(F.lit(1)).alias("weight"))
+    return planted_table(spark, d).groupBy(F.col("actor").alias("id"), "tick").agg(F.count(F.lit(1)).alias("weight"))
 
 
 for _level in (1, 3):
@@ -209,7 +210,7 @@ def _(spark, d):
 @query("b_levels_compared")
 def _(spark, d):
     """Time shares of two window lengths from one inference against an inference for each."""
-    events = planted(spark, d).select("event_id", "object", "actor", "tick")
+    events = planted_table(spark, d).select("event_id", "object", "actor", "tick")
     cfg = gibbs.FacetConfig(k=K, n_ticks=N_TICKS)
-    shared = gibbs.fit_facets(events, cfg, sweeps=6, every=3)
+    shared = gibbs.fit_facets(events, cfg, sweeps=6)
     return gibbs.compare_levels(shared, gibbs.fit_levels_naive(events, cfg, [12, 84], sweeps=6))

@@ -9,17 +9,15 @@ from eventfacets.plans import forecast as fc
 from eventfacets.plans import tensor
 from eventfacets.plans.multiscale import windows_geometric
 from eventfacets.registry import query
-from eventfacets.registry.common import CELLS_SQL, CHAT_SQL, HORIZON, PERIOD, PL, TRAIN_SQL, Planted, r6, with_
+from eventfacets.registry.common import AR2, CELLS_SQL, CHAIN, CHAT_SQL, HORIZON, LAG, PERIOD, PL, RUN2, TRAIN_SQL, Chain, Inferred, Planted, Y, r6, with_
 from eventfacets.registry.methods import level_sql
 from eventfacets.sources.events import K, N_TICKS, N_TRAIN
 
-#: Regressions work on the weights times the number of ticks, so that their mean is 1.
-Y = f"y AS (SELECT topic, tick, weight * {N_TRAIN} AS weight FROM cg)"
 BASE = (PL, TRAIN_SQL)
 
 
 def series(spark, d):
-    return Planted(spark, d).times.withColumn("weight", F.col("weight") * N_TRAIN)
+    return Planted(spark, d).series
 
 
 @query("f_split", with_(PL, then=f"SELECT tick < {N_TRAIN} AS train, count(*) AS n_events, min(tick) AS first, max(tick) AS last FROM planted GROUP BY 1"))
@@ -35,9 +33,6 @@ def _(spark, d):
     return Planted(spark, d).times.withColumn("weight", F.round("weight", 9))
 
 
-LAG = "lg AS (SELECT topic, tick, weight AS y, lag(weight, 1) OVER w AS x1, lag(weight, 2) OVER w AS x2 FROM y WINDOW w AS (PARTITION BY topic ORDER BY tick))"
-
-
 @query("f_lags_single", with_(*BASE, Y, LAG, then="SELECT topic, tick, round(y, 6) AS y, round(x1, 6) AS x1, round(x2, 6) AS x2 FROM lg WHERE x2 IS NOT NULL"))
 def _(spark, d):
     return fc.lag_design(series(spark, d), 2).select("topic", "tick", *r6("y", "x1", "x2"))
@@ -75,26 +70,19 @@ def _(spark, d):
     return fc.fit_ar1(series(spark, d)).select("topic", *r6("a", "b"))
 
 
-AR2 = """s2 AS (SELECT topic, count(*) AS m, sum(x1) AS s1, sum(x2) AS s2, sum(y) AS sy, sum(x1 * x1) - sum(x1) * sum(x1) / count(*) AS c11, sum(x1 * x2) - sum(x1) * sum(x2) / count(*) AS c12,
-  sum(x2 * x2) - sum(x2) * sum(x2) / count(*) AS c22, sum(x1 * y) - sum(x1) * sum(y) / count(*) AS c1y, sum(x2 * y) - sum(x2) * sum(y) / count(*) AS c2y FROM lg WHERE x2 IS NOT NULL GROUP BY topic),
-b2 AS (SELECT *, (c1y * c22 - c2y * c12) / (c11 * c22 - c12 * c12) AS b1, (c2y * c11 - c1y * c12) / (c11 * c22 - c12 * c12) AS b2 FROM s2),
-coef AS (SELECT topic, (sy - b1 * s1 - b2 * s2) / m AS a, b1, b2 FROM b2)"""
-
-
 @query("f_ar2_fit", with_(*BASE, Y, LAG, AR2, then="SELECT topic, round(a, 6) AS a, round(b1, 6) AS b1, round(b2, 6) AS b2 FROM coef"))
 def _(spark, d):
     return fc.fit_ar2(series(spark, d)).select("topic", *r6("a", "b1", "b2"))
 
 
-@query("f_ar1_forecast", "WITH RECURSIVE " + with_(*BASE, Y, LAG, AR1, f"""fw AS (SELECT topic, {N_TRAIN - 1}::BIGINT AS tick, weight FROM y WHERE tick = {N_TRAIN - 1}
-  UNION ALL SELECT fw.topic, fw.tick + 1, coef.a + coef.b * fw.weight FROM fw JOIN coef USING (topic) WHERE fw.tick < {N_TICKS - 1})""", then=f"SELECT topic, tick, round(weight, 6) AS weight FROM fw WHERE tick >= {N_TRAIN}")[5:])
+@query("f_ar1_forecast", with_(*BASE, Y, LAG, AR1, f"""fw AS (SELECT topic, {N_TRAIN - 1}::BIGINT AS tick, weight FROM y WHERE tick = {N_TRAIN - 1}
+  UNION ALL SELECT fw.topic, fw.tick + 1, coef.a + coef.b * fw.weight FROM fw JOIN coef USING (topic) WHERE fw.tick < {N_TICKS - 1})""", then=f"SELECT topic, tick, round(weight, 6) AS weight FROM fw WHERE tick >= {N_TRAIN}"))
 def _(spark, d):
     y = series(spark, d)
     return fc.forecast_ar(y, fc.fit_ar1(y), HORIZON).withColumn("weight", F.round("weight", 6))
 
 
-@query("f_ar2_forecast", "WITH RECURSIVE " + with_(*BASE, Y, LAG, AR2, f"""fw AS (SELECT topic, {N_TRAIN - 1}::BIGINT AS tick, weight, (SELECT weight FROM y q WHERE q.topic = y.topic AND q.tick = {N_TRAIN - 2}) AS prev FROM y WHERE tick = {N_TRAIN - 1}
-  UNION ALL SELECT fw.topic, fw.tick + 1, coef.a + coef.b1 * fw.weight + coef.b2 * fw.prev, fw.weight FROM fw JOIN coef USING (topic) WHERE fw.tick < {N_TICKS - 1})""", then=f"SELECT topic, tick, round(weight, 6) AS weight FROM fw WHERE tick >= {N_TRAIN}")[5:])
+@query("f_ar2_forecast", with_(*BASE, Y, LAG, AR2, RUN2, then=f"SELECT topic, tick, round(weight, 6) AS weight FROM fw WHERE tick >= {N_TRAIN}"))
 def _(spark, d):
     y = series(spark, d)
     return fc.forecast_ar(y, fc.fit_ar2(y), HORIZON).withColumn("weight", F.round("weight", 6))
@@ -108,7 +96,7 @@ def _(spark, d):
 
 @query("f_multi_scale")
 def _(spark, d):
-    """Forty coefficients over eight window lengths, free-running over the test weeks."""
+    """Forty coefficients: four window lengths with ten strided lags each, free-running over the test weeks."""
     return fc.multi_scale(N_TRAIN).forecast(series(spark, d), HORIZON)
 
 
@@ -128,9 +116,28 @@ def _(spark, d):
     return fc.single_scale(40).forecast(series(spark, d), HORIZON)
 
 
-# -- counts ------------------------------------------------------------------------------------------------------------
+# -- counts and event sets: from the weekly profile of true labels (f_), from the chain that SQL can follow (c_), and from the
+# method end to end (e_), whose labels and multi-scale forecast SQL has not -----------------------------------------------
 
 FULL = (PL, TRAIN_SQL, CHAT_SQL)
+#: Prefix of the queries, their model, and the SQL of its factors and forecast.
+MODELS = (("f", Planted, FULL), ("c", Chain, CHAIN), ("e", Inferred, None))
+
+
+#: The SQL that follows from labels and a forecast, by name: what a query of any model computes.
+EACH: dict[str, tuple[tuple[str, ...], str]] = {}
+
+
+def each(name: str, *ctes: str, then: str, known: str | None = None):
+    """Registers a query of a model under each prefix (that of the true labels under another name, if given); of the model without SQL, without an oracle."""
+
+    def put(f):
+        EACH[name] = ctes, then
+        for prefix, model, base in MODELS:
+            query(known if known and prefix == "f" else f"{prefix}_{name}", with_(*base, *ctes, then=then) if base else None)(lambda spark, d, model=model: f(model(spark, d)))
+        return f
+
+    return put
 
 
 @query("f_seasonal_profile", with_(*FULL, then="SELECT topic, tick, round(weight, 9) AS weight FROM raw"))
@@ -138,17 +145,26 @@ def _(spark, d):
     return fc.seasonal_profile(Planted(spark, d).times, PERIOD, N_TRAIN, HORIZON).withColumn("weight", F.round("weight", 9))
 
 
-@query("f_scale_horizon", with_(*FULL, then="SELECT topic, tick, round(weight, 9) AS weight FROM chat"))
+@query("c_labels", with_(*CHAIN, then="SELECT event_id, z FROM st"))
 def _(spark, d):
-    return Planted(spark, d).chat.withColumn("weight", F.round("weight", 9))
+    return Chain(spark, d).state.select("event_id", "z")
+
+
+@query("e_labels")
+def _(spark, d):
+    return Inferred(spark, d).state.select("event_id", "z")
+
+
+@each("scale_horizon", then="SELECT topic, tick, round(weight, 9) AS weight FROM chat")
+def _(p):
+    return p.chat.withColumn("weight", F.round("weight", 9))
 
 
 EST_SQL = "est AS (SELECT t.object, t.actor, t.tick, t.x, any_value(gain.g) * sum(o.weight * a.weight * c.weight) AS xhat FROM test t JOIN gain USING (object) JOIN om o ON o.id = t.object JOIN am a ON a.id = t.actor AND a.topic = o.topic JOIN chat c ON c.tick = t.tick AND c.topic = o.topic GROUP BY t.object, t.actor, t.tick, t.x)"
 
 
-@query("f_count_cells", with_(*FULL, CELLS_SQL, EST_SQL, then="SELECT object, actor, tick, round(xhat, 6) AS xhat FROM est"))
-def _(spark, d):
-    p = Planted(spark, d)
+@each("count_cells", CELLS_SQL, EST_SQL, then="SELECT object, actor, tick, round(xhat, 6) AS xhat FROM est")
+def _(p):
     return fc.estimate_counts(p.test.drop("x"), p.objects, p.actors, p.chat, p.gain, K).select("object", "actor", "tick", *r6("xhat"))
 
 
@@ -160,34 +176,26 @@ MARGINAL_SQL = {
 }
 for _name, _keep in (("user", "actor"), ("object", "object"), ("total", "tick")):
 
-    def _marginal(spark, d, keep=_keep):
-        p = Planted(spark, d)
-        rows = fc.estimate_marginal(keep, p.objects, p.actors, p.chat, p.gain)
-        return rows.withColumn("xhat", F.round("xhat", 6))
-
-    query(f"f_marginal_{_name}", with_(*FULL, MASS, then=MARGINAL_SQL[_name]))(_marginal)
+    @each(f"marginal_{_name}", MASS, then=MARGINAL_SQL[_name])
+    def _(p, keep=_keep):
+        return fc.estimate_marginal(keep, p.objects, p.actors, p.chat, p.gain).withColumn("xhat", F.round("xhat", 6))
 
 
-@query("f_pair_long", with_(*FULL, then="SELECT a.id AS actor, round(sum(gain.g * o.weight * a.weight * c.weight), 6) AS xhat FROM om o JOIN gain ON gain.object = o.id JOIN am a USING (topic) JOIN chat c USING (topic) WHERE o.id = 0 AND a.id < 20 GROUP BY a.id"))
-def _(spark, d):
-    """Totals of object 0 for twenty actors over the whole horizon: the forecast is summed over ticks before it meets pairs."""
-    p = Planted(spark, d)
+@each("pair_long", then="SELECT a.id AS actor, round(sum(gain.g * o.weight * a.weight * c.weight), 6) AS xhat FROM om o JOIN gain ON gain.object = o.id JOIN am a USING (topic) JOIN chat c USING (topic) WHERE o.id = 0 GROUP BY a.id")
+def _(p):
+    """Totals of object 0 for every actor over the whole horizon: the forecast is summed over ticks before it meets pairs."""
     whole = p.chat.groupBy("topic").agg(F.sum("weight").alias("weight")).withColumn("tick", F.lit(0).cast("long"))
-    wanted = p.actors.where("id < 20").select(F.col("id").alias("actor")).distinct().select(F.lit(0).cast("long").alias("object"), "actor", F.lit(0).cast("long").alias("tick"))
+    wanted = p.actors.select(F.col("id").alias("actor")).distinct().select(F.lit(0).cast("long").alias("object"), "actor", F.lit(0).cast("long").alias("tick"))
     return fc.estimate_counts(wanted, p.objects, p.actors, whole, p.gain, K).select("actor", *r6("xhat"))
 
 
-@query("f_top_cells", with_(*FULL, then=f"""SELECT object, actor, tick, round(xhat, 6) AS xhat FROM (
+@each("top_cells", then=f"""SELECT object, actor, tick, round(xhat, 6) AS xhat FROM (
   SELECT o.id AS object, a.id AS actor, c.tick, any_value(gain.g) * sum(o.weight * a.weight * c.weight) AS xhat FROM om o JOIN gain ON gain.object = o.id JOIN am a USING (topic) JOIN chat c USING (topic)
-  WHERE c.tick = {N_TRAIN + 4} GROUP BY o.id, a.id, c.tick) ORDER BY xhat DESC, object, actor LIMIT 10"""))
-def _(spark, d):
-    p = Planted(spark, d)
+  WHERE c.tick = {N_TRAIN + 4} GROUP BY o.id, a.id, c.tick) ORDER BY xhat DESC, object, actor LIMIT 10""")
+def _(p):
     return fc.top_forecasts(p.objects, p.actors, p.chat, p.gain, N_TRAIN + 4, 10, K).select("object", "actor", "tick", *r6("xhat"))
 
 
-# -- event sets --------------------------------------------------------------------------------------------------------
-
-
 def generate_sql(replicates: str = "(SELECT 0 AS rep)") -> str:
     u = lambda salt: uniform_sql(11, "rep", "object", "entry", repr(salt))
     return f"""reps AS {replicates},
@@ -195,25 +203,24 @@ def generate_sql(replicates: str = "(SELECT 0 AS rep)") -> str:
     ent AS (SELECT rep, object, unnest(range(1, m + 1)) AS entry FROM bud CROSS JOIN reps WHERE m > 0),
     oc AS (SELECT object, z, count(*) AS n FROM st GROUP BY object, z), oi AS (SELECT object, z, sum(n) OVER (PARTITION BY object ORDER BY z) - n AS lo, sum(n) OVER (PARTITION BY object ORDER BY z) AS hi, sum(n) OVER (PARTITION BY object) AS total FROM oc),
     ac AS (SELECT z, actor, count(*) AS n FROM st GROUP BY z, actor), ai AS (SELECT z, actor, sum(n) OVER (PARTITION BY z ORDER BY actor) - n AS lo, sum(n) OVER (PARTITION BY z ORDER BY actor) AS hi, sum(n) OVER (PARTITION BY z) AS total FROM ac),
-    sl AS (SELECT z, tick % {PERIOD} AS slot, count(*) AS n FROM st GROUP BY z, tick % {PERIOD}),
-    tc AS (SELECT z, t.tick::BIGINT AS tick, n FROM sl JOIN (SELECT unnest(range({N_TRAIN}, {N_TICKS})) AS tick) t ON t.tick % {PERIOD} = slot),
+    tc AS (SELECT topic AS z, tick, round(weight * {fc.TICK_UNITS})::BIGINT AS n FROM chat WHERE round(weight * {fc.TICK_UNITS}) > 0),
     ti AS (SELECT z, tick, sum(n) OVER (PARTITION BY z ORDER BY tick) - n AS lo, sum(n) OVER (PARTITION BY z ORDER BY tick) AS hi, sum(n) OVER (PARTITION BY z) AS total FROM tc),
     g1 AS (SELECT rep, e.object, entry, z FROM ent e JOIN oi ON oi.object = e.object AND floor({u('topic').replace('object', 'e.object')} * total) >= lo AND floor({u('topic').replace('object', 'e.object')} * total) < hi),
     g2 AS (SELECT g1.*, actor FROM g1 JOIN ai ON ai.z = g1.z AND floor({u('actor')} * total) >= lo AND floor({u('actor')} * total) < hi),
     gen AS (SELECT g2.*, tick FROM g2 JOIN ti ON ti.z = g2.z AND floor({u('tick')} * total) >= lo AND floor({u('tick')} * total) < hi)"""
 
 
-@query("f_generate", with_(*BASE, generate_sql(), then="SELECT object, entry, z, actor, tick FROM gen"))
-def _(spark, d):
-    return fc.generate_events(Planted(spark, d).state, N_TRAIN, HORIZON, PERIOD, 11)
+@each("generate", generate_sql(), then="SELECT object, entry, z, actor, tick FROM gen")
+def _(p):
+    return fc.generate_events(p.state, p.chat, N_TRAIN, HORIZON, 11)
 
 
-@query("f_mc_mean_var", with_(*BASE, generate_sql("(SELECT unnest(range(0, 3)) AS rep)"), "day AS (SELECT z, floor(tick / 12)::BIGINT AS day, rep, count(*) AS n FROM gen GROUP BY ALL)",
-    then="SELECT z, day, round(sum(n) / 3::DOUBLE, 6) AS mean, round(sum(n * n) / 3::DOUBLE - (sum(n) / 3::DOUBLE) * (sum(n) / 3::DOUBLE), 6) AS variance FROM day GROUP BY z, day"))
-def _(spark, d):
+@each("mc_mean_var", generate_sql("(SELECT unnest(range(0, 3)) AS rep)"), "day AS (SELECT z, floor(tick / 12)::BIGINT AS day, rep, count(*) AS n FROM gen GROUP BY ALL)",
+    then="SELECT z, day, round(sum(n) / 3::DOUBLE, 6) AS mean, round(sum(n * n) / 3::DOUBLE - (sum(n) / 3::DOUBLE) * (sum(n) / 3::DOUBLE), 6) AS variance FROM day GROUP BY z, day")
+def _(p):
     """Mean and variance over three generated sets of the events by topic and day."""
-    state = Planted(spark, d).state
-    sets = [fc.generate_events(state, N_TRAIN, HORIZON, PERIOD, 11, r).withColumn("rep", F.lit(r)) for r in range(3)]
+    chat = p.chat
+    sets = [fc.generate_events(p.state, chat, N_TRAIN, HORIZON, 11, r).withColumn("rep", F.lit(r)) for r in range(3)]
     day = sets[0].unionByName(sets[1]).unionByName(sets[2]).groupBy("z", F.expr("tick div 12").alias("day"), "rep").agg(F.count(F.lit(1)).alias("n"))
     mean = F.sum("n") / 3.0
     return day.groupBy("z", "day").agg(F.round(mean, 6).alias("mean"), F.round(F.sum(F.col("n") * F.col("n")) / 3.0 - mean * mean, 6).alias("variance"))

@@ -9,34 +9,34 @@ from eventfacets.plans import gibbs, measures, tensor, views
 from eventfacets.plans.baselines import control_mean, control_seasonal, fit_long_ar, fit_sparse_ar, forecast_sparse_ar, forecast_state_space, tick_shares, track
 from eventfacets.plans.multiscale import windows_geometric
 from eventfacets.registry import query
-from eventfacets.registry.common import CELLS_SQL, HORIZON, PERIOD, PL, Inferred, Planted, gibbs_sql, model_sql, r6, sized, with_
-from eventfacets.registry.forecast import EST_SQL, FULL, MASS
+from eventfacets.registry.common import CELLS_SQL, HORIZON, PERIOD, PL, Inferred, Planted, gibbs_sql, model_sql, planted_table, r6, sized, with_
+from eventfacets.registry.forecast import FULL, MASS, each, generate_sql
 from eventfacets.registry.methods import EV3, outlier_sql
-from eventfacets.sources.events import K, N_TICKS, N_TRAIN, VIEWING_SQL, clicks, clicks_sql, planted, viewing
+from eventfacets.scratch import settle
+from eventfacets.sources.events import K, N_TICKS, N_TRAIN, VIEWING_SQL, clicks, clicks_sql, viewing
 
 MODES = ["object", "actor", "tick"]
 PROB = """pr AS (SELECT t.object, t.actor, t.tick, t.x, sum(o.weight * c.weight * a.weight) AS pj, sum(o.weight * c.weight) AS pt
   FROM test t JOIN om o ON o.id = t.object JOIN am a ON a.id = t.actor AND a.topic = o.topic JOIN chat c ON c.tick = t.tick AND c.topic = o.topic GROUP BY t.object, t.actor, t.tick, t.x)"""
 
 
-def _prob(spark, d, kind):
-    p = Planted(spark, d)
+def _prob(p, kind):
     return measures.cell_probability(p.test, p.objects, p.actors, p.chat, kind, K)
 
 
-@query("a_perplexity_tick", with_(*FULL, CELLS_SQL, PROB, then="SELECT tick, round(exp(-sum(x * ln(pj / pt)) / sum(x)), 4) AS perplexity, sum(x)::BIGINT AS n_events FROM pr GROUP BY tick"))
-def _(spark, d):
-    return measures.perplexity(_prob(spark, d, "given_object_tick"), ("tick",)).select("tick", F.round("perplexity", 4).alias("perplexity"), "n_events")
+@each("perplexity_tick", CELLS_SQL, PROB, then="SELECT tick, round(exp(-sum(x * ln(pj / pt)) / sum(x)), 4) AS perplexity, sum(x)::BIGINT AS n_events FROM pr GROUP BY tick", known="a_perplexity_tick")
+def _(p):
+    return measures.perplexity(_prob(p, "given_object_tick"), ("tick",)).select("tick", F.round("perplexity", 4).alias("perplexity"), "n_events")
 
 
-@query("a_perplexity_joint", with_(*FULL, CELLS_SQL, PROB, then="SELECT tick, round(exp(-sum(x * ln(pj)) / sum(x)), 3) AS perplexity, sum(x)::BIGINT AS n_events FROM pr GROUP BY tick"))
-def _(spark, d):
-    return measures.perplexity(_prob(spark, d, "given_object"), ("tick",)).select("tick", F.round("perplexity", 3).alias("perplexity"), "n_events")
+@each("perplexity_joint", CELLS_SQL, PROB, then="SELECT tick, round(exp(-sum(x * ln(pj)) / sum(x)), 3) AS perplexity, sum(x)::BIGINT AS n_events FROM pr GROUP BY tick", known="a_perplexity_joint")
+def _(p):
+    return measures.perplexity(_prob(p, "given_object"), ("tick",)).select("tick", F.round("perplexity", 3).alias("perplexity"), "n_events")
 
 
-@query("a_perplexity_all", with_(*FULL, CELLS_SQL, PROB, then="SELECT round(exp(-sum(x * ln(pj / pt)) / sum(x)), 4) AS perplexity, sum(x)::BIGINT AS n_events FROM pr"))
-def _(spark, d):
-    return measures.perplexity(_prob(spark, d, "given_object_tick")).select(F.round("perplexity", 4).alias("perplexity"), "n_events")
+@each("perplexity_all", CELLS_SQL, PROB, then="SELECT round(exp(-sum(x * ln(pj / pt)) / sum(x)), 4) AS perplexity, sum(x)::BIGINT AS n_events FROM pr", known="a_perplexity_all")
+def _(p):
+    return measures.perplexity(_prob(p, "given_object_tick")).select(F.round("perplexity", 4).alias("perplexity"), "n_events")
 
 
 # The oracle expands every cell, which shows that the factored sum is the same.
@@ -44,21 +44,20 @@ DENSE = """dense AS (SELECT o.id AS object, a.id AS actor, c.tick, any_value(g)
 er AS (SELECT tick, sum((coalesce(x, 0) - xhat) * (coalesce(x, 0) - xhat)) AS sse, count(*) AS cells FROM dense LEFT JOIN test USING (object, actor, tick) GROUP BY tick)"""
 
 
-def _rmse(spark, d):
-    p = Planted(spark, d)
+def _rmse(p):
     chat = p.chat
     est = fc.estimate_counts(p.test.drop("x"), p.objects, p.actors, chat, p.gain, K)
-    return p, measures.rmse_individual(p.test, est, p.objects, p.actors, chat, p.gain, K)
+    return measures.rmse_individual(p.test, est, p.objects, p.actors, chat, p.gain, K)
 
 
-@query("a_rmse_cell_tick", with_(*FULL, CELLS_SQL, DENSE, then="SELECT tick, round(sqrt(sse / cells), 6) AS rmse FROM er"))
-def _(spark, d):
-    return _rmse(spark, d)[1].select("tick", *r6("rmse"))
+@each("rmse_cell_tick", CELLS_SQL, DENSE, then="SELECT tick, round(sqrt(sse / cells), 6) AS rmse FROM er", known="a_rmse_cell_tick")
+def _(p):
+    return _rmse(p).select("tick", *r6("rmse"))
 
 
-@query("a_rmse_cell_all", with_(*FULL, CELLS_SQL, DENSE, then="SELECT round(sqrt(sum(sse) / sum(cells)), 6) AS rmse FROM er"))
-def _(spark, d):
-    return _rmse(spark, d)[1].agg(F.round(F.sqrt(F.avg(F.col("rmse") * F.col("rmse"))), 6).alias("rmse"))
+@each("rmse_cell_all", CELLS_SQL, DENSE, then="SELECT round(sqrt(sum(sse) / sum(cells)), 6) AS rmse FROM er", known="a_rmse_cell_all")
+def _(p):
+    return _rmse(p).agg(F.round(F.sqrt(F.avg(F.col("rmse") * F.col("rmse"))), 6).alias("rmse"))
 
 
 MARGIN = f"""mt AS (SELECT actor, tick, count(*) AS x FROM planted WHERE tick >= {N_TRAIN} AND actor IN (SELECT id FROM am) GROUP BY ALL),
@@ -66,28 +65,27 @@ me AS (SELECT id AS actor, tick, sum(q * a.weight * c.weight) AS xhat FROM am a
 er AS (SELECT tick, sum((coalesce(x, 0) - xhat) * (coalesce(x, 0) - xhat)) AS sse, count(*) AS cells, sum(abs(xhat - coalesce(x, 0))) AS ad, sum(xhat - coalesce(x, 0)) AS sd, sum(coalesce(x, 0)) AS sx FROM me LEFT JOIN mt USING (actor, tick) GROUP BY tick)"""
 
 
-def _marginal(spark, d):
-    p = Planted(spark, d)
+def _marginal(p):
     known = p.actors.select(F.col("id").alias("actor")).distinct()
     cells = tensor.marginal(p.cells.where(F.col("tick") >= N_TRAIN), ["actor", "tick"]).join(known, "actor", "left_semi")
     chat = p.chat
     est = fc.estimate_marginal("actor", p.objects, p.actors, chat, p.gain)
-    return p, cells, est, measures.rmse_marginal(cells, est, p.objects, p.actors, chat, p.gain, K)
+    return cells, est, measures.rmse_marginal(cells, est, p.objects, p.actors, chat, p.gain, K)
 
 
-@query("a_rmse_user_tick", with_(*FULL, MASS, MARGIN, then="SELECT tick, round(sqrt(sse / cells), 6) AS rmse FROM er"))
-def _(spark, d):
-    return _marginal(spark, d)[3].select("tick", *r6("rmse"))
+@each("rmse_user_tick", MASS, MARGIN, then="SELECT tick, round(sqrt(sse / cells), 6) AS rmse FROM er", known="a_rmse_user_tick")
+def _(p):
+    return _marginal(p)[2].select("tick", *r6("rmse"))
 
 
-@query("a_rmse_user_all", with_(*FULL, MASS, MARGIN, then="SELECT round(sqrt(sum(sse) / sum(cells)), 6) AS rmse FROM er"))
-def _(spark, d):
-    return _marginal(spark, d)[3].agg(F.round(F.sqrt(F.avg(F.col("rmse") * F.col("rmse"))), 6).alias("rmse"))
+@each("rmse_user_all", MASS, MARGIN, then="SELECT round(sqrt(sum(sse) / sum(cells)), 6) AS rmse FROM er", known="a_rmse_user_all")
+def _(p):
+    return _marginal(p)[2].agg(F.round(F.sqrt(F.avg(F.col("rmse") * F.col("rmse"))), 6).alias("rmse"))
 
 
-@query("a_mae_bias", with_(*FULL, MASS, MARGIN, then="SELECT round(sum(ad) / sum(cells), 6) AS mae, round(sum(sd) / sum(cells), 6) AS bias, round(sum(ad) / sum(sx), 6) AS relative FROM er"))
-def _(spark, d):
-    _, cells, est, _ = _marginal(spark, d)
+@each("mae_bias", MASS, MARGIN, then="SELECT round(sum(ad) / sum(cells), 6) AS mae, round(sum(sd) / sum(cells), 6) AS bias, round(sum(ad) / sum(sx), 6) AS relative FROM er", known="a_mae_bias")
+def _(p):
+    cells, est, _ = _marginal(p)
     return measures.mae_bias(cells, est, ("actor", "tick")).select(*r6("mae", "bias", "relative"))
 
 
@@ -103,9 +101,8 @@ def true_activity(p):
     return p.chat.select("topic", "tick").join(total, "topic").join(n, ["topic", "tick"], "left").select("topic", "tick", (F.coalesce("n", F.lit(0)) / F.col("total")).alias("weight"))
 
 
-@query("a_rmse_topic", with_(*FULL, TRUE_C, then="SELECT topic, round(sqrt(avg((weight - hat) * (weight - hat))), 8) AS rmse FROM truth GROUP BY topic"))
-def _(spark, d):
-    p = Planted(spark, d)
+@each("rmse_topic", TRUE_C, then="SELECT topic, round(sqrt(avg((weight - hat) * (weight - hat))), 8) AS rmse FROM truth GROUP BY topic", known="a_rmse_topic")
+def _(p):
     return measures.rmse_topic(true_activity(p), p.chat).withColumn("rmse", F.round("rmse", 8))
 
 
@@ -118,11 +115,9 @@ SWEPT = (PL, gibbs_sql(EV3, n_sweeps=2), "lab AS (SELECT s.z AS found, p.z AS tr
 
 
 def _labels(spark, d):
-    events = planted(spark, d)
+    events = planted_table(spark, d)
     cfg = sized(events)
-    state = gibbs.init_topics(events.select("event_id", *MODES), cfg)
-    for it in (1, 2):
-        state = gibbs.sweep_synchronous(state, cfg, it)
+    state = gibbs.sweeps(settle(gibbs.init_topics(events.select("event_id", *MODES), cfg), "state"), cfg, 1, 2)
     return state.select("event_id", F.col("z").alias("found")).join(events.select("event_id", F.col("z").alias("truth")), "event_id")
 
 
@@ -137,14 +132,14 @@ def _(spark, d):
     return measures.nmi(_labels(spark, d)).select(*r6("nmi"))
 
 
-@query("a_flatness", with_(*FULL, f"fl AS (SELECT topic, var_pop(weight) FILTER (WHERE tick < {N_TRAIN + PERIOD}) AS v1, var_pop(weight) FILTER (WHERE tick >= {N_TICKS - PERIOD}) AS v2 FROM chat GROUP BY topic)", then="SELECT topic, round(v2 / v1, 6) AS ratio FROM fl"))
-def _(spark, d):
-    return measures.flatness(Planted(spark, d).chat, PERIOD).select("topic", *r6("ratio"))
+@each("flatness", f"fl AS (SELECT topic, var_pop(weight) FILTER (WHERE tick < {N_TRAIN + PERIOD}) AS v1, var_pop(weight) FILTER (WHERE tick >= {N_TICKS - PERIOD}) AS v2 FROM chat GROUP BY topic)", then="SELECT topic, round(v2 / v1, 6) AS ratio FROM fl", known="a_flatness")
+def _(p):
+    return measures.flatness(p.chat, PERIOD).select("topic", *r6("ratio"))
 
 
 @query("a_state_rows", with_(PL, then="SELECT count(DISTINCT object) AS objects, count(DISTINCT actor) AS actors, count(DISTINCT tick) AS ticks, count(DISTINCT object) * count(DISTINCT actor) AS pairs FROM planted"))
 def _(spark, d):
-    n = planted(spark, d).agg(*(F.count_distinct(m).alias(f"{m}s") for m in MODES))
+    n = planted_table(spark, d).agg(*(F.count_distinct(m).alias(f"{m}s") for m in MODES))
     return n.withColumn("pairs", F.col("objects") * F.col("actors"))
 
 
@@ -174,7 +169,7 @@ def _(spark, d):
 
 @query("w_facetplot_actors", with_(PL, model_sql(), _MEM, then=_TERN.format("mem")))
 def _(spark, d):
-    rows = planted(spark, d)
+    rows = planted_table(spark, d)
     return _wide(gibbs.membership(rows, "actor", sized(rows)))
 
 
@@ -185,13 +180,55 @@ def _(spark, d):
 
 @query("w_daily_peaks", with_(PL, "h AS (SELECT z AS topic, tick % 12 AS slot, count(*) AS n FROM planted GROUP BY ALL)", then="SELECT topic, slot, n FROM h QUALIFY row_number() OVER (PARTITION BY topic ORDER BY n DESC, slot) <= 3"))
 def _(spark, d):
-    h = planted(spark, d).groupBy(F.col("z").alias("topic"), (F.col("tick") % 12).alias("id")).agg(F.count(F.lit(1)).alias("n"))
+    h = planted_table(spark, d).groupBy(F.col("z").alias("topic"), (F.col("tick") % 12).alias("id")).agg(F.count(F.lit(1)).alias("n"))
+    return views.top_members(h, 3).select("topic", F.col("id").alias("slot"), "n")
+
+
+@query("e_facetplot_objects")
+def _(spark, d):
+    """The facet plot of the topics that inference finds in all events."""
+    return _wide(Inferred(spark, d, N_TICKS).objects)
+
+
+@query("e_facetplot_actors")
+def _(spark, d):
+    p = Inferred(spark, d, N_TICKS)
+    return _wide(gibbs.membership(p.state, "actor", p.cfg))
+
+
+@query("e_facetplot_time")
+def _(spark, d):
+    return Inferred(spark, d, N_TICKS).times.groupBy("topic", F.expr("tick div 12").alias("day")).agg(F.round(F.sum("weight"), 8).alias("weight"))
+
+
+@query("e_daily_peaks")
+def _(spark, d):
+    h = Inferred(spark, d, N_TICKS).state.groupBy(F.col("z").alias("topic"), (F.col("tick") % 12).alias("id")).agg(F.count(F.lit(1)).alias("n"))
     return views.top_members(h, 3).select("topic", F.col("id").alias("slot"), "n")
 
 
+@query("e_weekend_share")
+def _(spark, d):
+    return Inferred(spark, d, N_TICKS).state.groupBy(F.col("z").alias("topic")).agg(F.round(F.avg((F.expr("tick div 12 % 7") >= 5).cast("int")), 6).alias("share"))
+
+
+@query("e_outlier")
+def _(spark, d):
+    rows = views.membership_outliers(Inferred(spark, d, N_TICKS).objects, K, 30)
+    return rows.orderBy(F.round("entropy", 6).desc(), "id").limit(5).select("id", "n", *r6("entropy"))
+
+
+@query("e_agreement")
+def _(spark, d):
+    """How well the inferred labels agree with the planted ones."""
+    p = Inferred(spark, d, N_TICKS)
+    labels = p.state.select("event_id", F.col("z").alias("found")).join(p.all.select("event_id", F.col("z").alias("truth")), "event_id")
+    return measures.purity(labels).crossJoin(measures.nmi(labels)).select(*r6("purity", "nmi"))
+
+
 @query("w_weekend_share", with_(PL, then="SELECT z AS topic, round(avg(CASE WHEN floor(tick / 12)::BIGINT % 7 >= 5 THEN 1 ELSE 0 END), 6) AS share FROM planted GROUP BY z"))
 def _(spark, d):
-    return planted(spark, d).groupBy(F.col("z").alias("topic")).agg(F.round(F.avg((F.expr("tick div 12 % 7") >= 5).cast("int")), 6).alias("share"))
+    return planted_table(spark, d).groupBy(F.col("z").alias("topic")).agg(F.round(F.avg((F.expr("tick div 12 % 7") >= 5).cast("int")), 6).alias("share"))
 
 
 @query("w_viewing_tensor", with_(VIEWING_SQL, then="SELECT object, actor, week, count(*) AS x FROM viewing GROUP BY object, actor, week"))
@@ -217,27 +254,21 @@ def _(spark, d):
     return rows.orderBy(F.round("entropy", 6).desc(), "id").limit(5).select("id", "n", *r6("entropy"))
 
 
-@query("w_user_tomorrow", with_(*FULL, MASS, then=f"SELECT tick, round(sum(q * a.weight * c.weight), 6) AS xhat FROM am a JOIN mass USING (topic) JOIN chat c USING (topic) WHERE id = 7 AND tick < {N_TRAIN + 12} GROUP BY tick"))
-def _(spark, d):
-    p = Planted(spark, d)
-    rows = fc.estimate_marginal("actor", p.objects, p.actors.where("id = 7"), p.chat.where(F.col("tick") < N_TRAIN + 12), p.gain)
-    return rows.select("tick", *r6("xhat"))
+@each("user_tomorrow", MASS, then=f"SELECT tick, round(sum(q * a.weight * c.weight), 6) AS xhat FROM am a JOIN mass USING (topic) JOIN chat c USING (topic) WHERE id = 7 AND tick < {N_TRAIN + 12} GROUP BY tick", known="w_user_tomorrow_known")
+def _(p):
+    return fc.estimate_marginal("actor", p.objects, p.actors.where("id = 7"), p.chat.where(F.col("tick") < N_TRAIN + 12), p.gain).select("tick", *r6("xhat"))
 
 
-@query("w_object_week", with_(*FULL, then=f"SELECT floor(tick / 12)::BIGINT AS day, round(sum(g * o.weight * c.weight), 6) AS xhat FROM om o JOIN gain ON gain.object = o.id JOIN chat c USING (topic) WHERE o.id = 99 AND tick < {N_TRAIN + PERIOD} GROUP BY 1"))
-def _(spark, d):
-    p = Planted(spark, d)
+@each("object_week", then=f"SELECT floor(tick / 12)::BIGINT AS day, round(sum(g * o.weight * c.weight), 6) AS xhat FROM om o JOIN gain ON gain.object = o.id JOIN chat c USING (topic) WHERE o.id = 99 AND tick < {N_TRAIN + PERIOD} GROUP BY 1", known="w_object_week_known")
+def _(p):
     rows = fc.estimate_marginal("object", p.objects.where("id = 99"), p.actors, p.chat.where(F.col("tick") < N_TRAIN + PERIOD), p.gain)
     return rows.groupBy(F.expr("tick div 12").alias("day")).agg(F.round(F.sum("xhat"), 6).alias("xhat"))
 
 
-from eventfacets.registry.forecast import generate_sql  # noqa: E402
-
-
-@query("w_next_sunday", with_(PL, model_sql(f"tick < {N_TRAIN}", N_TRAIN), generate_sql(), then=f"SELECT object, actor, tick, count(*) AS x FROM gen WHERE tick >= {N_TRAIN + 72} AND tick < {N_TRAIN + 84} GROUP BY object, actor, tick"))
-def _(spark, d):
+@each("next_sunday", generate_sql(), then=f"SELECT object, actor, tick, count(*) AS x FROM gen WHERE tick >= {N_TRAIN + 72} AND tick < {N_TRAIN + 84} GROUP BY object, actor, tick", known="w_next_sunday_known")
+def _(p):
     """Events generated for the first Sunday of the horizon."""
-    rows = fc.generate_events(Planted(spark, d).state, N_TRAIN, HORIZON, PERIOD, 11)
+    rows = fc.generate_events(p.state, p.chat, N_TRAIN, HORIZON, 11)
     return rows.where((F.col("tick") >= N_TRAIN + 72) & (F.col("tick") < N_TRAIN + 84)).groupBy(*MODES).agg(F.count(F.lit(1)).alias("x"))
 
 

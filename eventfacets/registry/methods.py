@@ -6,8 +6,9 @@ from pyspark.sql import functions as F
 
 from eventfacets.plans import gibbs, multiscale, tensor, views
 from eventfacets.registry import query
-from eventfacets.registry.common import CFG, EV3, PL, Planted, gibbs_sql, model_sql, r6, sized, with_
-from eventfacets.sources.events import HOUR, K, N_TICKS, VIEWING_SQL, clicks, clicks_sql, load, planted, viewing
+from eventfacets.registry.common import CFG, EV3, PL, Planted, gibbs_sql, model_sql, planted_table, r6, sized, with_
+from eventfacets.scratch import settle
+from eventfacets.sources.events import HOUR, K, N_TICKS, VIEWING_SQL, clicks, clicks_sql, load, viewing
 
 CL = clicks_sql()
 MODES = ["object", "actor", "tick"]
@@ -69,14 +70,14 @@ def _(spark, d):
 
 
 def _start(spark, d):
-    events = planted(spark, d).select("event_id", *MODES)
+    events = planted_table(spark, d).select("event_id", *MODES)
     cfg = sized(events)
-    return gibbs.init_topics(events, cfg), cfg
+    return settle(gibbs.spread(gibbs.init_topics(events, cfg), "event_id"), "state"), cfg
 
 
 @query("m_planted", with_(PL, then="SELECT event_id, actor, z, object, tick FROM planted"))
 def _(spark, d):
-    return planted(spark, d)
+    return planted_table(spark, d)
 
 
 @query("m_gibbs_init", with_(PL, gibbs_sql(EV3, n_sweeps=0), then="SELECT event_id, z FROM s0"))
@@ -85,7 +86,7 @@ def _(spark, d):
 
 
 for _mode in MODES:
-    query(f"m_counts_{'time' if _mode == 'tick' else _mode}", with_(PL, then=f"SELECT {_mode} AS id, z AS topic, count(*) AS n FROM planted GROUP BY ALL"))(lambda spark, d, m=_mode: gibbs.counts_long(planted(spark, d), m))
+    query(f"m_counts_{'time' if _mode == 'tick' else _mode}", with_(PL, then=f"SELECT {_mode} AS id, z AS topic, count(*) AS n FROM planted GROUP BY ALL"))(lambda spark, d, m=_mode: gibbs.counts_long(planted_table(spark, d), m))
 
 
 @query("m_gibbs_conditional", with_(PL, gibbs_sql(EV3, n_sweeps=0), then="SELECT event_id, round(w0 / (w0 + w1 + w2), 6) AS p0, round(w1 / (w0 + w1 + w2), 6) AS p1, round(w2 / (w0 + w1 + w2), 6) AS p2 FROM w0"))
@@ -102,7 +103,7 @@ def _(spark, d):
 @query("m_gibbs_sweep2", with_(PL, gibbs_sql(EV3, n_sweeps=2), then="SELECT event_id, z FROM s2"))
 def _(spark, d):
     state, cfg = _start(spark, d)
-    return gibbs.sweep_synchronous(gibbs.sweep_synchronous(state, cfg, 1), cfg, 2).select("event_id", "z")
+    return gibbs.sweeps(state, cfg, 1, 2).select("event_id", "z")
 
 
 _MODES4 = ("object", "actor", "extra", "tick")
@@ -112,7 +113,7 @@ _MODES4 = ("object", "actor", "extra", "tick")
 def _(spark, d):
     events = clicks(spark, d).select("event_id", *_MODES4)
     cfg = gibbs.with_sizes(events, gibbs.FacetConfig(k=K, actor_modes=("actor", "extra"), n_ticks=N_TICKS))
-    return gibbs.sweep_synchronous(gibbs.init_topics(events, cfg), cfg, 1).select("event_id", "z")
+    return gibbs.sweep_synchronous(settle(gibbs.spread(gibbs.init_topics(events, cfg), "event_id"), "state"), cfg, 1).select("event_id", "z")
 
 
 @query("m_loglik", with_(PL, gibbs_sql(EV3, n_sweeps=0), f"""v AS (SELECT count(DISTINCT actor) AS v FROM ev)""", then="""
@@ -126,22 +127,18 @@ def _(spark, d):
 @query("m_fit_synchronous")
 def _(spark, d):
     """Groups of the objects after ten synchronous sweeps."""
-    return gibbs.fit_facets(planted(spark, d).select("event_id", *MODES), CFG, sweeps=10, every=2).groups("object")
+    return gibbs.fit_facets(planted_table(spark, d).select("event_id", *MODES), CFG, sweeps=10).groups("object")
 
 
 @query("m_fit_partitioned")
 def _(spark, d):
-    return gibbs.fit_facets(planted(spark, d).select("event_id", *MODES), CFG, sweeps=3, kind="partitioned").groups("object")
+    return gibbs.fit_facets(planted_table(spark, d).select("event_id", *MODES), CFG, sweeps=3, kind="partitioned").groups("object")
 
 
 @query("m_fit_cells")
 def _(spark, d):
-    cells = tensor.event_tensor(planted(spark, d), MODES)
-    cfg = sized(planted(spark, d))
-    state = gibbs.init_cells(cells, cfg)
-    for it in range(2):
-        state = gibbs.sweep_cells(state, cfg, it)
-    return state.groupBy("object").agg(*(F.sum(F.get("zc", F.lit(r))).alias(f"n{r}") for r in range(K)))
+    cells = tensor.event_tensor(planted_table(spark, d), MODES)
+    return gibbs.fit_cells(cells, sized(planted_table(spark, d)), 2).groupBy("object").agg(*(F.sum(F.get("zc", F.lit(r))).alias(f"n{r}") for r in range(K)))
 
 
 # -- estimates and levels ----------------------------------------------------------------------------------------------
@@ -150,7 +147,7 @@ MODEL = model_sql()
 for _name, _mode, _cte in (("object", "object", "om"), ("actor", "actor", "am"), ("time", "tick", "cm")):
 
     def _est(spark, d, m=_mode):
-        rows = planted(spark, d)
+        rows = planted_table(spark, d)
         return gibbs.estimate(rows, m, sized(rows)).select("id", "topic", "n", F.round("weight", 9).alias("weight"))
 
     query(f"m_est_{_name}", with_(PL, MODEL, then=f"SELECT id, topic, n, round(weight, 9) AS weight FROM {_cte}"))(_est)
@@ -195,7 +192,7 @@ def _(spark, d):
 
 @query("m_coarse_tensor", with_(PL, then="SELECT object, actor, floor(tick / 12)::BIGINT AS tick, count(*) AS x FROM planted GROUP BY ALL"))
 def _(spark, d):
-    return tensor.event_tensor(planted(spark, d).withColumn("tick", F.expr("tick div 12")), MODES)
+    return tensor.event_tensor(planted_table(spark, d).withColumn("tick", F.expr("tick div 12")), MODES)
 
 
 @query("m_tumbled_levels", with_(PL, MODEL, then="SELECT topic, floor(tick / 12)::BIGINT AS tick, round(sum(weight), 9) AS weight FROM cg GROUP BY ALL"))
@@ -216,13 +213,13 @@ _MEMBER = "mem AS (SELECT a.id, a.topic, (a.n + 0.5::DOUBLE) / (sum(a.n) OVER (P
 
 @query("m_groups_actor", with_(PL, MODEL, _MEMBER, then="SELECT id, topic FROM mem QUALIFY row_number() OVER (PARTITION BY id ORDER BY weight DESC, topic) = 1"))
 def _(spark, d):
-    rows = planted(spark, d)
+    rows = planted_table(spark, d)
     return views.groups(gibbs.membership(rows, "actor", sized(rows)))
 
 
 @query("m_actor_membership", with_(PL, MODEL, _MEMBER, then="SELECT id, topic, round(weight, 9) AS weight FROM mem"))
 def _(spark, d):
-    rows = planted(spark, d)
+    rows = planted_table(spark, d)
     return gibbs.membership(rows, "actor", sized(rows)).withColumn("weight", F.round("weight", 9))
 
 
@@ -247,7 +244,7 @@ def _(spark, d):
 
 @query("m_ternary_actor", with_(PL, MODEL, _MEMBER, then=ternary_sql("mem")))
 def _(spark, d):
-    rows = planted(spark, d)
+    rows = planted_table(spark, d)
     return _point(views.ternary(gibbs.membership(rows, "actor", sized(rows))))
 
 
@@ -258,7 +255,7 @@ def _(spark, d):
 
 @query("m_major_topics", with_(PL, then="SELECT z AS topic, count(*) AS n FROM planted GROUP BY z ORDER BY n DESC, topic LIMIT 2"))
 def _(spark, d):
-    return views.major_topics(planted(spark, d), 2)
+    return views.major_topics(planted_table(spark, d), 2)
 
 
 @query("m_profile_hour", with_(PL, MODEL, then="SELECT topic, tick % 12 AS slot, round(sum(weight), 9) AS weight FROM cg GROUP BY ALL"))
@@ -275,7 +272,7 @@ def _(spark, d):
 pick AS (SELECT actor FROM (SELECT DISTINCT actor FROM own) ORDER BY ('0x' || substr(md5(concat_ws('|', '7', actor, 'raw')), 1, 12))::BIGINT, actor LIMIT 100)""",
     then="SELECT actor, tick, count(*) AS x FROM own WHERE actor IN (SELECT actor FROM pick) GROUP BY ALL"))
 def _(spark, d):
-    return views.raw_series(tensor.event_tensor(planted(spark, d), MODES), 0, 100, 7)
+    return views.raw_series(tensor.event_tensor(planted_table(spark, d), MODES), 0, 100, 7)
 
 
 _S3 = "(sqrt(3::DOUBLE) / 2)"

@@ -115,7 +115,7 @@ def test_cell_sweep_keeps_counts(spark):
 
 def test_planted_topics_are_found(spark):
     events = planted(spark, "/root/testdata/sf0.01")
-    model = gibbs.fit_facets(events.select("event_id", *MODES), gibbs.FacetConfig(), sweeps=20, every=4)
+    model = gibbs.fit_facets(events.select("event_id", *MODES), gibbs.FacetConfig(), sweeps=20)
     labels = model.state.select("event_id", F.col("z").alias("found")).join(events.select("event_id", F.col("z").alias("truth")), "event_id")
     assert measures.nmi(labels).first()[0] > 0.5 and measures.purity(labels).first()[0] > 0.8
     top = views.membership_outliers(model.objects(), 3, 30).orderBy(F.col("entropy").desc()).first()
@@ -186,11 +186,24 @@ def test_factored_sums_equal_dense(spark, sf_dir):
 
 
 def test_generated_sets_keep_budgets(spark, sf_dir):
-    state = Planted(spark, sf_dir).state
-    rows = forecast.generate_events(state, 168, 192, 84, 5)
+    p = Planted(spark, sf_dir)
+    state = p.state
+    rows = forecast.generate_events(state, p.chat, 168, 192, 5)
     budget = {r[0]: math.floor(r[1] * 192 / 168 + 0.5) for r in state.groupBy("object").count().collect()}
     assert {r[0]: r[1] for r in rows.groupBy("object").count().collect()} == {o: n for o, n in budget.items() if n}
-    assert sorted(map(tuple, rows.collect())) == sorted(map(tuple, forecast.generate_events(state.repartition(3), 168, 192, 84, 5).collect()))
+    assert sorted(map(tuple, rows.collect())) == sorted(map(tuple, forecast.generate_events(state.repartition(3), p.chat.repartition(2), 168, 192, 5).collect()))
+
+
+def test_generated_ticks_follow_the_forecast(spark, sf_dir):
+    p = Planted(spark, sf_dir)
+    one = p.chat.withColumn("weight", F.when(F.col("tick") == 200 + F.col("topic"), 1.0).otherwise(0.0))
+    assert {(r.z, r.tick) for r in forecast.generate_events(p.state, one, 168, 192, 5).select("z", "tick").distinct().collect()} == {(z, 200 + z) for z in range(3)}
+
+
+def test_slots_in_blocks_equal_slots_in_one_window(spark):
+    rows = spark.createDataFrame([(z, v * 7 % 101, v % 5) for z in range(2) for v in range(101)], "z int, v long, n long")
+    plain = sorted(map(tuple, forecast.integer_cdf(rows, "z", "v", "n").collect()))
+    assert plain == sorted(map(tuple, forecast.integer_cdf(rows, "z", "v", "n", 6).collect()))
 
 
 def test_sparse_lag_sums_equal_dense(spark):
@@ -285,7 +298,7 @@ def test_kalman_refinement_follows_a_rotation():
 
 def test_levels_match_and_average(spark, sf_dir):
     events = planted(spark, sf_dir).select("event_id", *MODES)
-    model = gibbs.fit_facets(events, gibbs.FacetConfig(), sweeps=4, every=2, plateau=0.5)
+    model = gibbs.fit_facets(events, gibbs.FacetConfig(), sweeps=4, plateau=0.5)
     assert len(model.trace) == 2 and model.trace[1] > model.trace[0]
     swapped = model.objects().withColumn("topic", (F.col("topic") + 1) % 3)
     assert gibbs.match_topics(model.objects(), swapped, 3) == {0: 2, 1: 0, 2: 1}
