@@ -33,14 +33,13 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
 import regex
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from eventfacets.llm.common import row_key, shared_path, table
+from eventfacets.llm.common import by_size, row_key, shared_path, table
 from eventfacets.llm.tokencount import byte_letters, public_path
 
 END_ID = 2
@@ -486,16 +485,6 @@ def by_ranges(docs: DataFrame, most: int = 1024) -> DataFrame:
     return docs.repartitionById(n, number(0, len(bounds)))
 
 
-def by_size(batch: pa.RecordBatch, column: str, most: int) -> Iterator[pa.RecordBatch]:
-    """A batch in slices of about so many bytes of a column, of one row at least."""
-    sizes = pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False).astype(np.int64)
-    upto, at = np.cumsum(sizes + 1), 0
-    while at < len(sizes):
-        to = max(at + 1, int(np.searchsorted(upto, (upto[at - 1] if at else 0) + most)))
-        yield batch.slice(at, to - at)
-        at = to
-
-
 def write_ids(docs: DataFrame, out: str, path: str | None = None) -> None:
     """Writes the shards of docs (doc_id, text) to the folder out."""
     path = path or public_path()

@@ -145,11 +145,28 @@ def test_mix_of_many_sources(docs, monkeypatch):
     same([tuple(r) for r in mixing.mix(docs).collect()], few)
 
 
+def test_rows_of_one_id_are_mixed_one_by_one(spark, monkeypatch):
+    """A third of the rows alike, all ids null: each source comes near its target, on any partitioning and with numbers in chunks."""
+    from eventfacets.llm import mixing
+
+    df = spark.createDataFrame([(None, "a b c d e" if i % 3 else f"w{i} b c d e", s, i % 2) for s in "xyz" for i in range(400)], "doc_id long, text string, source string, size int")
+    got = mixing.mix(df).collect()
+    by = collections.defaultdict(int)
+    for r in got:
+        by[r.target] += r.taken
+    assert len(got) == 1200 and all(abs(taken - target) <= 5 for target, taken in by.items())
+    monkeypatch.setattr(mixing, "CHUNK", 16)
+    same([tuple(r) for r in mixing.mix(df.repartition(7)).collect()], [tuple(r) for r in got])
+    out = mixing.mixed_documents(df)
+    assert out.columns == df.columns and out.count() == sum(r.taken // 5 for r in got)
+    assert sorted(5 * r["count"] for r in out.groupBy("source").count().collect()) == sorted(by.values())
+
+
 def test_nested_thresholds(spark):
     """A larger budget takes all that a smaller one takes."""
     from eventfacets.llm import mixing
 
-    rows_ = spark.range(500).select(F.lit("s").alias("source"), (F.col("id") % 7 + 1).alias("size"), mixing.place(F.col("id"), 42).alias("place"))
+    rows_ = spark.range(500).select(F.lit("s").alias("source"), (F.col("id") % 7 + 1).alias("size"), mixing.place(F.col("id"), seed=42).alias("place"))
     sizes = []
     for budget in (10.0, 200.0, 1500.0):
         limit = mixing.thresholds(rows_, spark.createDataFrame([("s", budget)], "source string, budget double"), 1).first().limit
@@ -383,6 +400,109 @@ def test_html_main_text(spark):
     assert extract_pages(df.limit(0)).count() == 0
 
 
+def random_page(rng):
+    """A tree of (tag, attributes, children) and strings, and its html."""
+    words_ = ["word", "Ähre,", "is", "so.", "x", "really!", "long-winded", "&amp;", "日本"]
+
+    def node(depth):
+        if depth > 5 or rng.random() < 0.35:
+            return " ".join(rng.choice(words_) for _ in range(rng.choice([1, 2, 8, 40])))
+        tag = rng.choice(["div", "div", "section", "article", "blockquote", "table", "a", "b", "span", "nav", "footer"])
+        attributes = rng.choice(["", "", "", ' class="menu"', ' id=searchBox', ' role="main"', " hidden", ' title="a > b"'])
+        return (tag, attributes, apart(node(depth + 1) for _ in range(rng.randint(0, 4))))
+
+    def apart(children):
+        """Strings side by side would be one text of a page."""
+        out = []
+        for c in children:
+            if not (isinstance(c, str) and out and isinstance(out[-1], str)):
+                out.append(c)
+        return out
+
+    tree = ("body", "", apart(node(0) for _ in range(rng.randint(1, 5))))
+    render = lambda n: n if isinstance(n, str) else f"<{n[0]}{n[1]}>{''.join(map(render, n[2]))}</{n[0]}>"
+    return tree, render(tree)
+
+
+def slow_main_text(tree):
+    """Scores by path straight from a tree."""
+    import html
+
+    block_tags = {"body", "div", "section", "article", "blockquote", "table", "nav", "footer"}
+    found, block = [], [0]
+
+    def walk(n, path, link, skipped):
+        if isinstance(n, str):
+            if not skipped:
+                found.append((html.unescape(n), path, block[0], link))
+            return
+        tag, attributes, inside = n
+        weak = "menu" in attributes or "search" in attributes
+        skipped = skipped or tag in ("nav", "footer") or "hidden" in attributes
+        block[0] += tag in block_tags
+        for x in inside:
+            walk(x, path + ((tag, weak),) if tag in block_tags or weak else path, link or tag == "a", skipped)
+        block[0] += tag in block_tags
+
+    walk(tree, (), False, False)
+    paths = list(dict.fromkeys(p for _, p, _, _ in found))
+    of = {p: [(t, a) for t, q, _, a in found if q == p] for p in paths}
+    mean = lambda p, f, most: min(most, sum(f(t) for t, _ in of[p]) / len(of[p]))
+    long, marks = ([mean(p, f, most) for p in paths] for f, most in ((lambda t: len(t.strip()), 400), (lambda t: sum(c in ".,;:!?…。，、；：！？" for c in t), 10)))
+    near = lambda x, i: 0.25 * x[max(i - 1, 0)] + 0.5 * x[i] + 0.25 * x[min(i + 1, len(x) - 1)]
+    main, weak = ({p: any(pred(x) for x in p) for p in paths} for pred in (lambda x: x[0] == "article", lambda x: x[1]))
+    has = any(main[p] and not weak[p] for p in paths)
+    score = {}
+    for i, p in enumerate(paths):
+        free = 1 - sum(len(t.strip()) for t, a in of[p] if a) / max(1, sum(len(t.strip()) for t, _ in of[p]))
+        score[p] = math.sqrt(near(long, i)) * math.log1p(1 + near(marks, i)) * free**2 * (0.002 if weak[p] else 1) * (0.002 if has and not main[p] else 1)
+    top = max(score.values(), default=0)
+    out = {}
+    for t, p, b, _ in found:
+        if score[p] > 0 and score[p] >= top * (0.01 if main[p] else 0.12):
+            out[b] = out.get(b, "") + t
+    return "\n".join(x for x in (" ".join(t.split()) for t in out.values()) if x)
+
+
+def test_html_equals_plain_scores():
+    from eventfacets.llm.html_main import main_text
+
+    rng, differ = random.Random(11), 0
+    for _ in range(400):
+        tree, page = random_page(rng)
+        assert main_text(page) == slow_main_text(tree), page
+        differ += main_text(page) != "" and len(main_text(page)) < len(re.sub("<[^>]*>", "", page)) / 2
+    assert differ > 20
+
+
+def test_html_ratios_decide(monkeypatch):
+    """With flat ratios, links and names alone decide, and other texts come out; names alone never empty a page."""
+    from eventfacets.llm import html_main
+
+    pages = ["<div><p>" + "A long text, with marks. " * 20 + "</p></div><section>home</section><blockquote>up</blockquote><center>top</center>", '<div class="search-results"><p>A long article text.</p></div>',
+             '<article><p>One, two.</p><div class="share">Share</div></article>', "<article><h1><a href='/'>T</a></h1><p>x</p></article><div>away</div>"]
+    assert [html_main.main_text(p) for p in pages[1:]] == ["A long article text.", "One, two.", "T\nx"]
+    assert "top" not in html_main.main_text(pages[0]) and "marks." in html_main.main_text(pages[0])
+    monkeypatch.setattr(html_main, "MOST_LENGTH", 1)
+    monkeypatch.setattr(html_main, "MOST_MARKS", 0)
+    assert "top" in html_main.main_text(pages[0])
+
+
+def test_html_is_read_in_time(spark):
+    import time
+
+    from eventfacets.llm.html_main import extract_pages, main_text
+
+    t = time.process_time()
+    for page in ("<div>" * 60000, "<li><div>" * 40000, '<a href="x>bad</a> ' * 20000, "<" * 300000, "<p class=it's>" * 20000):
+        main_text(page)
+    assert time.process_time() - t < 20  # one pass each; a walk of the stack a tag would take many minutes
+    assert main_text('<p>one, <a href="x>two</a> three.</p>') == "one, two three."
+    df = spark.createDataFrame([(1, "u", "<p>long text, here.</p>" * 50000, "x"), (None, None, None, "y"), (1, "u", "", "z")], "page_id long, url string, html string, text string")
+    assert sorted((r.page_id or 0, len(r.text)) for r in extract_pages(df).collect()) == [(0, 0), (1, 0), (1, 50000 * 17 - 1)]
+    assert extract_pages(df.limit(0)).count() == 0
+
+
 # -- 6 -----------------------------------------------------------------------------------------------------------------
 
 
