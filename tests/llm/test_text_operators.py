@@ -211,19 +211,41 @@ def test_substring_overlaps(spark):
     assert got == {i: " ".join(k) for i, k in enumerate(strip(texts))}
 
 
-def test_sketch_loses_nothing():
-    """With few cells everything collides, and estimates only grow."""
+def test_sketch_loses_nothing(spark, docs, monkeypatch):
+    """Estimates only grow: every anchor that occurs twice passes, however few the cells, in one range or many, sent or looked up."""
     import numpy as np
 
-    from eventfacets.llm.substring import _cells, anchors
+    from eventfacets.llm import substring
+
+    grams = collections.Counter()
+    for _, t, _ in rows():
+        if found := substring.anchors(t):
+            grams.update(found[2][found[1][substring._run_starts(found[1])]].tolist())
+    plain = sorted(map(tuple, substring.remove_repeats(docs).collect()), key=repr)
+    twice = np.array([g for g, n in grams.items() if n > 1], np.uint64)
+    assert len(twice)
+    monkeypatch.setattr(substring, "FLUSH", 50)
+    for range_bits, bits in ((21, 6), (6, 12)):
+        monkeypatch.setattr(substring, "RANGE_BITS", range_bits)
+        layout = substring.Layout(bits)
+        passes = substring._known(substring.sketch(docs, bits), layout)
+        assert passes(twice).all()
+    assert passes(np.array(list(grams), np.uint64)).mean() < 1
+    monkeypatch.setattr(substring, "RANGE_BITS", 8)
+    monkeypatch.setattr(substring, "MOST_SENT", 0)
+    assert sorted(map(tuple, substring.remove_repeats(docs).collect()), key=repr) == plain
+
+
+def test_sketch_share_at_full_load():
+    """The least number of cells for a corpus lets some 3% of once-only anchors through; ranges keep that load at any size."""
+    import numpy as np
+
+    from eventfacets.llm import substring
 
-    _, place, grams = anchors(" ".join(f"w{i % 90}" for i in range(400)))
-    g = grams[np.unique(place)]
-    exact = collections.Counter(g.tolist())
-    for bits in (4, 16):
-        for cells in _cells(g, bits):
-            n = collections.Counter(cells.tolist())
-            assert all(n[c] >= exact[x] for c, x in zip(cells.tolist(), g.tolist()))
+    layout = substring.Layout(18)
+    h = np.random.default_rng(1).integers(0, 2**64, (16 << 18) // 87, dtype=np.uint64)  # 2**18 cells are for 16 * 2**18 characters at most
+    seen = np.stack([np.bincount(layout.cell(h, row), minlength=layout.cells) >= 2 for row in range(2)])
+    assert substring._passes(np.packbits(seen, axis=1), layout, h).mean() < 0.05
 
 
 # -- 4 and 10 ----------------------------------------------------------------------------------------------------------
@@ -622,10 +644,10 @@ def test_block_max_search_equals_full_scan():
     counts = [collections.Counter(decontam.words_of(t)) for _, t in items]
     df = collections.Counter(w for c in counts for w in c)
     mean = sum(sum(c.values()) for c in counts) / len(items)
-    index = decontam.Index(items, df, len(items), mean)
+    index = decontam.Index(items)
     for _ in range(20):
         passage = [rng.choice(vocabulary) for _ in range(60)]
-        got = {index.ids[k]: s for k, s, _ in index.search(" ".join(passage), 0.35)}
+        got = {index.ids[k]: s for _, k, s, _ in index.search([passage], 0.35)}
         want = {}
         for (i, _), c in zip(items, counts):
             size = sum(c.values())
@@ -636,6 +658,28 @@ def test_block_max_search_equals_full_scan():
         assert got == pytest.approx(want)
 
 
+def test_items_in_groups_and_texts_in_batches(spark, monkeypatch):
+    """Groups of items, turns of passages and batches of texts find the same leaks as one text at a time."""
+    from eventfacets.llm import decontam
+
+    rng = random.Random(6)
+    vocabulary = [f"t{int(rng.paretovariate(0.8))}" for _ in range(900)]
+    items = [(i, " ".join(rng.choice(vocabulary) for _ in range(rng.randint(1, 40))) + ".") for i in range(300)]
+    texts = [" ".join(rng.choice(vocabulary) for _ in range(rng.randint(0, 700))) + (" " + items[i * 7 % 300][1] if i % 3 else "") for i in range(120)] + [None, ""]
+    index = decontam.Index(items)
+    one = [index.leaks([t])[0] for t in texts]
+    assert sum(map(len, one)) >= 80
+    monkeypatch.setattr(decontam, "TURN", 3)
+    assert index.leaks(texts) == one
+    df, bench = (spark.createDataFrame(list(rows_), kinds) for rows_, kinds in ((enumerate(texts), "doc_id long, text string"), (items, "item_id long, text string")))
+    whole = {(r.doc_id, r.item_id) for r in decontam.find_leaks(df, bench).collect()}
+    assert whole == {(i, x[0]) for i, found in enumerate(one) for x in found}
+    monkeypatch.setattr(decontam, "GROUP", 60)
+    want = {(i, i * 7 % 300) for i in range(120) if i % 3}
+    assert want <= {(r.doc_id, r.item_id) for r in decontam.find_leaks(df, bench).collect()}
+    assert want <= whole
+
+
 # -- 8 and 9 -----------------------------------------------------------------------------------------------------------
 
 
