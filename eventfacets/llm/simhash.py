@@ -11,7 +11,8 @@ each value links those that name it in a star. Work grows with the candidates, n
 
 Defined cases: null, empty or blank text has fingerprint zero, linked like any other; texts of one or two words have one
 shingle; a null doc_id keeps its row, and a component of only null ids has a null component_id; repeated rows are nodes
-of one fingerprint; an empty table gives no rows.
+of one fingerprint; of the rows of a component's least id, the one whose text and other columns hash least stays; very long texts
+are hashed whole; an empty table gives no rows; other columns are ignored or, in the pipeline stage, carried through.
 """
 
 from __future__ import annotations
@@ -85,13 +86,20 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
 
 
 def first_of_each_group(docs: DataFrame) -> DataFrame:
-    """One row of each component with all its columns: that of the least doc_id, of repeated rows any one."""
+    """One row of each component with all its columns: that of the least doc_id, of rows that share it the least by hash.
+
+    Rows that are alone with their id and text, mostly all, are only joined; just those that are not are grouped as well.
+    """
     names = docs.columns
-    lead = near_duplicates(docs).where(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("root").agg(F.min(F.struct("doc_id", "row_key")).alias("x"))
-    stay = lead.select(F.col("x.doc_id").alias("of_id"), F.col("x.row_key").alias("of_key"))
+    leads = near_duplicates(docs).where(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("root", "doc_id", "row_key").agg(F.count(F.lit(1)).alias("n"))
+    lead = leads.groupBy("root").agg(F.min(F.struct("doc_id", "row_key", "n")).alias("x"))
+    stay = settle(lead.select(F.col("x.doc_id").alias("of_id"), F.col("x.row_key").alias("of_key"), (F.col("x.n") == 1).alias("alone")), "stay")
     whole = docs.select(F.struct(*(F.col(f"`{c}`") for c in names)).alias("doc_row"), F.col("doc_id").alias("my_id"), row_key(F.col("text")).alias("my_key"))
-    kept = whole.join(stay, F.col("my_id").eqNullSafe(F.col("of_id")) & (F.col("my_key") == F.col("of_key")), "left_semi")
-    once = kept.groupBy("my_id", "my_key").agg(F.first("doc_row").alias("doc_row"))
+    on = F.col("my_id").eqNullSafe(F.col("of_id")) & (F.col("my_key") == F.col("of_key"))
+    once, several = whole.join(stay.where("alone"), on, "left_semi").select("doc_row"), stay.where("NOT alone")
+    if not several.isEmpty():
+        kept = whole.join(several, on, "left_semi").groupBy("my_id", "my_key").agg(F.min_by("doc_row", F.xxhash64(F.to_json("doc_row"))).alias("doc_row"))
+        once = once.unionByName(kept.select("doc_row"))
     return once.select(*(F.col("doc_row").getField(c).alias(c) for c in names))
 
 

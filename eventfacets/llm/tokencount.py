@@ -7,7 +7,8 @@ compiled as it is used: a piece met for the first time is merged by rank, and it
 transition that accepts it. The table is bounded; at its bound it starts anew, which costs time and changes no count.
 
 Defined cases: null or empty text has 0 bytes and 0 tokens; strings of added tokens inside a text count as the library's
-default has them, one token each; a null doc_id keeps its row; an empty table gives no rows.
+default has them, one token each; a null doc_id keeps its row; repeated rows repeat; very long texts are counted whole, in chunks;
+an empty table gives no rows; columns other than doc_id and text are ignored.
 """
 
 from __future__ import annotations
@@ -22,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from eventfacets.llm.common import table
+from eventfacets.llm.common import by_size, table
 from eventfacets.llm.pretokens import Splitter, slices
 
 TOKENIZER = "byte_bpe_50k.json"
@@ -126,7 +127,7 @@ def count_tokens(docs: DataFrame, path: str | None = None, limit: int = LIMIT) -
     path = path or public_path()
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in (part for whole in batches for part in by_size(whole, "text", 4 << 20)):
             n = token_counts(b.column("text").to_pylist(), path)
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("n_bytes"), pa.array(n), pa.array(n > limit)], names=["doc_id", "n_bytes", "n_tokens", "over_limit"])
 
