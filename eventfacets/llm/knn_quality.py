@@ -10,7 +10,8 @@ are set to the labels' own shares, as the sample has both labels alike.
 Sample bound: PER_CLASS documents of each label. No label, language, source or id is an input of a score.
 
 Defined cases: null or empty text has the graded facts of no words; a null doc_id is in no fold, so it is not held out;
-repeated rows get equal scores; with no labels every score is 0.5; an empty table gives no rows.
+repeated rows get equal scores; of neighbours whose cosines tie with the last one all vote; very long texts are counted whole, in
+blocks; with no labels every score is 0.5; an empty table gives no rows; columns other than doc_id and text are ignored.
 """
 
 from __future__ import annotations
@@ -22,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from eventfacets.llm.common import table
+from eventfacets.llm.common import by_size, table
 from eventfacets.llm.labelled import fold, labelled_sample
 
 PER_CLASS, DIMS, NEIGHBOURS, SHARPNESS = 2_000, 48, 21, 8
@@ -91,9 +92,9 @@ class Model:
         k = min(NEIGHBOURS, self.vectors.shape[1])
         for at in range(0, len(texts), DOC_BLOCK):
             cosine = self.latent(texts[at : at + DOC_BLOCK]) @ self.vectors
-            near = np.argpartition(-cosine, k - 1, axis=1)[:, :k]
-            vote = np.maximum(np.take_along_axis(cosine, near, 1), 0.0).astype(np.float64) ** SHARPNESS * self.votes[near] + 1e-12
-            out[at : at + DOC_BLOCK] = (vote * self.labels[near]).sum(1) / vote.sum(1)
+            least = np.partition(cosine, -k, axis=1)[:, -k]
+            vote = np.where(cosine >= least[:, None], np.maximum(cosine, 0.0) ** SHARPNESS * self.votes + 1e-12, 0.0)  # all that tie with the last
+            out[at : at + DOC_BLOCK] = vote @ self.labels / vote.sum(1)
         return out
 
 
@@ -124,7 +125,7 @@ def score_quality(docs: DataFrame, model: Model) -> DataFrame:
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in (part for whole in batches for part in by_size(whole, "text", 4 << 20)):
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(sent.value.scores(b.column("text").to_pylist()), pa.float64())], names=["doc_id", "score"])
 
     return docs.select("doc_id", "text").mapInArrow(score, f"doc_id {dict(docs.dtypes)['doc_id']}, score double")

@@ -4,7 +4,8 @@ The lexicon is a trie of terms with weights: a short list of plain insults, and
 much more frequent in toxic texts, as whole words or as stems (a stem matches words that begin with it). Every word of a
 text is run through the intersection of the trie and the Levenshtein automata of all its terms: a state is a set of
 (trie node, edits so far), and states and transitions are made deterministic as they are met. Terms of five to seven
-letters allow one edit, longer ones two; shorter terms and stems must match as they are. Nearly all words die after two or
+letters allow one edit, longer ones two, for the listed insults and for words that are in more than 8% of the toxic sample;
+other words, shorter ones and stems must match as they are, as their misspellings are mostly other words. Nearly all words die after two or
 three letters, and a bounded table remembers words.
 
 Each match is weighed by its context window: in quotation marks or beside a verb of reporting it counts less, beside a
@@ -16,7 +17,8 @@ is an input of a score.
 
 Defined cases: null, empty or wordless text has no matches and the score of that; a null doc_id is in no fold, so it is not
 held out; repeated rows get equal scores; with no labels of one kind every score is the share of label 1 (0.5 without
-labels); an empty table gives no rows.
+labels); an empty table gives no rows; of matches the heaviest counts, of equal ones the kind that is last by name; very long
+texts are scored whole; columns other than doc_id and text are ignored.
 """
 
 from __future__ import annotations
@@ -31,14 +33,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from eventfacets.llm.common import table
+from eventfacets.llm.common import by_size, table
 from eventfacets.llm.labelled import fold, labelled_sample
 
 PER_CLASS = 3_000
 MOST_TERMS = 600
 STEMS = range(3, 7)
 WINDOW, NEAR = 25, 6
-MOST_WORDS = 300_000
+#: Words and automaton states that a worker remembers.
+MOST_WORDS, MOST_STATES = 300_000, 50_000
 #: Plain insults, verbs of reporting and words of address.
 SEEDS = "idiot moron stupid loser pathetic worthless disgusting scum trash clown imbecile dumb idioten dummkopf stupide imbécile idiota estúpido basura".split()
 REPORTING = frozenset("said says wrote called quoted quote quotes term word words insult insults sagte schrieb nannte zitat wort dit écrit appelé citation mot dijo escribió llamó cita palabra".split())
@@ -64,10 +67,14 @@ class Lexicon:
             self.word_at[self._add(w, allowed)] = (weight, allowed)
         for s, weight in stems.items():
             self.stem_at[self._add(s, 0)] = weight
+        self.known: dict[str, tuple[str, float] | None] = {}
+        self._begin()
+
+    def _begin(self) -> None:
+        """Forgets the states met so far."""
         self.states: list[frozenset[tuple[int, int]]] = []
         self.number: dict[frozenset, int] = {}
         self.steps: list[dict[str, int]] = []
-        self.known: dict[str, tuple[str, float] | None] = {}
         self.start = self._state({(0, 0)})
 
     def _add(self, term: str, allowed: int) -> int:
@@ -130,6 +137,8 @@ class Lexicon:
             return self.known[word]
         if len(self.known) >= MOST_WORDS:
             self.known.clear()
+        if len(self.states) >= MOST_STATES:
+            self._begin()
         hit = self.known[word] = self.find(word)
         return hit
 
@@ -258,7 +267,7 @@ def score_toxicity(docs: DataFrame, model: Model) -> DataFrame:
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in (part for whole in batches for part in by_size(whole, "text")):
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(sent.value.scores(b.column("text").to_pylist()), pa.float64())], names=["doc_id", "score"])
 
     return docs.select("doc_id", "text").mapInArrow(score, f"doc_id {dict(docs.dtypes)['doc_id']}, score double")

@@ -735,6 +735,92 @@ def test_classifiers_on_held_out_rows(spark, name, folds, out, column, threshold
     assert sum(held) / len(held) >= least
 
 
+def test_quality_equals_plain_neighbours():
+    """Scores are the votes of the nearest sample vectors, found one by one."""
+    from eventfacets.llm import knn_quality as knn
+
+    rng = random.Random(3)
+    make = lambda good: " ".join(rng.choice(["the", "house", "stands", "near", "a", "river."] if good else ["$$$", "BUY!!", "now", "|", "x9"]) for _ in range(rng.randint(1, 60)))
+    sample = [(make(i % 2), i % 2) for i in range(60)] * 2  # ties
+    model = knn.fit(sample, {0: 300, 1: 900})
+    texts = [make(i % 3) for i in range(40)] + [None, "", "x"]
+    vector = lambda t: [float(x) for x in model.latent([t])[0]]
+    known = [vector(t) for t, _ in sample]
+    for t, got in zip(texts, model.scores(texts)):
+        v = vector(t)
+        cosines = [sum(a * b for a, b in zip(v, w)) for w in known]
+        least = sorted(cosines, reverse=True)[knn.NEIGHBOURS - 1]
+        near = [i for i, c in enumerate(cosines) if c >= least - 1e-6]
+        votes = [max(cosines[i], 0) ** knn.SHARPNESS * (300 if sample[i][1] == 0 else 900) + 1e-12 for i in near]
+        assert got == pytest.approx(sum(n * sample[i][1] for n, i in zip(votes, near)) / sum(votes), abs=2e-3)
+
+
+def slow_toxic_features(text, words_, stems, plain):
+    """Every word against every term by edit distance, then the context of each hit."""
+    text = (text or "").lower()
+    found = [(m[0], m.start(), m.end()) for m in re.finditer(r"\w+", text)]
+
+    def distance(a, b):
+        row = list(range(len(b) + 1))
+        for i, x in enumerate(a):
+            out = [i + 1]
+            for j, y in enumerate(b):
+                out.append(min(row[j + 1] + 1, out[j] + 1, row[j] + (x != y)))
+            row = out
+        return row[-1]
+
+    def hit(w):
+        best = []
+        for term, weight in words_.items():
+            allowed = 0 if len(term) < 5 or term not in plain else 1 if len(term) < 8 else 2
+            if (d := distance(w, term)) <= allowed:
+                best.append((weight, "fuzzy" if d else "word"))
+        best += [(weight, "stem") for s, weight in stems.items() if w.startswith(s)]
+        return max(best) if best else None
+
+    said, you, marks = {"said", "quote"}, {"you", "your"}, '"“”„«»‹›'
+    weights, kinds, quoted = [], collections.Counter(), 0
+    for i, (w, a, b) in enumerate(found):
+        if not (m := hit(w)):
+            continue
+        weight, kind = m
+        left, right = found[max(0, i - 6)][1], found[min(len(found) - 1, i + 6)][2]
+        near = {x for x, _, _ in found[max(0, i - 6) : i + 7]}
+        if sum(c in marks for c in text[left:a]) % 2 == 1 and any(c in marks for c in text[b : right + 1]) or near & said:
+            weight, quoted = 0.3 * weight, quoted + 1
+        elif near & you:
+            weight *= 1.25
+        kinds[kind] += 1
+        weights.append((i, weight))
+    n, clear = len(found), kinds["word"] + kinds["fuzzy"]
+    if not weights:
+        return [0.0] * 7 + [math.log1p(n)]
+    total = sum(w for _, w in weights)
+    densest = max(sum(w for j, w in weights if i - 25 < j <= i) for i, _ in weights)
+    return [math.log1p(clear), math.log1p(kinds["stem"]), math.log1p(total), min(5, 100 * total / (n + 20)), min(5, 100 * clear / (n + 20)), math.log1p(densest), quoted / len(weights), math.log1p(n)]
+
+
+def test_toxic_scores_equal_plain_ones(monkeypatch):
+    """Scores are the logistic of features that every word's edit distance to every term gives, also if the automaton forgets its states."""
+    import numpy as np
+
+    from eventfacets.llm import toxicity
+
+    words_, stems, plain = {"idiot": 3.0, "worthless": 2.5, "scum": 2.0, "vermin": 1.5}, {"trash": 1.2}, {"idiot", "worthless", "scum"}
+    rng = random.Random(5)
+    pool = ["idiot", "idiots", "idoit", "idyot", "worthles", "wrothless", "scum", "scam", "vermin", "vermim", "trashy", "trash", "you", "said", "a", "house", "river", "“", "”", '"', "and", "the"]
+    texts = [" ".join(rng.choice(pool[10:] if rng.random() < 0.6 else pool) for _ in range(rng.randint(0, 60))) for _ in range(80)] + [None, "", "idiot"]
+    model = toxicity.Model((words_, stems, plain), np.arange(8) / 10, np.ones(8) + np.arange(8), np.array([0.5, 0.3, 1.0, 0.2, 0.1, 0.4, -1.0, -0.2, -0.5]))
+    want = []
+    for t in texts:
+        x = (np.array(slow_toxic_features(t, words_, stems, plain)) - model.centre) / model.scale
+        want.append(1 / (1 + math.exp(-(float(x @ model.b[:-1]) + model.b[-1]))))
+    assert model.scores(texts) == pytest.approx(want)
+    monkeypatch.setattr(toxicity, "MOST_STATES", 3)
+    monkeypatch.setattr(toxicity, "MOST_WORDS", 2)
+    assert model.scores(texts) == pytest.approx(want) and len(model.lexicon.states) < 60
+
+
 def test_classifiers_take_odd_rows(docs, empty):
     from eventfacets.llm import knn_quality, toxicity
 
