@@ -162,10 +162,33 @@ def tick_gram(cells: DataFrame, keys: tuple[str, ...], log: bool = True) -> Data
     return a.join(b, list(keys)).where("t <= s").groupBy("t", "s").agg(F.sum(F.col("va") * F.col("vb")).alias("g"))
 
 
-def fit_state_space(cells: DataFrame, key: str, n: int, dim: int, log: bool = True, ridge: float = 1e-3) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def series_means(cells: DataFrame, keys: tuple[str, ...], n: int, log: bool = True) -> DataFrame:
+    """keys, mu: the mean over all n ticks of each series, ticks without a cell included."""
+    v = F.log1p("x") if log else F.col("x").cast("double")
+    return cells.groupBy(*keys).agg((F.sum(v) / n).alias("mu"))
+
+
+def centred_gram(cells: DataFrame, keys: tuple[str, ...], n: int, log: bool = True) -> DataFrame:
+    """t, s, g for all t <= s: inner products of ticks over series less their means.
+
+    Only cells that occur are read: the product of two centred ticks is the plain product, less what means times each tick's
+    values sum to, plus the sum of squared means.
+    """
+    spark = cells.sparkSession
+    v = F.log1p("x") if log else F.col("x").cast("double")
+    means = series_means(cells, keys, n, log)
+    by_tick_ = cells.join(means, list(keys)).groupBy("tick").agg(F.sum(v * F.col("mu")).alias("a"))
+    square = means.agg(F.coalesce(F.sum(F.col("mu") * F.col("mu")), F.lit(0.0)).alias("m"))
+    ticks = spark.range(n).withColumnRenamed("id", "t").join(by_tick_.withColumnRenamed("tick", "t"), "t", "left").select("t", F.coalesce("a", F.lit(0.0)).alias("a"))
+    grid = ticks.join(F.broadcast(ticks.select(F.col("t").alias("s"), F.col("a").alias("b"))), F.col("t") <= F.col("s"))  # n by n ticks
+    rows = grid.join(tick_gram(cells, keys, log), ["t", "s"], "left").crossJoin(F.broadcast(square))
+    return rows.select("t", "s", (F.coalesce("g", F.lit(0.0)) - F.col("a") - F.col("b") + F.col("m")).alias("g"))
+
+
+def fit_state_space(cells: DataFrame, key: str, n: int, dim: int, log: bool = True, ridge: float = 1e-3, centre: bool = True) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """states (dim x n), transition, and eigenvalues: the leading subspace of the n x n Gram of ticks, which is small whatever the number of series."""
-    gram = np.zeros((n, n))
-    for r in tick_gram(cells.where(F.col("tick") < n), (key,), log).toLocalIterator():
+    gram, train = np.zeros((n, n)), cells.where(F.col("tick") < n)
+    for r in (centred_gram(train, (key,), n, log) if centre else tick_gram(train, (key,), log)).toLocalIterator():
         gram[r.t, r.s] = gram[r.s, r.t] = r.g
     values, vectors_ = np.linalg.eigh(gram)
     top = np.argsort(-values)[:dim]
@@ -176,20 +199,22 @@ def fit_state_space(cells: DataFrame, key: str, n: int, dim: int, log: bool = Tr
     return states, transition / max(1.0, radius), values[top]
 
 
-def forecast_state_space(cells: DataFrame, key: str, n: int, horizon: int, dim: int = 5, log: bool = True) -> DataFrame:
-    """key, tick, xhat: loadings of each series by projection on the states, states run forward."""
-    states, transition, values = fit_state_space(cells, key, n, dim, log)
+def forecast_state_space(cells: DataFrame, key: str, n: int, horizon: int, dim: int = 5, log: bool = True, centre: bool = True) -> DataFrame:
+    """key, tick, xhat: loadings of each centred series by projection on the states, states run forward, means added again."""
+    states, transition, values = fit_state_space(cells, key, n, dim, log, centre=centre)
     ahead, x = [], states[:, -1]
     for _ in range(horizon):
         x = transition @ x
         ahead.append(x)
     rows = [(t, states[:, t].tolist()) for t in range(n)]
-    spark = cells.sparkSession
+    spark, train = cells.sparkSession, cells.where(F.col("tick") < n)
     known = spark.createDataFrame(rows, "tick long, state array<double>")
     v = F.log1p("x") if log else F.col("x").cast("double")
-    load = cells.where(F.col("tick") < n).join(F.broadcast(known), "tick").groupBy(key).agg(*(F.sum(v * F.get("state", F.lit(i)) / float(max(values[i], 1e-12))).alias(f"l{i}") for i in range(dim)))
+    mu = F.sum(v) / n if centre else F.lit(0.0)
+    load = train.join(F.broadcast(known), "tick").groupBy(key).agg(mu.alias("mu"), *(F.sum(v * F.get("state", F.lit(i))).alias(f"p{i}") for i in range(dim)))
+    load = load.select(key, "mu", *(((F.col(f"p{i}") - F.col("mu") * float(states[i].sum())) / float(max(values[i], 1e-12))).alias(f"l{i}") for i in range(dim)))
     future = spark.createDataFrame([(n + i, a.tolist()) for i, a in enumerate(ahead)], "tick long, state array<double>")
-    y = sum((F.col(f"l{i}") * F.get("state", F.lit(i)) for i in range(1, dim)), F.col("l0") * F.get("state", F.lit(0)))
+    y = sum((F.col(f"l{i}") * F.get("state", F.lit(i)) for i in range(dim)), F.col("mu"))
     return load.crossJoin(F.broadcast(future)).select(key, "tick", F.greatest(F.expm1(y) if log else y, F.lit(0.0)).alias("xhat"))
 
 
@@ -251,6 +276,24 @@ def track(shares: DataFrame, n: int, horizon: int, gain: float | None = None, q:
     return shares.groupBy("topic").applyInPandas(one, "topic int, tick long, weight double")
 
 
+def drifting_counts(state: DataFrame, mode: str, n: int, decay: float) -> DataFrame:
+    """id, topic, n: counts of a mode's values in which an event of the tick t weighs decay ** (n - 1 - t): topics that drift with
+    what is recent, as of the last training tick."""
+    age = F.pow(F.lit(decay), F.lit(n - 1) - F.col("tick"))
+    return state.where(F.col("tick") < n).groupBy(F.col(mode).alias("id"), F.col("z").alias("topic")).agg(F.sum(age).alias("n"))
+
+
+def drifting_weights(state: DataFrame, mode: str, n: int, decay: float, prior: float, k: int) -> DataFrame:
+    """id, topic, weight of every value and topic. Objects: shares of topics; other modes: shares of values, by topic."""
+    counts, spark = drifting_counts(state, mode, n, decay), state.sparkSession
+    topics = F.broadcast(spark.range(k).select(F.col("id").cast("int").alias("topic")))
+    grid = counts.select("id").distinct().crossJoin(topics)  # k rows a value
+    rows = grid.join(counts, ["id", "topic"], "left").select("id", "topic", (F.coalesce("n", F.lit(0.0)) + prior).alias("n"))
+    by = "id" if mode == "object" else "topic"
+    total = rows.groupBy(by).agg(F.sum("n").alias("total"))
+    return rows.join(total if mode == "object" else F.broadcast(total), by).select("id", "topic", (F.col("n") / F.col("total")).alias("weight"))
+
+
 # -- wavelets ----------------------------------------------------------------------------------------------------------
 
 
@@ -268,6 +311,25 @@ def haar_inverse(coefs: DataFrame) -> DataFrame:
     return coefs.select("id", F.posexplode(F.array((F.col("smooth") + F.col("detail")) / root, (F.col("smooth") - F.col("detail")) / root)).alias("side", "smooth"), "pos").select("id", (2 * F.col("pos") + F.col("side")).alias("pos"), "smooth")
 
 
+def haar_pyramid(series: DataFrame, levels: int) -> DataFrame:
+    """id, level, pos, coef: the details of all levels and the smooth rest, as level levels + 1; zeros are left out. One pass a
+    level over sums that halve each time."""
+    level, out = series.select("id", F.col("tick").alias("pos"), F.col("weight").cast("double").alias("smooth")), None
+    root = float(2**0.5)
+    for h in range(1, levels + 1):
+        side = F.when(F.col("pos") % 2 == 0, F.col("smooth")).otherwise(-F.col("smooth"))
+        level = level.groupBy("id", F.expr("pos div 2").alias("pos")).agg((F.sum("smooth") / root).alias("smooth"), (F.sum(side) / root).alias("detail"))
+        rows = level.select("id", F.lit(h).alias("level"), "pos", F.col("detail").alias("coef"))
+        out = rows if out is None else out.unionByName(rows)
+    return out.unionByName(level.select("id", F.lit(levels + 1).alias("level"), "pos", F.col("smooth").alias("coef"))).where(F.abs("coef") > 1e-9)
+
+
+def haar_top(series: DataFrame, levels: int, m: int) -> DataFrame:
+    """The m greatest coefficients of each series, of equals the one of the lower level and place."""
+    best = F.row_number().over(Window.partitionBy("id").orderBy(F.round(F.abs("coef"), 9).desc(), "level", "pos"))
+    return haar_pyramid(series, levels).withColumn("rank", best).where(F.col("rank") <= m)
+
+
 # -- tensor factors ----------------------------------------------------------------------------------------------------
 
 
@@ -278,17 +340,37 @@ def mode_gram(cells: DataFrame, mode: str, others: tuple[str, ...]) -> DataFrame
 
 
 def hosvd_basis(cells: DataFrame, mode: str, others: tuple[str, ...], rank: int) -> tuple[list, np.ndarray]:
-    """Values of a mode (which must be small, as its Gram goes to the driver) and the leading left singular vectors."""
+    """Values of a mode (which must be small, as its Gram goes to the driver) and the leading left singular vectors, signs by their largest entry."""
+    if (size := cells.agg(F.count_distinct(mode)).first()[0]) > 5_000:
+        raise ValueError(f"{mode} has {size} values; a dense Gram is for at most 5,000")
     rows = mode_gram(cells, mode, others).collect()
     ids = sorted({r.i for r in rows} | {r.j for r in rows})
-    if len(ids) > 5_000:
-        raise ValueError(f"{mode} has {len(ids)} values; a dense Gram is for at most 5,000")
     at = {v: i for i, v in enumerate(ids)}
     gram = np.zeros((len(ids), len(ids)))
     for r in rows:
         gram[at[r.i], at[r.j]] = gram[at[r.j], at[r.i]] = r.g
     values, vectors_ = np.linalg.eigh(gram)
-    return ids, vectors_[:, np.argsort(-values)[:rank]]
+    basis = vectors_[:, np.argsort(-values)[:rank]]
+    return ids, basis * np.sign(basis[np.abs(basis).argmax(0), np.arange(basis.shape[1])])
+
+
+def hosvd(cells: DataFrame, ranks: dict[str, int]) -> tuple[dict[str, DataFrame], DataFrame]:
+    """Bases (id, v) of every mode, and the core: one column of places a mode, and value.
+
+    Cells are contracted one mode after the other; each step sums cells with the same rest first, so the core costs cells times ranks.
+    """
+    spark, modes, kinds = cells.sparkSession, list(ranks), dict(cells.dtypes)
+    bases, left, core = {}, list(ranks), cells.withColumn("value", F.col("x").cast("double"))
+    for m in modes:
+        ids, basis = hosvd_basis(cells, m, tuple(o for o in modes if o != m), ranks[m])
+        bases[m] = spark.createDataFrame([(i, [float(x) for x in row]) for i, row in zip(ids, basis)], f"id {kinds[m]}, v array<double>")
+    done: list[str] = []
+    for m in modes:
+        left.remove(m)
+        rows = core.join(F.broadcast(bases[m].withColumnRenamed("id", m)), m).select(*left, *done, F.posexplode("v").alias(f"p_{m}", "w"), "value")  # at most 5,000 values
+        done.append(f"p_{m}")
+        core = rows.groupBy(*left, *done).agg(F.sum(F.col("value") * F.col("w")).alias("value"))
+    return bases, core
 
 
 def mttkrp(cells: DataFrame, mode: str, first: tuple[str, DataFrame], second: tuple[str, DataFrame], k: int) -> DataFrame:
@@ -326,14 +408,14 @@ def cp_als(cells: DataFrame, modes: tuple[str, str, str], k: int, iterations: in
 
 
 def fit_lda(cells: DataFrame, k: int, iterations: int = 10, seed: int = 7):
-    """MLlib's LDA with objects as documents and actors as words; actor ids must be dense from 0."""
+    """MLlib's LDA with objects as documents and actors as words, as sparse vectors; actor ids must be dense from 0."""
     from pyspark.ml.clustering import LDA
-    from pyspark.ml.functions import array_to_vector
+    from pyspark.ml.linalg import Vectors, VectorUDT
 
     size = cells.agg(F.max("actor")).first()[0] + 1
-    rows = cells.groupBy("object", "actor").agg(F.sum("x").alias("x")).groupBy("object").agg(F.map_from_entries(F.collect_list(F.struct("actor", "x"))).alias("m"))
-    dense = F.transform(F.sequence(F.lit(0), F.lit(size - 1)), lambda i: F.coalesce(F.try_element_at("m", i.cast("long")), F.lit(0)).cast("double"))
-    docs = rows.select(F.col("object").alias("id"), array_to_vector(dense).alias("features"))
+    rows = cells.groupBy("object", "actor").agg(F.sum("x").cast("double").alias("x")).groupBy("object").agg(F.sort_array(F.collect_list(F.struct("actor", "x"))).alias("m"))
+    sparse = F.udf(lambda m: Vectors.sparse(size, [r[0] for r in m], [r[1] for r in m]), VectorUDT())  # one call an object
+    docs = rows.select(F.col("object").alias("id"), sparse("m").alias("features"))
     return LDA(k=k, maxIter=iterations, seed=seed).fit(docs), docs
 
 

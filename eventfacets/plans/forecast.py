@@ -14,7 +14,8 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from eventfacets.functions.rng import uniform
-from eventfacets.plans.multiscale import scale_up, windows_geometric
+from eventfacets.plans.gibbs import FacetConfig, fit_levels_naive, match_topics
+from eventfacets.plans.multiscale import dense_grid, scale_up, windows_geometric
 from eventfacets.scratch import settle
 from eventfacets.ship import ship_package
 
@@ -193,6 +194,20 @@ def forecast_naive_levels(series: dict[int, DataFrame], horizon: int, lags: int
     return rows.groupBy("topic").applyInPandas(one, "topic int, tick long, weight double")
 
 
+def forecast_per_level(events: DataFrame, cfg: FacetConfig, windows: Sequence[int], sweeps: int, horizon: int, lags: int = 5) -> DataFrame:
+    """topic, tick, weight: an inference for each window length, its topics named after those of single ticks, and one regression
+    on the lags of all levels. What sharing one inference saves."""
+    models = fit_levels_naive(events, cfg, windows, sweeps)
+    series = {}
+    for w, model in models.items():
+        rows = model.times().select("topic", F.col("id").alias("tick"), "weight")
+        if w != 1:
+            names = match_topics(models[1].objects(), model.objects(), cfg.k)
+            rows = rows.withColumn("topic", F.element_at(F.create_map(*(F.lit(v).cast("int") for pair in names.items() for v in pair)), F.col("topic")))
+        series[w] = dense_grid(rows, events.sparkSession, cfg.k, -(-cfg.n_ticks // w))
+    return forecast_naive_levels(series, horizon, lags)
+
+
 def single_scale(coefficients: int = 40) -> Forecaster:
     return Forecaster((Design((1,), coefficients),))
 

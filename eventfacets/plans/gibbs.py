@@ -80,22 +80,33 @@ def counts_long(state: DataFrame, mode: str) -> DataFrame:
     return state.groupBy(F.col(mode).alias("id"), F.col("z").alias("topic")).agg(F.count(F.lit(1)).alias("n"))
 
 
+def _weight(cfg: FacetConfig, r: str, exclude: bool) -> str:
+    """The unnormalised weight of topic r (a number or a name) over columns n_<mode> and n_total, as text."""
+    own = f" - CAST(z = {r} AS BIGINT)" if exclude else ""
+    w = f"(n_object[{r}]{own} + {cfg.alpha!r}D)"
+    for m in cfg.modes[1:]:
+        w += f" * ((n_{m}[{r}]{own} + {cfg.prior(m)!r}D) / (n_total[{r}]{own} + {cfg.prior(m) * cfg.size(m)!r}D))"
+    return w
+
+
 def _weights(cfg: FacetConfig, exclude: bool = True) -> list[Column]:
-    """Unnormalised weights of each topic over columns n_<mode> and n_total. As text, since building k times modes columns one by one takes longer than a small sweep."""
-    out = []
-    for r in range(cfg.k):
-        own = f" - CAST(z = {r} AS BIGINT)" if exclude else ""
-        w = f"(n_object[{r}]{own} + {cfg.alpha!r}D)"
-        for m in cfg.modes[1:]:
-            w += f" * ((n_{m}[{r}]{own} + {cfg.prior(m)!r}D) / (n_total[{r}]{own} + {cfg.prior(m) * cfg.size(m)!r}D))"
-        out.append(F.expr(w))
-    return out
+    """As text, since building k times modes columns one by one takes longer than a small sweep."""
+    return [F.expr(_weight(cfg, str(r), exclude)) for r in range(cfg.k)]
+
+
+#: Topics up to which each weight is a column of its own; beyond, generated code would grow with their number.
+FEW_TOPICS = 8
 
 
-def _drawn(rows: DataFrame, names: list[str], weights: list[Column], u: Column) -> DataFrame:
+def _drawn(rows: DataFrame, names: list[str], cfg: FacetConfig, u: Column) -> DataFrame:
     """rows with z drawn anew: weights and the draw are columns first, then running sums, so that nothing is computed twice."""
-    k = len(weights)
-    rows = rows.select(*names, u.alias("u"), *(w.alias(f"w{r}") for r, w in enumerate(weights)))
+    k = cfg.k
+    if k > FEW_TOPICS:  # the same sums in the same order, in one array
+        w = F.expr(f"transform(sequence(0, {k - 1}), r -> {_weight(cfg, 'r', True)})")
+        rows = rows.select(*names, u.alias("u"), w.alias("w")).withColumn("most", F.expr("u * aggregate(w, 0D, (a, x) -> a + x)"))
+        z = F.expr(f"CAST(least(aggregate(w, named_struct('s', 0D, 'z', 0), (a, x) -> named_struct('s', a.s + x, 'z', a.z + IF(a.s + x <= most, 1, 0))).z, {k - 1}) AS INT)")
+        return rows.select(*(z.alias("z") if c == "z" else F.col(c) for c in names))
+    rows = rows.select(*names, u.alias("u"), *(w.alias(f"w{r}") for r, w in enumerate(_weights(cfg))))
     rows = rows.select(*names, "u", *(F.expr(" + ".join(f"w{q}" for q in range(r + 1))).alias(f"s{r}") for r in range(k)))
     cases = " ".join(f"WHEN u * s{k - 1} < s{r} THEN {r}" for r in range(k - 1))
     z = F.expr(f"CAST(CASE {cases} ELSE {k - 1} END AS INT)" if cases else "0")
@@ -145,7 +156,7 @@ def topic_conditional(state: DataFrame, cfg: FacetConfig) -> DataFrame:
 def sweep_synchronous(state: DataFrame, cfg: FacetConfig, it: int, tables: DataFrame | None = None) -> DataFrame:
     """The state with every label redrawn from the counts before. A chain of sweeps settles each of them, as `sweeps` does."""
     u = uniform(cfg.seed, F.col("event_id"), f"sweep{it}")
-    return _drawn(with_counts(state, cfg, tables), state.columns, _weights(cfg), u)
+    return _drawn(with_counts(state, cfg, tables), state.columns, cfg, u)
 
 
 def sweeps(state: DataFrame, cfg: FacetConfig, first: int, last: int) -> DataFrame:
@@ -274,8 +285,11 @@ def log_likelihood(state: DataFrame, cfg: FacetConfig, tables: DataFrame | None
     """n_events and loglik: the sum over events of the log of the mixture's probability of actor and tick given the object."""
     rows = with_counts(state, cfg, tables)
     n_object = F.aggregate("n_object", F.lit(0).cast("long"), lambda a, b: a + b)
-    mixture = sum(_weights(cfg, exclude=False)[1:], _weights(cfg, exclude=False)[0]) / (n_object + cfg.alpha * cfg.k)
-    return rows.agg(F.count(F.lit(1)).alias("n_events"), F.sum(F.log(mixture)).alias("loglik"))
+    if cfg.k > FEW_TOPICS:
+        every = F.expr(f"aggregate(transform(sequence(0, {cfg.k - 1}), r -> {_weight(cfg, 'r', False)}), 0D, (a, x) -> a + x)")
+    else:
+        every = sum(_weights(cfg, exclude=False)[1:], _weights(cfg, exclude=False)[0])
+    return rows.agg(F.count(F.lit(1)).alias("n_events"), F.sum(F.log(every / (n_object + cfg.alpha * cfg.k))).alias("loglik"))
 
 
 @dataclass

@@ -13,7 +13,7 @@ from eventfacets.plans.gibbs import FacetConfig, estimate, fit_facets, init_topi
 from eventfacets.plans.multiscale import dense_grid
 from eventfacets.plans.tensor import event_tensor
 from eventfacets.scratch import settle, settle_once
-from eventfacets.sources.events import K, N_TICKS, N_TRAIN, planted, planted_sql
+from eventfacets.sources.events import K, N_TICKS, N_TRAIN, planted, planted_six, planted_sql, viewing_top
 
 PL = planted_sql()
 PERIOD = 84  # two-hour ticks of a week
@@ -125,17 +125,24 @@ class Planted:
     The method's own steps from tensor to counts are checked on it, apart from what inference finds; `Chain` and `Inferred` find their labels.
     """
 
-    def __init__(self, spark: SparkSession, sf_dir: str, n: int = N_TRAIN):
-        self.spark, self.sf_dir, self.n, self.all = spark, sf_dir, n, planted_table(spark, sf_dir)
-        self.cfg = FacetConfig(**{**sized(self.all).__dict__, "n_ticks": n})
-        self.state = self.labelled(self.all.where(F.col("tick") < n) if n < N_TICKS else self.all)
+    k, train, total, period = K, N_TRAIN, N_TICKS, PERIOD
+
+    def __init__(self, spark: SparkSession, sf_dir: str, n: int | None = None):
+        n = n or self.train
+        self.spark, self.sf_dir, self.n, self.horizon = spark, sf_dir, n, self.total - self.train
+        self.all = self.events()
+        self.cfg = FacetConfig(**{**sized(self.all).__dict__, "n_ticks": n, "k": self.k})
+        self.state = self.labelled(self.all.where(F.col("tick") < n) if n < self.total else self.all)
         self.objects, self.actors = estimate(self.state, "object", self.cfg), estimate(self.state, "actor", self.cfg)
         times = estimate(self.state, "tick", self.cfg).select("topic", F.col("id").alias("tick"), "weight")
         totals = {r["z"]: r["count"] for r in self.state.groupBy("z").count().collect()}
         fill = F.element_at(F.create_map(*(x for z in range(self.cfg.k) for x in (F.lit(z), F.lit(self.cfg.gamma / (totals.get(z, 0) + self.cfg.gamma * n))))), F.col("topic"))
         grid = dense_grid(times, spark, self.cfg.k, n, fill=-1.0)
         self.times = grid.withColumn("weight", F.when(F.col("weight") < 0, fill).otherwise(F.col("weight")))
-        self.gain = self.state.groupBy("object").agg((HORIZON * (F.count(F.lit(1)) / float(n))).alias("g"))
+        self.gain = self.state.groupBy("object").agg((self.horizon * (F.count(F.lit(1)) / float(n))).alias("g"))
+
+    def events(self) -> DataFrame:
+        return planted_table(self.spark, self.sf_dir)
 
     def labelled(self, events: DataFrame) -> DataFrame:
         return events
@@ -146,7 +153,7 @@ class Planted:
         return self.times.withColumn("weight", F.col("weight") * self.n)
 
     def forecast(self) -> DataFrame:
-        return seasonal_profile(self.times, PERIOD, N_TRAIN, HORIZON)
+        return seasonal_profile(self.times, self.period, self.train, self.horizon)
 
     @property
     def chat(self) -> DataFrame:
@@ -160,7 +167,7 @@ class Planted:
     def test(self) -> DataFrame:
         """Test cells of known objects and actors."""
         known = lambda m, d: d.select(F.col("id").alias(m)).distinct()
-        return self.cells.where(F.col("tick") >= N_TRAIN).join(known("object", self.objects), "object", "left_semi").join(known("actor", self.actors), "actor", "left_semi")
+        return self.cells.where(F.col("tick") >= self.train).join(known("object", self.objects), "object", "left_semi").join(known("actor", self.actors), "actor", "left_semi")
 
 
 class Chain(Planted):
@@ -171,24 +178,55 @@ class Chain(Planted):
         return settle_once(self.spark, ("chain", self.sf_dir, self.n), lambda: sweeps(settle(init_topics(rows, self.cfg), "state"), self.cfg, 1, CHAIN_SWEEPS), "chain")
 
     def forecast(self) -> DataFrame:
-        return settle_once(self.spark, ("chain forecast", self.sf_dir, self.n), lambda: forecast_ar(self.series, fit_ar2(self.series), HORIZON), "forecast")
+        return settle_once(self.spark, ("chain forecast", self.sf_dir, self.n), lambda: forecast_ar(self.series, fit_ar2(self.series), self.horizon), "forecast")
 
 
 class Inferred(Planted):
     """The method end to end (forecasts of 0 are raised to a millionth of the mean, so that perplexities are finite): labels that the sampler finds in the training events, of several restarts those of the best likelihood,
     and the multi-scale forecast of their topics.
 
-    True labels only give the found topics their names, by matching objects, so that measures by topic can be compared.
+    True labels only give the found topics their names, by matching objects, so that measures by topic can be compared; a log
+    without them keeps the sampler's numbers.
     """
 
+    #: Sweeps and restarts, and whether there are true labels to name the topics after.
+    sweeps, restarts, named = 20, 3, True
+
     def labelled(self, events: DataFrame) -> DataFrame:
         def fit() -> DataFrame:
-            model = fit_facets(events.select("event_id", "object", "actor", "tick"), self.cfg, sweeps=20, restarts=3)
-            names = match_topics(estimate(events, "object", self.cfg), model.objects(), K)
+            model = fit_facets(events.select("event_id", "object", "actor", "tick"), self.cfg, sweeps=self.sweeps, restarts=self.restarts)
+            if not self.named:
+                return model.state
+            names = match_topics(estimate(events, "object", self.cfg), model.objects(), self.k)
             named = F.element_at(F.create_map(*(F.lit(v) for pair in names.items() for v in pair)), F.col("z"))
             return model.state.withColumn("z", named.cast("int"))
 
-        return settle_once(self.spark, ("inferred", self.sf_dir, self.n), fit, "inferred")
+        return settle_once(self.spark, (type(self).__name__, self.sf_dir, self.n), fit, "inferred")
 
     def forecast(self) -> DataFrame:
-        return settle_once(self.spark, ("inferred forecast", self.sf_dir, self.n), lambda: multi_scale(self.n).forecast(self.series, HORIZON).withColumn("weight", F.greatest("weight", F.lit(1e-6))), "forecast")
+        return settle_once(self.spark, (type(self).__name__, "forecast", self.sf_dir, self.n), lambda: multi_scale(self.n).forecast(self.series, self.horizon).withColumn("weight", F.greatest("weight", F.lit(1e-6))), "forecast")
+
+
+class InferredSix(Inferred):
+    """Six topics: the planted three, and three more with objects of their own and the day turned by half, as in the second facet plot."""
+
+    k, sweeps, restarts = 6, 15, 2
+
+    def events(self) -> DataFrame:
+        return settle_once(self.spark, ("planted six", self.sf_dir), lambda: planted_six(self.spark, self.sf_dir), "planted")
+
+
+class InferredThirty(Inferred):
+    """Thirty topics, as many as the reference has in its forecasts, from one chain of twelve sweeps."""
+
+    k, sweeps, restarts, named = 30, 12, 1, False
+
+
+class InferredViewing(Inferred):
+    """The second log: purchases of the hundred most bought parts by customers, in weeks; two thirds train."""
+
+    train, total, period = 230, 345, 52
+    sweeps, restarts, named = 15, 2, False
+
+    def events(self) -> DataFrame:
+        return settle_once(self.spark, ("viewing", self.sf_dir), lambda: viewing_top(self.spark, self.sf_dir, 100), "viewing")

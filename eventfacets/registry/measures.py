@@ -6,14 +6,14 @@ from pyspark.sql import functions as F
 
 from eventfacets.plans import forecast as fc
 from eventfacets.plans import gibbs, measures, tensor, views
-from eventfacets.plans.baselines import control_mean, control_seasonal, fit_long_ar, fit_sparse_ar, forecast_sparse_ar, forecast_state_space, tick_shares, track
+from eventfacets.plans.baselines import control_mean, control_seasonal, drifting_weights, fit_long_ar, fit_sparse_ar, forecast_sparse_ar, forecast_state_space, tick_shares, track
 from eventfacets.plans.multiscale import windows_geometric
 from eventfacets.registry import query
-from eventfacets.registry.common import CELLS_SQL, HORIZON, PERIOD, PL, Inferred, Planted, gibbs_sql, model_sql, planted_table, r6, sized, with_
+from eventfacets.registry.common import CELLS_SQL, HORIZON, PERIOD, PL, Inferred, InferredSix, InferredThirty, InferredViewing, Planted, gibbs_sql, model_sql, planted_table, r6, sized, with_
 from eventfacets.registry.forecast import FULL, MASS, each, generate_sql
 from eventfacets.registry.methods import EV3, outlier_sql
 from eventfacets.scratch import settle
-from eventfacets.sources.events import K, N_TICKS, N_TRAIN, VIEWING_SQL, clicks, clicks_sql, viewing
+from eventfacets.sources.events import K, N_TICKS, N_TRAIN, VIEWING_SQL, clicks, clicks_sql, planted_six, planted_six_sql, viewing
 
 MODES = ["object", "actor", "tick"]
 PROB = """pr AS (SELECT t.object, t.actor, t.tick, t.x, sum(o.weight * c.weight * a.weight) AS pj, sum(o.weight * c.weight) AS pt
@@ -158,8 +158,8 @@ _TERN = "SELECT id, round(max(CASE WHEN topic = 0 THEN weight END), 6) AS w0, ro
 _MEM = "mem AS (SELECT a.id, a.topic, (a.n + 0.5::DOUBLE) / (sum(a.n) OVER (PARTITION BY a.id) + 1.5::DOUBLE) AS weight FROM am a)"
 
 
-def _wide(m):
-    return m.groupBy("id").agg(*(F.round(F.max(F.when(F.col("topic") == r, F.col("weight"))), 6).alias(f"w{r}") for r in range(K)))
+def _wide(m, k=K):
+    return m.groupBy("id").agg(*(F.round(F.max(F.when(F.col("topic") == r, F.col("weight"))), 6).alias(f"w{r}") for r in range(k)))
 
 
 @query("w_facetplot_objects", with_(PL, model_sql(), then=_TERN.format("om")))
@@ -277,13 +277,13 @@ def _(p):
 
 
 def _forecasts(p):
-    y = p.times.withColumn("weight", F.col("weight") * N_TRAIN)
-    yield "multi-scale", fc.multi_scale(N_TRAIN).forecast(y, HORIZON)
-    yield "multi-scale, literal", fc.Forecaster((fc.Design(tuple(windows_geometric(N_TRAIN)), 5),)).forecast(y, HORIZON)
-    yield "single-scale", fc.single_scale(40).forecast(y, HORIZON)
-    yield "tracker", track(tick_shares(p.state), N_TRAIN, HORIZON)
-    yield "constant", y.groupBy("topic").agg(F.avg("weight").alias("weight")).crossJoin(p.state.sparkSession.range(N_TRAIN, N_TICKS).withColumnRenamed("id", "tick")).select("topic", "tick", "weight")
-    yield "seasonal", fc.seasonal_profile(y, PERIOD, N_TRAIN, HORIZON)
+    y = settle(p.series, "series")  # several fits read it
+    yield "multi-scale", fc.multi_scale(p.n).forecast(y, p.horizon)
+    yield "multi-scale, literal", fc.Forecaster((fc.Design(tuple(windows_geometric(p.n)), 5),)).forecast(y, p.horizon)
+    yield "single-scale", fc.single_scale(40).forecast(y, p.horizon)
+    yield "tracker", track(tick_shares(p.state), p.n, p.horizon)
+    yield "constant", y.groupBy("topic").agg(F.avg("weight").alias("weight")).crossJoin(p.spark.range(p.n, p.n + p.horizon).withColumnRenamed("id", "tick")).select("topic", "tick", "weight")
+    yield "seasonal", fc.seasonal_profile(y, p.period, p.n, p.horizon)
 
 
 def _major_forecast(p):
@@ -301,55 +301,131 @@ def _perplexity_compare(p):
     out = None
     for name, chat in _forecasts(p):
         chat = fc.rescale_horizon(chat.withColumn("weight", F.greatest("weight", F.lit(1e-6))))
-        rows = measures.perplexity(measures.cell_probability(p.test, p.objects, p.actors, chat, "given_object", K)).select(F.lit(name).alias("method"), F.round("perplexity", 3).alias("perplexity"))
+        rows = measures.perplexity(measures.cell_probability(p.test, p.objects, p.actors, chat, "given_object", p.k)).select(F.lit(name).alias("method"), F.round("perplexity", 3).alias("perplexity"))
         out = rows if out is None else out.unionByName(rows)
-    return out
+    objects, actors, flat = _drifting(p)
+    return _of(out, "drifting topics", measures.perplexity(measures.cell_probability(p.test, objects, actors, flat, "given_object", p.k)).select(F.round("perplexity", 3).alias("perplexity")))
+
+
+def _drifting(p):
+    """objects, actors and a constant forecast of topics that drift with recent events, frozen at the last training tick."""
+    decay = 0.95
+    objects, actors = (drifting_weights(p.state, m, p.n, decay, p.cfg.prior(m), p.k) for m in ("object", "actor"))
+    flat = p.spark.range(p.k * p.horizon).select(F.expr(f"cast(id div {p.horizon} as int)").alias("topic"), (F.col("id") % p.horizon + p.n).alias("tick"), F.lit(1.0 / p.horizon).alias("weight"))
+    return objects, actors, flat
+
+
+def _of(out, name, rows):
+    rows = rows.select(F.lit(name).alias("method"), *rows.columns)
+    return rows if out is None else out.unionByName(rows)
 
 
-def _rmse_compare(p):
+def _overall(rows, by):
+    """rmse of rows of tick, sse and cells: by tick, or over all."""
+    return rows.groupBy(*by).agg(F.sqrt(F.sum("sse") / F.sum("cells")).alias("rmse")).select(*by, *r6("rmse"))
+
+
+def _rmse_compare(p, by=()):
     """RMSE over actor by tick of the test weeks: topic forecasts, autoregression and state space by actor, and controls."""
-    spark = p.state.sparkSession
+    spark = p.spark
     known = p.actors.select(F.col("id").alias("actor")).distinct()
     users = tensor.marginal(p.cells, ["actor", "tick"]).join(known, "actor", "left_semi")
-    train, test = tensor.split(users, N_TRAIN)
-    grid = known.crossJoin(F.broadcast(spark.range(N_TRAIN, N_TICKS).withColumnRenamed("id", "tick")))
+    train, test = tensor.split(users, p.n)
+    grid = known.crossJoin(F.broadcast(spark.range(p.n, p.n + p.horizon).withColumnRenamed("id", "tick")))
     estimates = [(name, fc.estimate_marginal("actor", p.objects, p.actors, fc.rescale_horizon(chat), p.gain)) for name, chat in _forecasts(p)]
+    objects, actors, flat = _drifting(p)
     estimates += [
-        ("autoregression", forecast_sparse_ar(train, fit_long_ar(train, ("actor",), 40, N_TRAIN), ("actor",), N_TRAIN, HORIZON)),
-        ("autoregression, 12 lags", forecast_sparse_ar(train, fit_sparse_ar(train, ("actor",), 12, N_TRAIN, 8, 1e-3), ("actor",), N_TRAIN, HORIZON)),
-        ("state space", forecast_state_space(users, "actor", N_TRAIN, HORIZON, 5)),
-        ("mean by actor", grid.join(control_mean(users, ("actor",), N_TRAIN), "actor")),
-        ("last week by actor", control_seasonal(users, ("actor",), N_TRAIN, HORIZON, PERIOD)),
+        ("drifting topics", fc.estimate_marginal("actor", objects, actors, flat, p.gain)),
+        ("autoregression", forecast_sparse_ar(train, fit_long_ar(train, ("actor",), 40, p.n), ("actor",), p.n, p.horizon)),
+        ("autoregression, 12 lags", forecast_sparse_ar(train, fit_sparse_ar(train, ("actor",), 12, p.n, 8, 1e-3), ("actor",), p.n, p.horizon)),
+        ("state space", forecast_state_space(users, "actor", p.n, p.horizon, 5)),
+        ("state space, not centred", forecast_state_space(users, "actor", p.n, p.horizon, 5, centre=False)),
+        ("mean by actor", grid.join(control_mean(users, ("actor",), p.n), "actor")),
+        ("last week by actor", control_seasonal(users, ("actor",), p.n, p.horizon, p.period)),
     ]
     out = None
     for name, est in estimates:
-        rows = grid.join(est, ["actor", "tick"], "left").join(test, ["actor", "tick"], "left").select(F.coalesce("xhat", F.lit(0.0)).alias("h"), F.coalesce("x", F.lit(0)).alias("x"))
-        rows = rows.agg(F.sqrt(F.avg((F.col("h") - F.col("x")) * (F.col("h") - F.col("x")))).alias("rmse")).select(F.lit(name).alias("method"), *r6("rmse"))
-        out = rows if out is None else out.unionByName(rows)
+        off = F.coalesce("xhat", F.lit(0.0)) - F.coalesce("x", F.lit(0))
+        rows = grid.join(est, ["actor", "tick"], "left").join(test, ["actor", "tick"], "left").groupBy("tick").agg(F.sum(off * off).alias("sse"), F.count(F.lit(1)).alias("cells"))
+        out = _of(out, name, _overall(rows, by))
     return out
 
 
-def _rmse_individual(p):
+def _rmse_individual(p, by=()):
     """RMSE over object by actor by tick of the test weeks, every cell of known objects and actors: topic forecasts, autoregression and state space by pair, and nothing at all."""
     keys, test = ["object", "actor"], p.test
-    train = p.cells.where(F.col("tick") < N_TRAIN)
-    cells = p.objects.select("id").distinct().count() * p.actors.select("id").distinct().count() * HORIZON
+    train = p.cells.where(F.col("tick") < p.n)
+    cells = p.objects.select("id").distinct().count() * p.actors.select("id").distinct().count()
     out = None
-    for name, chat in _forecasts(p):
-        chat = fc.rescale_horizon(chat)
-        est = fc.estimate_counts(test.drop("x"), p.objects, p.actors, chat, p.gain, K)
-        rows = measures.rmse_individual(test, est, p.objects, p.actors, chat, p.gain, K).agg(F.sqrt(F.sum("sse") / cells).alias("rmse")).select(F.lit(name).alias("method"), *r6("rmse"))
-        out = rows if out is None else out.unionByName(rows)
+    chats = [(name, p.objects, p.actors, fc.rescale_horizon(chat)) for name, chat in _forecasts(p)] + [("drifting topics", *_drifting(p))]
+    for name, objects, actors, chat in chats:
+        est = fc.estimate_counts(test.drop("x"), objects, actors, chat, p.gain, p.k)
+        rows = measures.rmse_individual(test, est, objects, actors, chat, p.gain, p.k).select("tick", "sse", F.lit(cells).alias("cells"))
+        out = _of(out, name, _overall(rows, by))
     paired = train.select(F.struct(*keys).alias("pair"), "tick", "x")
-    space = forecast_state_space(paired, "pair", N_TRAIN, HORIZON, 5).select("pair.object", "pair.actor", "tick", "xhat")
-    pairs = [("autoregression", forecast_sparse_ar(train, fit_long_ar(train, keys, 40, N_TRAIN), keys, N_TRAIN, HORIZON)), ("state space", space), ("nothing", space.limit(0))]
+    space = forecast_state_space(paired, "pair", p.n, p.horizon, 5).select("pair.object", "pair.actor", "tick", "xhat")
+    ticks = p.spark.range(p.n, p.n + p.horizon).withColumnRenamed("id", "tick")
+    pairs = [("autoregression", forecast_sparse_ar(train, fit_long_ar(train, keys, 40, p.n), keys, p.n, p.horizon)), ("state space", space), ("nothing", space.limit(0))]
     for name, est in pairs:  # pairs that never occurred in training forecast 0
         off = F.coalesce("xhat", F.lit(0.0)) - F.coalesce("x", F.lit(0))
-        rows = est.join(test, [*keys, "tick"], "full").agg(F.sqrt(F.sum(off * off) / cells).alias("rmse")).select(F.lit(name).alias("method"), *r6("rmse"))
-        out = out.unionByName(rows)
+        rows = est.join(test, [*keys, "tick"], "full").groupBy("tick").agg(F.sum(off * off).alias("sse"))
+        rows = ticks.join(rows, "tick", "left").select("tick", F.coalesce("sse", F.lit(0.0)).alias("sse"), F.lit(cells).alias("cells"))
+        out = _of(out, name, _overall(rows, by))
     return out
 
 
-for _name, _compare in (("w_major_forecast", _major_forecast), ("w_perplexity_compare", _perplexity_compare), ("w_rmse_compare", _rmse_compare), ("w_rmse_individual", _rmse_individual)):
+def _perplexity_ticks(p):
+    """Perplexity of each test tick, of the forecaster, its ablation, and topics that drift and stop."""
+    out = None
+    chats = [(name, p.objects, p.actors, fc.rescale_horizon(chat.withColumn("weight", F.greatest("weight", F.lit(1e-6))))) for name, chat in _forecasts(p) if name in ("multi-scale", "single-scale", "tracker")]
+    for name, objects, actors, chat in [*chats, ("drifting topics", *_drifting(p))]:
+        rows = measures.perplexity(measures.cell_probability(p.test, objects, actors, chat, "given_object", p.k), ("tick",)).select("tick", F.round("perplexity", 3).alias("perplexity"))
+        out = _of(out, name, rows)
+    return out
+
+
+for _name, _compare in (("w_major_forecast", _major_forecast), ("w_perplexity_compare", _perplexity_compare), ("w_rmse_compare", _rmse_compare), ("w_rmse_individual", _rmse_individual), ("w_perplexity_tick", _perplexity_ticks),
+                        ("w_rmse_compare_tick", lambda p: _rmse_compare(p, ("tick",))), ("w_rmse_individual_tick", lambda p: _rmse_individual(p, ("tick",)))):
     query(_name)(lambda spark, d, compare=_compare: compare(Inferred(spark, d)))
     query(f"{_name}_known")(lambda spark, d, compare=_compare: compare(Planted(spark, d)))
+
+
+#: The experiments' other settings: thirty topics, and the second log.
+for _name, _model in (("k30", InferredThirty), ("viewing", InferredViewing)):
+    query(f"w_rmse_compare_{_name}")(lambda spark, d, model=_model: _rmse_compare(model(spark, d)))
+    query(f"w_perplexity_tick_{_name}")(lambda spark, d, model=_model: _perplexity_ticks(model(spark, d)))
+
+
+@query("m_planted_six", with_(PL, planted_six_sql(), then="SELECT event_id, actor, z, object, tick FROM six"))
+def _(spark, d):
+    return planted_six(spark, d)
+
+
+def _all(model, spark, d):
+    """A model of all ticks, for views."""
+    return model(spark, d, model.total)
+
+
+for _name, _model in (("six", InferredSix), ("viewing", InferredViewing)):
+    query(f"e_facetplot_objects_{_name}")(lambda spark, d, model=_model: _wide(_all(model, spark, d).objects, model.k))
+    query(f"e_facetplot_time_{_name}")(lambda spark, d, model=_model: views.profile(_all(model, spark, d).times, model.period).withColumn("weight", F.round("weight", 8)))
+
+
+@query("e_daily_shape_six")
+def _(spark, d):
+    """The share of each topic's events by slot of the day, of six inferred topics."""
+    return views.profile(_all(InferredSix, spark, d).times, 12).withColumn("weight", F.round("weight", 8))
+
+
+@query("e_agreement_six")
+def _(spark, d):
+    p = _all(InferredSix, spark, d)
+    labels = p.state.select("event_id", F.col("z").alias("found")).join(p.all.select("event_id", F.col("z").alias("truth")), "event_id")
+    return measures.purity(labels).crossJoin(measures.nmi(labels)).select(*r6("purity", "nmi"))
+
+
+@query("e_outlier_viewing")
+def _(spark, d):
+    """The parts of the second log whose membership lies farthest from any one topic."""
+    rows = views.membership_outliers(_all(InferredViewing, spark, d).objects, K, 10)
+    return rows.orderBy(F.round("entropy", 6).desc(), "id").limit(5).select("id", "n", *r6("entropy"))

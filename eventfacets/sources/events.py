@@ -72,22 +72,46 @@ def planted_sql() -> str:
       FROM pz JOIN cdf ON cdf.topic = z AND floor({u('tick')} * total) >= lo AND floor({u('tick')} * total) < hi)"""
 
 
+def planted_six(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """planted with twice the topics: half of the events go to topics 3 to 5, with objects from 100 on and the slots of a day turned by six."""
+    rows = planted(spark, sf_dir)
+    second = uniform(SEED, F.col("event_id"), "second") < 0.5
+    turned = F.expr("tick div 12 * 12 + (tick + 6) % 12")
+    return rows.select(
+        "event_id", "actor", F.when(second, F.col("z") + K).otherwise(F.col("z")).cast("int").alias("z"), F.when(second, F.col("object") + 100).otherwise(F.col("object")).alias("object"),
+        F.when(second, turned).otherwise(F.col("tick")).alias("tick"),
+    )
+
+
+def planted_six_sql() -> str:
+    return f"""six AS (SELECT event_id, actor, (CASE WHEN b THEN z + {K} ELSE z END)::INTEGER AS z, CASE WHEN b THEN object + 100 ELSE object END AS object,
+      CASE WHEN b THEN floor(tick / 12)::BIGINT * 12 + (tick + 6) % 12 ELSE tick END AS tick FROM (SELECT *, {uniform_sql(SEED, 'event_id', "'second'")} < 0.5::DOUBLE AS b FROM planted))"""
+
+
 # -- viewing: purchases as a second log --------------------------------------------------------------------------------
 
 
 def viewing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """object (brand), part, actor (customer), segment, priority, week and month of the order, weight (quantity)."""
+    """event_id (order and line), object (brand), part, actor (customer), segment, priority, week and month of the order, weight (quantity)."""
     li, o = load(spark, sf_dir, "lineitem"), load(spark, sf_dir, "orders")
     p, c = load(spark, sf_dir, "part"), load(spark, sf_dir, "customer")
     day = F.date_diff(F.col("o_orderdate").cast("date"), F.lit("1995-01-01").cast("date"))
     month = (F.year("o_orderdate") - 1995) * 12 + F.month("o_orderdate") - 1
     return (
         li.join(o, F.col("l_orderkey") == F.col("o_orderkey")).join(p, F.col("l_partkey") == F.col("p_partkey")).join(c, F.col("o_custkey") == F.col("c_custkey"))
-        .select(F.col("p_brand").alias("object"), F.col("l_partkey").alias("part"), F.col("o_custkey").alias("actor"), F.col("c_mktsegment").alias("segment"), F.col("o_orderpriority").alias("priority"),
+        .select((F.col("l_orderkey") * 8 + F.col("l_linenumber")).cast("long").alias("event_id"), F.col("p_brand").alias("object"), F.col("l_partkey").alias("part"), F.col("o_custkey").alias("actor"), F.col("c_mktsegment").alias("segment"), F.col("o_orderpriority").alias("priority"),
                 F.floor(day / 7).cast("long").alias("week"), month.cast("long").alias("month"), F.col("l_quantity").cast("long").alias("weight"))
     )
 
 
+def viewing_top(spark: SparkSession, sf_dir: str, m: int) -> DataFrame:
+    """event_id, object (one of the m most bought parts), actor, tick (week)."""
+    v = viewing(spark, sf_dir)
+    top = v.groupBy("part").count().orderBy(F.col("count").desc(), "part").limit(m).select("part")  # m rows
+    rows = v.join(F.broadcast(top), "part", "left_semi")
+    return rows.select("event_id", F.col("part").alias("object"), "actor", F.col("week").alias("tick"))
+
+
 VIEWING_SQL = """viewing AS (SELECT p_brand AS object, l_partkey AS part, o_custkey AS actor, c_mktsegment AS segment, o_orderpriority AS priority,
   floor(datediff('day', DATE '1995-01-01', o_orderdate::DATE) / 7)::BIGINT AS week, ((year(o_orderdate) - 1995) * 12 + month(o_orderdate) - 1)::BIGINT AS month, l_quantity::BIGINT AS weight
   FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN part ON l_partkey = p_partkey JOIN customer ON o_custkey = c_custkey)"""

@@ -9,6 +9,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
+from eventfacets.functions.columns import tick_of
+
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
 
@@ -56,7 +58,7 @@ def running_activity(labelled: DataFrame) -> DataFrame:
 def label_events(events: DataFrame, objects: DataFrame) -> DataFrame:
     """topic of each event: its object's greatest weight in a fitted model."""
     best = objects.groupBy(F.col("id").alias("object")).agg(F.max_by("topic", F.struct("weight", -F.col("topic"))).alias("topic"))
-    return events.join(F.broadcast(best), "object")
+    return events.join(best, "object")  # the planner sends best to all tasks if it is small
 
 
 def fold_in(cells: DataFrame, actors: DataFrame, chat: DataFrame, k: int, rounds: int = 20, alpha: float = 0.5) -> DataFrame:
@@ -93,3 +95,23 @@ def write_increments(stream: DataFrame, out: str, checkpoint: str) -> StreamingQ
         batch.write.mode("overwrite").parquet(f"{out}/batch={number}")
 
     return stream.writeStream.outputMode("append").option("checkpointLocation", checkpoint).foreachBatch(put).trigger(availableNow=True).start()
+
+
+def fold_stream(stream: DataFrame, actors: DataFrame, times: DataFrame, k: int, out: str, checkpoint: str, decay: float = 0.9, tick_s: int = 7200, origin: str = "2024-01-01 00:00:00") -> StreamingQuery:
+    """Folds each batch's events into fixed actor and time matrices and merges object, topic, n: what was known times decay, plus
+    the batch's expected counts.
+
+    Batch b writes the folder batch=b from that of b - 1, so a batch repeated after a failure gives the same rows, and every
+    version stays readable. Objects that a batch lacks keep their decayed counts.
+    """
+
+    def put(batch: DataFrame, number: int) -> None:
+        spark = batch.sparkSession
+        cells = batch.withColumn("tick", tick_of(F.col("ts"), tick_s, origin)).groupBy("object", "actor", "tick").agg(F.count(F.lit(1)).alias("x"))
+        total = cells.groupBy("object").agg(F.sum("x").alias("x"))
+        new = fold_in(cells, actors, times, k).join(total, "object").select("object", "topic", (F.col("weight") * F.col("x")).alias("n"))
+        if number > 0:
+            new = new.unionByName(spark.read.parquet(f"{out}/batch={number - 1}").withColumn("n", F.col("n") * decay))
+        new.groupBy("object", "topic").agg(F.sum("n").alias("n")).write.mode("overwrite").parquet(f"{out}/batch={number}")
+
+    return stream.writeStream.outputMode("append").option("checkpointLocation", checkpoint).foreachBatch(put).trigger(availableNow=True).start()

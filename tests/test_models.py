@@ -237,7 +237,7 @@ def test_long_ar_equals_dense_for_every_pair(spark, sf_dir):
 def test_pairwise_queries_skip_no_pair(spark, sf_dir):
     train = planted(spark, sf_dir).where("tick < 168")
     pairs = train.select("object", "actor").distinct().count()
-    for name in ("b_ar1_pair_all", "b_ar2_pair_all"):
+    for name in ("b_ar1_pair", "b_ar2_pair"):
         assert QUERIES[name](spark, sf_dir).count() == pairs
     # A constant series: its lags say nothing, exactly.
     flat = spark.createDataFrame([(0, t, 3) for t in range(9)], "actor long, tick long, x long")
@@ -279,6 +279,32 @@ def test_individual_errors_equal_the_dense_sum(spark, sf_dir):
     assert got["nothing"] == pytest.approx(math.sqrt(x / size), abs=1e-6) and {"multi-scale", "tracker", "autoregression", "state space"} < set(got)
 
 
+def test_core_of_full_rank_has_the_tensor_s_energy(spark):
+    cells = spark.createDataFrame([(o, a, t, 1 + (o * a + t) % 3) for o in range(4) for a in range(3) for t in range(5) if (o + 2 * a + t) % 2], "object long, actor long, tick long, x long")
+    bases, core = baselines.hosvd(cells, {"object": 4, "actor": 3, "tick": 5})
+    energy = cells.agg(F.sum(F.col("x") * F.col("x"))).first()[0]
+    assert core.agg(F.sum(F.col("value") * F.col("value"))).first()[0] == pytest.approx(energy) and bases["tick"].count() == 5
+    one = baselines.hosvd(cells, {"object": 1, "actor": 1, "tick": 1})[1]
+    assert one.count() == 1 and 0.5 * energy < one.first().value ** 2 <= energy
+
+
+def test_top_wavelets_keep_most_energy(spark):
+    s = spark.createDataFrame([(0, t, float(t % 8 < 4)) for t in range(64)], "id long, tick long, weight double")
+    top = baselines.haar_top(s, 6, 64)
+    assert top.agg(F.sum(F.col("coef") * F.col("coef"))).first()[0] == pytest.approx(32.0)
+    assert baselines.haar_top(s, 6, 9).agg(F.sum(F.col("coef") * F.col("coef"))).first()[0] == pytest.approx(32.0)  # the mean and eight steps
+
+
+def test_many_topics_are_drawn_like_few(spark, sf_dir, monkeypatch):
+    events = planted(spark, sf_dir).select("event_id", *MODES)
+    cfg = gibbs.with_sizes(events, gibbs.FacetConfig(k=5))
+    state = gibbs.init_topics(events, cfg)
+    run = lambda: (sorted(map(tuple, gibbs.sweep_synchronous(state, cfg, 1).collect())), gibbs.log_likelihood(state, cfg).first()["loglik"])
+    few = run()
+    monkeypatch.setattr(gibbs, "FEW_TOPICS", 2)
+    assert run() == (few[0], pytest.approx(few[1]))
+
+
 def test_haar_round_trip(spark):
     s = spark.createDataFrame([(0, t, float(x)) for t, x in enumerate([4, 6, 10, 12, 8, 6, 5, 5])], "id long, tick long, weight double")
     back = {r.pos: r.smooth for r in baselines.haar_inverse(baselines.haar(s, 1)).collect()}

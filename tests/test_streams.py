@@ -67,6 +67,16 @@ def test_state_and_joins(spark, chunks):
     assert named.count() == 1000
 
 
+def test_batches_fold_in_with_decay(spark, chunks, tmp_path):
+    """Each batch adds its events' number and decays what was there; a repeated batch changes nothing."""
+    actors = spark.createDataFrame([(a, r, 0.5 + (a % 2 == r)) for a in range(20) for r in range(2)], "id long, topic int, weight double")
+    times = spark.createDataFrame([(t, r, 1.0) for t in range(400) for r in range(2)], "tick long, topic int, weight double")
+    out = str(tmp_path / "counts")
+    ingest.fold_stream(ingest.event_stream(spark, chunks, 1, "40 days"), actors, times, 2, out, str(tmp_path / "mark"), 0.5).awaitTermination()
+    total = [spark.read.parquet(f"{out}/batch={b}").agg(F.sum("n")).first()[0] for b in range(4)]
+    assert total == pytest.approx([250, 375, 437.5, 468.75], abs=1)
+
+
 def test_prior_source_is_deterministic(spark):
     from eventfacets.sources.prior import PriorEvents, prior_events
 
