@@ -2,6 +2,7 @@
 
 import collections
 import re
+import zlib
 
 import pytest
 
@@ -52,6 +53,35 @@ def test_stages(spark, sf_dir):
     out = stages["token ids"](spark, mixed, sf_dir).collect()
     assert collections.Counter(r.doc_id for r in out) == times
     assert sum(r.n_tokens for r in out) == sum(n * (len(library_ids([rows[i].text])[0]) + 1) for i, n in times.items())
+    some = sorted(times)[:40]
+    ids = dict(zip(some, library_ids([rows[i].text for i in some])))
+    crc = {i: zlib.crc32(b"".join(x.to_bytes(4, "little") for x in [*found, 2])) for i, found in ids.items()}
+    at = 0
+    for r in sorted(out, key=lambda r: r.start):
+        assert r.start == at and crc.get(r.doc_id, r.ids_crc32) == r.ids_crc32
+        at += r.n_tokens
+
+
+def test_stages_take_odd_rows(spark, sf_dir):
+    """Nulls in any column, empty and repeated rows, shared ids, and columns named like the stages' own."""
+    good = " ".join(f"word{i} stands here" for i in range(30))
+    rows = [(1, good, "a", 5), (1, good, "a", 5), (1, good + " more", None, None), (None, good.upper() + " other words", "b", 1), (None, None, None, None), (2, "", "b", 2), (3, " ".join(f"x{i}" for i in range(9000)), "b", 3)]
+    schema = "doc_id long, text string, source string, size int"
+    docs = spark.createDataFrame([(*r, "lead", 0.5, "row") for r in rows], schema + ", start string, score double, doc_row string").repartition(3)
+    names = docs.columns
+    stages = dict(corpus_pipeline.STAGES)
+    kept = stages["quality rules"](spark, docs, sf_dir)
+    assert kept.columns == names and kept.count() == 5
+    once = stages["near duplicates"](spark, kept, sf_dir)
+    assert once.columns == names and 2 <= once.count() <= 4 and once.count() == once.select("doc_id", "text").distinct().count()
+    clean = stages["decontamination"](spark, once, sf_dir)
+    mixed = stages["mixing"](spark, clean, sf_dir)
+    assert clean.columns == mixed.columns == names
+    out = stages["token ids"](spark, mixed, sf_dir)
+    assert out.columns == ["doc_id", "start", "n_tokens", "ids_crc32"] and out.count() == mixed.count()
+    empty = docs.limit(0)
+    for name, stage in corpus_pipeline.STAGES:
+        assert stage(spark, empty, sf_dir).count() == 0, name
 
 
 def test_run_and_entry(spark, sf_dir):
