@@ -36,7 +36,7 @@ def test_equals_duckdb(spark, duck, name):
     assert norm([tuple(r) for r in df.collect()], df.columns) == norm(want.fetchall(), cols)
 
 
-@pytest.mark.parametrize("name", sorted(set(QUERIES) - set(ORACLES)))
+@pytest.mark.parametrize("name", sorted(set(QUERIES) - set(ORACLES) - {f"e_{n}" for n in EACH}))  # those are compared below
 def test_gives_rows(spark, name):
     assert QUERIES[name](spark, SF).limit(5).collect()
 
