@@ -33,10 +33,13 @@ def join_interval(left: DataFrame, right: DataFrame, by: Sequence[str], at: str,
 
 
 def join_salted(big: DataFrame, small: DataFrame, key: str, salts: int, spread: Column) -> DataFrame:
-    """An inner join for a hot key: rows of big are spread over salts, rows of small repeated once for each."""
+    """An inner join for a hot key: rows of big are spread over salts, rows of small repeated once for each.
+
+    Always by shuffle: the planner sizes small by what is read, not by its repeats, and would collect all of them on the driver.
+    """
     many = big.withColumn("_salt", F.pmod(spread, F.lit(salts)))
     repeated = small.withColumn("_salt", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(salts - 1).cast("long"))))
-    return many.join(repeated, [key, "_salt"]).drop("_salt")
+    return many.join(repeated.hint("merge"), [key, "_salt"]).drop("_salt")
 
 
 def sample_hash(df: DataFrame, key: Column, share: float, seed: int = 42) -> DataFrame:
