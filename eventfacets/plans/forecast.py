@@ -248,9 +248,11 @@ def seasonal_profile(c0: DataFrame, period: int, first: int, horizon: int) -> Da
 
 
 def rescale_horizon(chat: DataFrame) -> DataFrame:
-    """Weights clipped at 0 that sum to one by topic over the horizon."""
+    """Weights clipped at 0 that sum to one by topic over the horizon; a topic without any says nothing of when, so its ticks are alike."""
     clipped = chat.withColumn("weight", F.greatest("weight", F.lit(0.0)))
-    return clipped.withColumn("weight", F.col("weight") / F.sum("weight").over(Window.partitionBy("topic")))
+    by = Window.partitionBy("topic")
+    share = F.try_divide(F.col("weight"), F.sum("weight").over(by))
+    return clipped.withColumn("weight", F.coalesce(share, 1.0 / F.count(F.lit(1)).over(by)))
 
 
 # -- from topics back to counts ----------------------------------------------------------------------------------------

@@ -386,3 +386,10 @@ def test_pairwise_forecast_stays_in_the_range_of_the_series(spark):
     cells = spark.createDataFrame([(0, t, t + 1) for t in range(6)], "actor long, tick long, x long")
     coefs = spark.createDataFrame([(0, 0.0, [2.0])], "actor long, a double, b array<double>")
     assert [r.xhat for r in baselines.forecast_sparse_ar(cells, coefs, ("actor",), 6, 3).orderBy("tick").collect()] == [12.0, 18.0, 18.0]
+
+
+def test_topic_forecast_to_be_silent_keeps_its_mass(spark):
+    """A forecast of zeros (or below) is spread alike over the horizon; other topics are as before."""
+    chat = spark.createDataFrame([(0, 5, 0.0), (0, 6, 0.0), (0, 7, -2.0), (0, 8, 0.0), (1, 5, 1.0), (1, 6, -1.0), (1, 7, 3.0), (1, 8, 0.0)], "topic int, tick long, weight double")
+    got = {(r.topic, r.tick): r.weight for r in forecast.rescale_horizon(chat).collect()}
+    assert [got[0, t] for t in range(5, 9)] == [0.25] * 4 and [got[1, t] for t in range(5, 9)] == [0.25, 0.0, 0.75, 0.0]
