@@ -11,6 +11,8 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from eventfacets.plans.forecast import vectors
+from eventfacets.plans.lanczos import left_vectors
+from eventfacets.scratch import settle
 from eventfacets.ship import ship_package
 
 
@@ -333,6 +335,10 @@ def haar_top(series: DataFrame, levels: int, m: int) -> DataFrame:
 # -- tensor factors ----------------------------------------------------------------------------------------------------
 
 
+#: Values of a mode whose Gram goes to the driver, as pairs of values.
+DENSE = 500
+
+
 def mode_gram(cells: DataFrame, mode: str, others: tuple[str, ...]) -> DataFrame:
     """i, j (i <= j), g: inner products of a mode's slices, by joining cells on the other modes."""
     a, b = cells.select(F.col(mode).alias("i"), *others, F.col("x").alias("xa")), cells.select(F.col(mode).alias("j"), *others, F.col("x").alias("xb"))
@@ -357,17 +363,23 @@ def hosvd_basis(cells: DataFrame, mode: str, others: tuple[str, ...], rank: int)
 def hosvd(cells: DataFrame, ranks: dict[str, int]) -> tuple[dict[str, DataFrame], DataFrame]:
     """Bases (id, v) of every mode, and the core: one column of places a mode, and value.
 
+    Modes of at most DENSE values have their Gram on the driver; the vectors of longer ones come from passes over the cells.
     Cells are contracted one mode after the other; each step sums cells with the same rest first, so the core costs cells times ranks.
     """
     spark, modes, kinds = cells.sparkSession, list(ranks), dict(cells.dtypes)
+    cells = settle(cells, "cells")  # every mode reads them
     bases, left, core = {}, list(ranks), cells.withColumn("value", F.col("x").cast("double"))
     for m in modes:
-        ids, basis = hosvd_basis(cells, m, tuple(o for o in modes if o != m), ranks[m])
+        others = tuple(o for o in modes if o != m)
+        if cells.agg(F.count_distinct(m)).first()[0] > DENSE:
+            bases[m] = left_vectors(cells, m, others, ranks[m])
+            continue
+        ids, basis = hosvd_basis(cells, m, others, ranks[m])
         bases[m] = spark.createDataFrame([(i, [float(x) for x in row]) for i, row in zip(ids, basis)], f"id {kinds[m]}, v array<double>")
     done: list[str] = []
     for m in modes:
         left.remove(m)
-        rows = core.join(F.broadcast(bases[m].withColumnRenamed("id", m)), m).select(*left, *done, F.posexplode("v").alias(f"p_{m}", "w"), "value")  # at most 5,000 values
+        rows = core.join(bases[m].withColumnRenamed("id", m), m).select(*left, *done, F.posexplode("v").alias(f"p_{m}", "w"), "value")
         done.append(f"p_{m}")
         core = rows.groupBy(*left, *done).agg(F.sum(F.col("value") * F.col("w")).alias("value"))
     return bases, core
@@ -384,7 +396,6 @@ def mttkrp(cells: DataFrame, mode: str, first: tuple[str, DataFrame], second: tu
 def cp_als(cells: DataFrame, modes: tuple[str, str, str], k: int, iterations: int, seed: int = 7) -> dict[str, DataFrame]:
     """Factors of three modes by alternating least squares; only k x k matrices go to the driver."""
     from eventfacets.functions.rng import uniform
-    from eventfacets.scratch import settle
 
     topics = F.explode(F.sequence(F.lit(0), F.lit(k - 1))).alias("topic")
     factors = {m: settle(cells.select(F.col(m).alias("id")).distinct().select("id", topics).withColumn("weight", uniform(seed, F.col("id"), F.col("topic"), m)), "factor") for m in modes}

@@ -393,3 +393,42 @@ def test_topic_forecast_to_be_silent_keeps_its_mass(spark):
     chat = spark.createDataFrame([(0, 5, 0.0), (0, 6, 0.0), (0, 7, -2.0), (0, 8, 0.0), (1, 5, 1.0), (1, 6, -1.0), (1, 7, 3.0), (1, 8, 0.0)], "topic int, tick long, weight double")
     got = {(r.topic, r.tick): r.weight for r in forecast.rescale_horizon(chat).collect()}
     assert [got[0, t] for t in range(5, 9)] == [0.25] * 4 and [got[1, t] for t in range(5, 9)] == [0.25, 0.0, 0.75, 0.0]
+
+
+def test_passes_find_the_dense_gram_s_vectors(spark, monkeypatch):
+    """Either side shorter, blocks of few cells, more vectors than the rank, and a mode of strings."""
+    from eventfacets.plans import lanczos
+
+    monkeypatch.setattr(lanczos, "BLOCK", 40)
+    monkeypatch.setattr(lanczos, "CHUNK", 7)
+    rng = np.random.default_rng(5)
+    for u, v, t in ((60, 6, 4), (20, 7, 5)):
+        x = rng.poisson(0.4 + 3 * np.outer(rng.random(u), rng.random(v * t)))
+        cells = spark.createDataFrame([(f"v{i}", int(j % v), int(j // v), int(x[i, j])) for i, j in zip(*x.nonzero())], "object string, actor long, tick long, x long")
+        got = {r.id: r.v for r in lanczos.left_vectors(cells, "object", ("actor", "tick"), 3).collect()}
+        ids, want = baselines.hosvd_basis(cells, "object", ("actor", "tick"), 3)
+        assert np.abs(np.array([got[i] for i in ids]) - want).max() < 1e-8
+    one = spark.createDataFrame([(i, j, 0, (1 + i) * (1 + j)) for i in range(30) for j in range(25)], "object long, actor long, tick long, x long")
+    got = np.array([r.v for r in lanczos.left_vectors(one, "object", ("actor", "tick"), 4).orderBy("id").collect()])
+    assert np.allclose(got[:, 0], np.arange(1, 31) / np.linalg.norm(np.arange(1, 31)))
+
+
+def test_block_lanczos_goes_on_through_restarts(monkeypatch):
+    from eventfacets.plans import lanczos
+
+    monkeypatch.setattr(lanczos, "BASIS_BYTES", 1)  # 6 blocks, then a restart
+    rng = np.random.default_rng(1)
+    q = np.linalg.qr(rng.standard_normal((700, 700)))[0]
+    known = np.sort(np.concatenate([[9.0, 8.0, 5.0], np.linspace(0, 4, 697)]))[::-1]  # the fourth stands in a dense crowd
+    m = (q * known) @ q.T
+    values, v = lanczos.leading(lambda b: m @ b, 700, 4)
+    assert np.allclose(values, known[:4], atol=1e-9) and np.abs(m @ v - v * values).max() < 1e-8
+
+
+def test_core_of_a_long_mode_equals_the_dense_one(spark, monkeypatch):
+    cells = spark.createDataFrame([(o, a, t, 1 + (o * a + t) % 3) for o in range(4) for a in range(9) for t in range(5) if (o + 2 * a + t) % 2], "object long, actor long, tick long, x long")
+    ranks = {"object": 2, "actor": 3, "tick": 2}
+    want = sorted(map(tuple, baselines.hosvd(cells, ranks)[1].collect()))
+    monkeypatch.setattr(baselines, "DENSE", 4)
+    got = sorted(map(tuple, baselines.hosvd(cells, ranks)[1].collect()))
+    assert np.allclose(got, want, atol=1e-7)
