@@ -90,7 +90,7 @@ def test_prior_source_is_deterministic(spark):
 
 
 def test_prior_events_have_the_log_s_objects_and_actors(spark, sf_dir):
-    """Each object as often as in the table, its actors only, and ids of their own."""
+    """Each object as often as in the table, its actors only, ids of their own, and the data source draws the same."""
     from eventfacets.registry import QUERIES
 
     log = clicks(spark, sf_dir)
@@ -98,3 +98,4 @@ def test_prior_events_have_the_log_s_objects_and_actors(spark, sf_dir):
     assert {(o, sum(r.object == o for r in rows)) for o in {r.object for r in rows}} == {tuple(r) for r in log.groupBy("object").count().collect()}
     assert {r.actor for r in rows} <= {r.actor for r in log.select("actor").collect()} and len({r.event_id for r in rows}) == len(rows) == log.count()
     assert {r.z for r in rows} == {0, 1, 2} and {r.tick for r in rows} <= set(range(360))
+    assert sorted(map(tuple, QUERIES["m_prior_source"](spark, sf_dir).collect())) == sorted(map(tuple, rows))
