@@ -432,3 +432,18 @@ def test_core_of_a_long_mode_equals_the_dense_one(spark, monkeypatch):
     monkeypatch.setattr(baselines, "DENSE", 4)
     got = sorted(map(tuple, baselines.hosvd(cells, ranks)[1].collect()))
     assert np.allclose(got, want, atol=1e-7)
+
+
+def test_window_totals_by_hand(spark):
+    """Windows without events are not counted, windows before the first tick are, and no length gives no row."""
+    ticks = spark.createDataFrame([(-1, 5), (0, 1), (1, 2), (5, 4)], "tick long, x long")
+    assert sorted(map(tuple, multiscale.window_totals(ticks, [1, 4]).collect())) == [(0, 1, 4, 5), (1, 4, 3, 5)]
+    assert not multiscale.window_totals(ticks, []).collect()
+
+
+@pytest.mark.parametrize("name", ["m_windows_calendar"])
+def test_window_lengths_follow_the_table(spark, sf_dir, tmp_path, name):
+    """Half of the log has other windows than all of it."""
+    spark.read.parquet(f"{sf_dir}/events.parquet").where("ts < TIMESTAMP_NTZ '2024-01-11 00:00:00'").write.parquet(f"{tmp_path}/events.parquet")
+    few, whole = ({r.length: r.windows for r in QUERIES[name](spark, d).collect()} for d in (str(tmp_path), sf_dir))
+    assert few[1] < whole[1] and (name == "m_windows_calendar" or (max(few), max(whole)) == (64, 256))
