@@ -441,7 +441,7 @@ def test_window_totals_by_hand(spark):
     assert not multiscale.window_totals(ticks, []).collect()
 
 
-@pytest.mark.parametrize("name", ["m_windows_calendar"])
+@pytest.mark.parametrize("name", ["m_windows_geometric", "m_windows_calendar"])
 def test_window_lengths_follow_the_table(spark, sf_dir, tmp_path, name):
     """Half of the log has other windows than all of it."""
     spark.read.parquet(f"{sf_dir}/events.parquet").where("ts < TIMESTAMP_NTZ '2024-01-11 00:00:00'").write.parquet(f"{tmp_path}/events.parquet")
