@@ -452,17 +452,3 @@ def control_seasonal(cells: DataFrame, keys: tuple[str, ...], n: int, horizon: i
     last = cells.where((F.col("tick") < n) & (F.col("tick") >= n - period)).withColumnRenamed("tick", "was")
     ahead = cells.sparkSession.range(n, n + horizon).select(F.col("id").alias("tick"), (F.lit(n - period) + (F.col("id") - n) % period).alias("was"))
     return last.join(F.broadcast(ahead), "was").groupBy(*keys, "tick").agg(F.sum("x").alias("xhat"))
-
-
-#: What each method can do: several scales, tensors, categorical counts, short-range and long-range forecasts.
-CAPABILITIES = {
-    "wavelets": (True, False, False, False, False),
-    "higher-order SVD and alternating least squares": (False, True, False, False, False),
-    "LDA": (False, False, True, False, False),
-    "autoregression and state space": (False, False, False, True, False),
-    "facet topics and forecaster": (True, True, True, True, True),
-}
-
-
-def capabilities(spark) -> DataFrame:
-    return spark.createDataFrame([(m, *v) for m, v in CAPABILITIES.items()], "method string, multi_scale boolean, tensor boolean, categorical boolean, short_range boolean, long_range boolean")
