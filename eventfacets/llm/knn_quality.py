@@ -94,7 +94,7 @@ class Model:
             cosine = self.latent(texts[at : at + DOC_BLOCK]) @ self.vectors
             least = np.partition(cosine, -k, axis=1)[:, -k]
             vote = np.where(cosine >= least[:, None], np.maximum(cosine, 0.0) ** SHARPNESS * self.votes + 1e-12, 0.0)  # all that tie with the last
-            out[at : at + DOC_BLOCK] = vote @ self.labels / vote.sum(1)
+            out[at : at + DOC_BLOCK] = np.minimum(vote @ self.labels / vote.sum(1), 1.0)  # the two sums may round apart
         return out
 
 

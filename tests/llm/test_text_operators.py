@@ -830,3 +830,16 @@ def test_classifiers_take_odd_rows(docs, empty):
             got = score(docs, model).collect()
             assert len(got) == len(rows()) and all(0 <= r.score <= 1 for r in got)
             assert score(empty, model).count() == 0
+
+
+def test_quality_scores_stay_at_most_one():
+    """Neighbours of one label only: the two sums of their votes may round apart."""
+    import numpy as np
+
+    from eventfacets.llm.knn_quality import TERMS, Model
+
+    rng = np.random.default_rng(3)
+    vectors = np.abs(rng.standard_normal((8, 40)))
+    model = Model(np.ones(TERMS, np.float32), np.abs(rng.standard_normal((TERMS, 8))).astype(np.float32), (vectors / np.linalg.norm(vectors, axis=0)).astype(np.float32), np.ones(40), rng.random(40) + 0.5)
+    scores = model.scores([f"word{i} another word {i * i} here" for i in range(300)])
+    assert scores.max() == 1 and scores.min() > 0.999999
